@@ -19,8 +19,8 @@ from pyspark.sql import functions as F
 from claimgraph.llm.text import fold, text_or_empty
 
 #: Training texts of each class at most; n-gram lengths; bits of the feature table; features that get a weight.
-SAMPLE, ORDERS, BITS, KEPT = 2000, (3, 4, 5), 20, 20_000
-_MIX = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0xD6E8FEB86659FD93)]
+SAMPLE, ORDERS, BITS, KEPT = 3000, (3, 4, 5, 6), 20, 20_000
+_MIX = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F)]
 
 
 def _squeezed(text: str) -> np.ndarray:
