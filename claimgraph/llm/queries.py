@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from claimgraph.llm import decontaminate, exact_dedup, language, lm_score, mixing, near_dedup, token_files, toxicity, warc
+from claimgraph.llm import decontaminate, exact_dedup, language, lm_score, mixing, near_dedup, substring_dedup, token_files, toxicity, warc
 from claimgraph.llm.text import fold
 
 
@@ -20,6 +20,10 @@ def op3_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return plan.select("doc_id", "size", "source_size", F.round("target", 6).alias("target"), "taken", F.round("finish", 9).alias("virtual_finish"))
 
 
+def op5_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring_dedup.remove_repeats(_table(spark, sf_dir, "documents"), texts=False).drop("kept")
+
+
 def op6_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents")
     scored = lm_score.score(docs, docs.where(fold("doc_id", 10) != 0))
@@ -71,6 +75,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_simhash_dedup": op2_simhash_dedup,
     "op3_mixing": op3_mixing,
     "op4_warc": op4_warc,
+    "op5_substring_dedup": op5_substring_dedup,
     "op6_lm_score": op6_lm_score,
     "op7_language_id": op7_language_id,
     "op8_exact_dedup": op8_exact_dedup,
