@@ -8,6 +8,7 @@ from collections.abc import Mapping, Sequence
 import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType
 
 
 def exact(a: Column, b: Column) -> Column:
@@ -96,7 +97,7 @@ def jaro_winkler_value(a: str, b: str, scale: float = 0.1, most: int = 4, boost_
     return jaro + prefix * scale * (1 - jaro) if jaro > boost_above else jaro
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def jaro_winkler(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([None if x is None or y is None else jaro_winkler_value(x, y) for x, y in zip(a, b)], dtype="float64")
 
@@ -114,7 +115,7 @@ def soft_tfidf_value(a: Mapping[str, float], b: Mapping[str, float], theta: floa
     return min(1.0, total / (size(a) * size(b))) if size(a) * size(b) else 0.0
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def soft_tfidf(a: pd.Series, wa: pd.Series, b: pd.Series, wb: pd.Series) -> pd.Series:
     """Columns: tokens and weights of either side."""
     return pd.Series([soft_tfidf_value(dict(zip(*x)), dict(zip(*y))) for x, y in zip(zip(a, wa), zip(b, wb))], dtype="float64")

@@ -13,6 +13,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from claimgraph.operators.components import connected_components
+from claimgraph.plans.scratch import materialize
 
 
 def collapse(assignment: DataFrame, links: DataFrame, key: str = "n") -> DataFrame:
@@ -158,9 +159,9 @@ def soft_match(wedges: DataFrame, p_multi: float = 0.3, p_shared: float = 0.3, e
     ``component``: a column that already parts the graph (a block); else its connected components are found.
     ``phase1=False`` sets no degrees and goes straight to the edges.
     """
-    wedges = wedges.withColumn("w", F.col("w").cast("double"))
-    alphas = alpha(wedges)
-    scored = ls2(wedges, alphas, floor)
+    wedges = materialize(wedges.withColumn("w", F.col("w").cast("double")), "wedges")
+    alphas = materialize(alpha(wedges), "alpha")  # a row an attribute
+    scored = materialize(ls2(wedges, alphas, floor), "ls2")
     deg = degrees(wedges, candidates(scored, p_multi, p_shared, eps), alphas, floor)
     nodes = _sides(wedges).select("attr", "side", "node").distinct()
     limit = nodes.join(deg, ["attr", "side", "node"], "left").withColumn("deg", F.coalesce("deg", F.lit(1)) if phase1 else F.lit(1 << 30))
