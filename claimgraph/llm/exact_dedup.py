@@ -57,9 +57,11 @@ def name_documents(docs: DataFrame, text: str = "text", block_chars: int = 2048)
     A null doc_id is an id like any other. The recursion has log2(blocks of the longest text) levels, each one small
     shuffle of integers written to the shared folder.
     """
-    base = docs.select(F.col("doc_id"), normalised(text_or_empty(text)).alias("_t"))
-    cut = F.when(F.col("_t") == "", F.array(F.lit(""))).otherwise(F.regexp_extract_all("_t", F.lit(r"[\s\S]{1,%d}" % block_chars), F.lit(0)))
-    facts = base.select("doc_id", F.sha2(F.col("_t"), 256).alias("sha"), cut.alias("_b")).select("doc_id", "sha", F.size("_b").alias("n_blocks"), F.posexplode("_b").alias("pos", "block"))
+    # each explode of one value keeps the planner from working its argument out again wherever it is used
+    base = docs.select("doc_id", F.explode(F.array(normalised(text_or_empty(text)))).alias("_t"))
+    cut = F.when(F.col("_t") == "", F.array(F.lit(""))).otherwise(F.regexp_extract_all("_t", F.lit(r"(?s).{1,%d}" % block_chars), F.lit(0)))
+    whole = base.select("doc_id", F.sha2(F.col("_t"), 256).alias("sha"), F.explode(F.array(cut)).alias("_b"))
+    facts = whole.select("doc_id", "sha", F.size("_b").alias("n_blocks"), F.posexplode("_b").alias("pos", "block"))
     level, now = 0, materialize(_name_blocks(facts), "level")
     # every input row has one block at position 0, so this is one row per input row
     rows = now.where("pos = 0").select("doc_id", "sha")
