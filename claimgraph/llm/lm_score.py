@@ -142,6 +142,8 @@ class Trie:
         """For symbols not seen in the longest context: down the orders, escapes and exclusions included."""
         out, above, done = np.zeros(len(codes)), np.full(len(codes), -1), np.zeros(len(codes), bool)
         for h in range(self.order, -1, -1):
+            if not len(self.contexts[h]):  # nothing was learnt
+                continue
             at = self._find(self.contexts[h], (codes & _MASK[h + 1]) >> _BYTE)
             seen = self._find(self.codes[h], codes & _MASK[h + 1])
             here = (at >= 0) & ~done
