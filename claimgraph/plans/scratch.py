@@ -26,11 +26,21 @@ def new_path(spark: SparkSession, tag: str) -> str:
     return f"{shared_dir(spark)}/claimgraph/{tag}-{uuid.uuid4().hex[:12]}"
 
 
-def materialize(df: DataFrame, tag: str) -> DataFrame:
-    """Write ``df`` once to the shared folder and read it back: the new plan has no lineage."""
-    path = new_path(df.sparkSession, tag)
-    df.write.parquet(path)
-    back = df.sparkSession.read.schema(df.schema).parquet(path)
+def materialize(df: DataFrame, tag: str, batch_rows: int | None = None) -> DataFrame:
+    """Write ``df`` once to the shared folder and read it back: the new plan has no lineage.
+
+    ``batch_rows``: rows that a Python worker gets at a time while this is written, for rows of long texts.
+    """
+    spark, key = df.sparkSession, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    path, before = new_path(spark, tag), spark.conf.get(key)
+    try:
+        if batch_rows:
+            spark.conf.set(key, str(batch_rows))
+        df.write.parquet(path)
+    finally:
+        if batch_rows:
+            spark.conf.set(key, before)
+    back = spark.read.schema(df.schema).parquet(path)
     back._scratch_path = path
     return back
 
