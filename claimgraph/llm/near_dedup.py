@@ -11,7 +11,7 @@ a comparison, so each links to the least of its key, and the links have the same
 
 from __future__ import annotations
 
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
 from itertools import combinations
 
 import numpy as np
@@ -24,7 +24,7 @@ from claimgraph.operators.components import connected_components
 from claimgraph.plans.scratch import materialize
 
 #: Different fingerprints under one key beyond which its pairs are not enumerated.
-CROWDED = 64
+CROWDED = 512
 _CHUNK = 1 << 16
 
 
@@ -72,29 +72,50 @@ def _distance(a: str, b: str):
     return F.bit_count(F.col(a).bitwiseXOR(F.col(b)))
 
 
+def _forest(radius: int):
+    """Task: for the fingerprints of a key, a link from each to the least of its component, if that is another."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for got in batches:
+            us, vs = [], []
+            for fps in got.column(0):
+                x = np.array(fps.as_py(), np.int64)
+                bits, label, before = x.view(np.uint64), np.arange(len(x)), None
+                while before is None or (label != before).any():
+                    before = label
+                    label = np.concatenate([np.where(np.bitwise_count(bits[i : i + 256, None] ^ bits[None]) <= radius, before[None], len(x)).min(axis=1) for i in range(0, len(x), 256)])
+                    label = label[label]
+                moved = label != np.arange(len(x))
+                us.append(x[label[moved]])
+                vs.append(x[moved])
+            yield pa.record_batch([pa.array(np.concatenate(c) if c else np.zeros(0, np.int64)) for c in (us, vs)], names=["u", "v"])
+
+    return run
+
+
 def link_fingerprints(fps: DataFrame, radius: int = 2, crowded: int = CROWDED) -> DataFrame:
-    """``<fp>`` (distinct) -> ``<u, v>`` fingerprints at most ``radius`` bits apart, whose components are those of all such pairs.
+    """``<fp>`` (distinct) -> ``<u, v>`` whose components are those of all pairs at most ``radius`` bits apart.
 
-    ``radius`` may be 1 or 2 where families of near copies are large; a higher one re-indexes crowded keys under
-    C(64, radius) wipes, so there it raises ``crowded`` instead and compares the pairs of a key.
+    A radius above 3 has no affordable list of wipes, so there the members of any key are compared among themselves,
+    in blocks; its keys are short, and a corpus with very many different fingerprints calls for a lower radius.
     """
     masks = _wipes(radius)
     kinds = F.posexplode(F.lit(masks)).alias("kind", "mask")
     index = fps.select("fp", kinds).select("fp", "kind", F.col("fp").bitwiseAND(F.col("mask")).alias("key"))
     shared = materialize(index.groupBy("kind", "key").agg(F.count(F.lit(1)).alias("n"), F.min("fp").alias("lo"), F.max("fp").alias("hi")).where("n > 1"), "keys")
-    # two members: they are the pair; a few: their pairs, within the bound; more: see above
+    # two members: they are the pair; more: a forest, which has fewer links than members; a crowd: see above
     twos = shared.where("n = 2").select(F.col("lo").alias("u"), F.col("hi").alias("v")).where(_distance("u", "v") <= radius)
     rest = shared.where("n > 2").select("kind", "key", "n")
     if rest.isEmpty():
         return twos.distinct()
-    held = materialize(index.join(rest, ["kind", "key"]), "held")
-    few = held.where(F.col("n") <= crowded).groupBy("kind", "key").agg(F.array_sort(F.collect_list("fp")).alias("fps"))
-    few = few.select(F.explode(F.transform("fps", lambda x, i: F.struct(x.alias("u"), F.slice("fps", i + 2, F.size("fps")).alias("vs")))).alias("p"), )
-    few = few.select(F.col("p.u").alias("u"), F.explode("p.vs").alias("v")).where(_distance("u", "v") <= radius)
-    edges = twos.union(few)
+    held = materialize(index.join(rest.hint("merge"), ["kind", "key"]), "held")
+    few = held if radius > 3 else held.where(F.col("n") <= crowded)
+    edges = twos.union(few.groupBy("kind", "key").agg(F.array_sort(F.collect_list("fp")).alias("fps")).select("fps").mapInArrow(_forest(radius), "u long, v long"))
     many = held.where(F.col("n") > crowded).select("fp").distinct()
-    wipe = [sum(1 << i for i in c) for c in combinations(range(64), radius)]
-    wipe = [~m if m >> 63 == 0 else ~(m - (1 << 64)) for m in wipe]
+    if radius > 3 or many.isEmpty():
+        return edges.distinct()
+    wipe = [~sum(1 << i for i in c) for c in combinations(range(64), radius)]
+    wipe = [(m & (1 << 64) - 1) - (1 << 64) if (m & (1 << 64) - 1) >> 63 else m & (1 << 64) - 1 for m in wipe]
     wiped = many.select("fp", F.posexplode(F.lit(wipe)).alias("kind", "mask")).select("fp", "kind", F.col("fp").bitwiseAND(F.col("mask")).alias("key"))
     # pre-aggregated: the least of a key, then one equality join, whose hot keys may be split
     least = wiped.groupBy("kind", "key").agg(F.min("fp").alias("u"), F.count(F.lit(1)).alias("m")).where("m > 1")
@@ -117,3 +138,35 @@ def near_duplicates(docs: DataFrame, text: str = "text", shingle: int = 3, radiu
     least = with_rep.groupBy("component").agg(F.min("rep").alias("component_id"))
     labelled = with_rep.join(least, "component").select("fp", "component_id")
     return marked.join(labelled, "fp").select("doc_id", "fp", "component_id")
+
+
+def _alike(a: str | None, b: str | None, shingle: int) -> float:
+    """Jaccard similarity of the sets of shingles; two texts without words are alike."""
+    x, y = (set(shingle_hashes(lower_words(t), shingle).tolist()) for t in (a, b))
+    return len(x & y) / len(x | y) if x or y else 1.0
+
+
+def drop_near_copies(docs: DataFrame, text: str = "text", shingle: int = 5, radius: int = 5, alike: float = 0.8) -> DataFrame:
+    """``docs`` with one document of each group of near copies, all columns as they came.
+
+    A group is a component of SimHash links; its document with the least doc_id stays, and so does each other whose
+    exact shingle similarity to that one is below ``alike``. Rows that repeat a doc_id stay or go together; a null
+    doc_id stays. Exact copies are decided on their hash; texts meet only for pairs of different texts.
+    """
+    found = near_duplicates(docs, text, shingle, radius).where("doc_id <> component_id").select(F.col("doc_id").alias("_id"), F.col("component_id").alias("_rep")).distinct()
+    found = materialize(found, "groups")
+    keyed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("text"))
+    marked = keyed.withColumn("sha", F.sha2("text", 256))
+    member = marked.join(found, F.col("doc_id") == F.col("_id")).select("_id", "_rep", "text", "sha")
+    rep = marked.join(found.select("_rep").distinct(), F.col("doc_id") == F.col("_rep")).select(F.col("_rep").alias("_r"), F.col("text").alias("rep_text"), F.col("sha").alias("rep_sha"))
+    copies = materialize(member.select("_id", "_rep", "sha").join(rep.select("_r", "rep_sha"), F.col("_rep") == F.col("_r")).select("_id", (F.col("sha") == F.col("rep_sha")).alias("same")), "copies")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for got in batches:
+            near = [_alike(a, b, shingle) >= alike for a, b in zip(got.column(1).to_pylist(), got.column(2).to_pylist())]
+            yield pa.record_batch([got.column(0).filter(pa.array(near, pa.bool_()))], names=["_id"])
+
+    unlike = copies.where("not same").select("_id").distinct().withColumnRenamed("_id", "_u")
+    near = member.join(unlike, F.col("_id") == F.col("_u")).join(rep, F.col("_rep") == F.col("_r")).where("sha <> rep_sha").select("_id", "text", "rep_text").mapInArrow(run, "_id long")
+    gone = materialize(copies.where("same").select("_id").union(near).distinct(), "gone")
+    return docs.join(gone, docs["doc_id"] == gone["_id"], "left_anti")
