@@ -130,7 +130,7 @@ def near_duplicates(docs: DataFrame, text: str = "text", shingle: int = 3, radiu
     are one node whatever their number; repeated rows come back as often as they went in. A document whose fingerprint
     only rows without an id share has a null component_id. Extra columns are not read.
     """
-    marked = materialize(fingerprints(docs, text, shingle), "fp")
+    marked = materialize(fingerprints(docs, text, shingle), "fp", batch_rows=2000)
     nodes = materialize(marked.groupBy("fp").agg(F.min("doc_id").alias("rep")), "nodes")
     edges = link_fingerprints(nodes.select("fp"), radius, crowded)
     found = connected_components(edges).withColumnRenamed("id", "fp")
@@ -163,10 +163,10 @@ def drop_near_copies(docs: DataFrame, text: str = "text", shingle: int = 5, radi
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for got in batches:
-            near = [_alike(a, b, shingle) >= alike for a, b in zip(got.column(1).to_pylist(), got.column(2).to_pylist())]
+            near = [_alike(a.as_py(), b.as_py(), shingle) >= alike for a, b in zip(got.column(1), got.column(2))]
             yield pa.record_batch([got.column(0).filter(pa.array(near, pa.bool_()))], names=["_id"])
 
     unlike = copies.where("not same").select("_id").distinct().withColumnRenamed("_id", "_u")
     near = member.join(unlike, F.col("_id") == F.col("_u")).join(rep, F.col("_rep") == F.col("_r")).where("sha <> rep_sha").select("_id", "text", "rep_text").mapInArrow(run, "_id long")
-    gone = materialize(copies.where("same").select("_id").union(near).distinct(), "gone")
+    gone = materialize(copies.where("same").select("_id").union(near).distinct(), "gone", batch_rows=128)  # two whole texts a row
     return docs.join(gone, docs["doc_id"] == gone["_id"], "left_anti")
