@@ -9,7 +9,9 @@ document. A shard's row in the manifest table is written after both files have t
 
 from __future__ import annotations
 
+import os
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -23,76 +25,79 @@ from claimgraph.plans.scratch import materialize, new_path
 
 LENGTH, ROWS, END = 2048, 256, 0
 #: Pieces of text whose ids a worker keeps; beyond it the older half is forgotten. Bounds memory, not results.
-KEPT = 600_000
+KEPT = 1_200_000
 
 INDEX = pa.schema([("doc_id", pa.int64()), ("offset", pa.int64()), ("n_tokens", pa.int64())])
 MANIFEST = "shard int, n_docs long, n_tokens long, tokens string, docs string"
-#: White space of Unicode but for the single space and line feed; two of any kind in a row; either at an end.
-_ODD = r"[\t\x0b-\r\x1c-\x1f\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]|[ \n][ \n]|[ \n]\Z|\A[ \n]"
 
 
-def _byte_letters() -> dict[int, str]:
-    """The letter that stands for each byte in a byte-level vocabulary: itself where it prints, else the next free one."""
-    prints = {*range(33, 127), *range(161, 173), *range(174, 256)}
-    free = iter(range(256, 512))
-    return {b: chr(b if b in prints else next(free)) for b in range(256)}
-
-
-#: The pattern by which the public byte-level vocabulary cuts text (a fixed value).
-_CUT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-
-
-class Remembered:
-    """A function of strings and its newest results, in two halves of which the older is forgotten when one is full."""
-
-    def __init__(self, make, kept: int) -> None:
-        self.make, self.half, self.new, self.old = make, kept // 2, {}, {}
-
-    def __call__(self, key: str) -> bytes:
-        got = self.new.get(key)
-        if got is None:
-            got = self.old.get(key)
-            if got is None:
-                got = self.make(key)
-            if len(self.new) >= self.half:
-                self.old, self.new = self.new, {}
-            self.new[key] = got
-        return got
+#: Marks that are a pre-token of their own after a letter.
+_MARKS = tuple(".,;:!?")
 
 
 class Encoder:
     """``encode(text)`` gives the ids as an array, equal to those of the tokenizer for the whole text.
 
     The byte-level pre-tokenizer never joins what is before a white space to it. Where all white space is single
-    spaces and line feeds between other characters, a text is therefore cut before each of them; a piece's pre-tokens
-    go to the tokenizer's model once while they are remembered. Other texts are encoded whole.
+    spaces and line feeds between other characters, a text is therefore cut before each of them, and each piece is
+    encoded once while it is remembered; a mark after letters is encoded by itself. Other texts are encoded whole.
+    Pieces are remembered in two halves, of which the older is forgotten when the newer is full.
     """
 
     def __init__(self, path: str, kept: int = KEPT) -> None:
-        import re
-
-        import regex
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # a task has one core
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
-        self.dtype = np.dtype("<u2") if self.tokenizer.get_vocab_size() <= 1 << 16 else np.dtype("<u4")
-        self.odd = re.compile(_ODD).search
-        letters, model, cut = _byte_letters(), self.tokenizer.model.tokenize, regex.compile(_CUT).findall
-
-        def ids_of(pre_token: str) -> bytes:
-            spelt = "".join([letters[b] for b in pre_token.encode()])
-            return np.array([t.id for t in model(spelt)], self.dtype).tobytes()
-
-        known = Remembered(ids_of, kept)
-        self.pieces = Remembered(lambda piece: b"".join([known(t) for t in cut(piece)]), kept)
+        self.code = "H" if self.tokenizer.get_vocab_size() <= 1 << 16 else "I"
+        self.dtype = np.dtype("<u2" if self.code == "H" else "<u4")
+        self.half, self.new, self.old = kept // 2, {}, {}
+        self.marks = dict(zip(_MARKS, self._encoded(list(_MARKS))))
+
+    def _encoded(self, pieces: list[str]) -> list[bytes]:
+        return [array(self.code, e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(pieces, add_special_tokens=False)]
+
+    def _learn(self, pieces: list[str]) -> None:
+        if len(self.new) >= self.half:
+            self.old, self.new = self.new, {}
+        new, old, marked, unknown = self.new, self.old, [], {}
+        for piece in pieces:
+            ids = old.get(piece)
+            if ids is not None:
+                new[piece] = ids
+            elif piece[-1:] in self.marks and piece[:-1].lstrip(" ").isalpha():
+                marked.append(piece)
+                word = piece[:-1]
+                if word not in new:
+                    if word in old:
+                        new[word] = old[word]
+                    else:
+                        unknown[word] = None
+            else:
+                unknown[piece] = None
+        if unknown:
+            new.update(zip(unknown, self._encoded(list(unknown))))
+        for piece in marked:
+            new[piece] = new[piece[:-1]] + self.marks[piece[-1]]
+
+    @staticmethod
+    def _plain(text: str) -> bool:
+        """Whether every white space is a single space or line feed between other characters."""
+        doubled = "  " in text or "\n\n" in text or " \n" in text or "\n " in text or text[:1] in (" ", "\n") or text[-1:] in (" ", "\n")
+        # else each of them begins a word, and any other white space makes one word more
+        return not doubled and "\0" not in text and len(text.split()) == text.count(" ") + text.count("\n") + 1
 
     def encode(self, text: str) -> np.ndarray:
-        if "\0" in text or self.odd(text):
+        if not self._plain(text):
             return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, self.dtype)
-        cut = text.replace("\n", "\0\n").replace(" ", "\0 ").split("\0")
-        get = self.pieces.new.get
-        out = [get(p) or self.pieces(p) for p in cut]
+        pieces = text.replace("\n", "\0\n").replace(" ", "\0 ").split("\0")
+        get = self.new.get
+        out = [get(p) for p in pieces]
+        if None in out:
+            self._learn(list(dict.fromkeys([p for p, ids in zip(pieces, out) if ids is None])))
+            get = self.new.get
+            out = [get(p) or self.old[p] for p in pieces]
         return np.frombuffer(b"".join(out), self.dtype)
 
 
