@@ -24,7 +24,7 @@ from claimgraph.llm.text import fold, lower_words
 #: Training texts a language at most, words of each, bits of the feature table, bits of the lexicon.
 SAMPLE, STRETCH, BITS, LEXICON_BITS = 400, 240, 15, 16
 #: Words that a group of texts has at most while its marginals are worked out (one text may exceed it).
-GROUP = 400_000
+GROUP = 100_000
 _LETTER = re.compile(r"[^\W\d_]").search
 _A, _B, _C, _D, _R = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0x100000001B3))
 _POWERS = np.cumprod(np.full(4096, _R, np.uint64))
