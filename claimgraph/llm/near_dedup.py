@@ -12,19 +12,22 @@ a comparison, so each links to the least of its key, and the links have the same
 from __future__ import annotations
 
 from collections.abc import Iterator
+from hashlib import blake2b
 from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from claimgraph.llm.text import lower_words
 from claimgraph.operators.components import connected_components
-from claimgraph.plans.scratch import materialize
+from claimgraph.plans.scratch import discard, materialize
 
 #: Different fingerprints under one key beyond which its pairs are not enumerated.
 CROWDED = 512
+#: Prefix shingles in more sets of the sample than this are ordered last; of those, the commonest so many are broadcast.
+_COMMON, _HEAD = 8, 200_000
 _CHUNK = 1 << 16
 
 
@@ -140,33 +143,132 @@ def near_duplicates(docs: DataFrame, text: str = "text", shingle: int = 3, radiu
     return marked.join(labelled, "fp").select("doc_id", "fp", "component_id")
 
 
-def _alike(a: str | None, b: str | None, shingle: int) -> float:
-    """Jaccard similarity of the sets of shingles; two texts without words are alike."""
-    x, y = (set(shingle_hashes(lower_words(t), shingle).tolist()) for t in (a, b))
-    return len(x & y) / len(x | y) if x or y else 1.0
+def _set(text: str | None, shingle: int) -> np.ndarray:
+    return np.unique(shingle_hashes(lower_words(text), shingle))
 
 
-def drop_near_copies(docs: DataFrame, text: str = "text", shingle: int = 5, radius: int = 5, alike: float = 0.8) -> DataFrame:
-    """``docs`` with one document of each group of near copies, all columns as they came.
+def _signatures(docs: DataFrame, shingle: int) -> DataFrame:
+    """``<id, text>`` -> ``<id, sig, n>``: a hash of the set of shingles, and its size."""
 
-    A group is a component of SimHash links; its document with the least doc_id stays, and so does each other whose
-    exact shingle similarity to that one is below ``alike``. Rows that repeat a doc_id stay or go together; a null
-    doc_id stays. Exact copies are decided on their hash; texts meet only for pairs of different texts.
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for got in batches:
+            sets = [_set(t.as_py(), shingle) for t in got.column(1)]
+            sigs = pa.array([blake2b(s.tobytes(), digest_size=16).digest() for s in sets], pa.binary())
+            yield pa.record_batch([got.column(0), sigs, pa.array([len(s) for s in sets], pa.int32())], names=["id", "sig", "n"])
+
+    return docs.mapInArrow(run, "id long, sig binary, n int")
+
+
+def _prefixes(docs: DataFrame, shingle: int, alike: float, common: dict[int, int] | None = None) -> DataFrame:
+    """``<id, text>`` -> ``<tok, id, n>``: of the n shingles of a set the first n - ceil(alike n) + 1, rare ones first.
+
+    Two sets that are ``alike`` share one of those, whatever the order; the order only decides how crowded a key is.
     """
-    found = near_duplicates(docs, text, shingle, radius).where("doc_id <> component_id").select(F.col("doc_id").alias("_id"), F.col("component_id").alias("_rep")).distinct()
-    found = materialize(found, "groups")
-    keyed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("text"))
-    marked = keyed.withColumn("sha", F.sha2("text", 256))
-    member = marked.join(found, F.col("doc_id") == F.col("_id")).select("_id", "_rep", "text", "sha")
-    rep = marked.join(found.select("_rep").distinct(), F.col("doc_id") == F.col("_rep")).select(F.col("_rep").alias("_r"), F.col("text").alias("rep_text"), F.col("sha").alias("rep_sha"))
-    copies = materialize(member.select("_id", "_rep", "sha").join(rep.select("_r", "rep_sha"), F.col("_rep") == F.col("_r")).select("_id", (F.col("sha") == F.col("rep_sha")).alias("same")), "copies")
+    shared = docs.sparkSession.sparkContext.broadcast(common or {})
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        toks = np.array(sorted(shared.value), np.uint64)
+        counts = np.array([shared.value[t] for t in toks.tolist()], np.int64)
         for got in batches:
-            near = [_alike(a.as_py(), b.as_py(), shingle) >= alike for a, b in zip(got.column(1), got.column(2))]
-            yield pa.record_batch([got.column(0).filter(pa.array(near, pa.bool_()))], names=["_id"])
+            out, ns = [np.zeros(0, np.uint64)], []
+            for text in got.column(1):
+                x = _set(text.as_py(), shingle)
+                ns.append(len(x))
+                p = len(x) - int(np.ceil(alike * len(x) - 1e-9)) + 1 if len(x) else 0
+                if len(toks) and len(x):
+                    at = np.minimum(np.searchsorted(toks, x), len(toks) - 1)
+                    x = x[np.argsort(np.where(toks[at] == x, counts[at], 0), kind="stable")]
+                out.append(x[:p])
+            sizes = [len(x) for x in out[1:]]
+            cells = (np.concatenate(out).view(np.int64), np.repeat(got.column(0).to_numpy(), sizes), np.repeat(np.array(ns, np.int32), sizes))
+            yield pa.record_batch([pa.array(c) for c in cells], names=["tok", "id", "n"])
+
+    return docs.mapInArrow(run, "tok long, id long, n int")
 
-    unlike = copies.where("not same").select("_id").distinct().withColumnRenamed("_id", "_u")
-    near = member.join(unlike, F.col("_id") == F.col("_u")).join(rep, F.col("_rep") == F.col("_r")).where("sha <> rep_sha").select("_id", "text", "rep_text").mapInArrow(run, "_id long")
-    gone = materialize(copies.where("same").select("_id").union(near).distinct(), "gone", batch_rows=128)  # two whole texts a row
-    return docs.join(gone, docs["doc_id"] == gone["_id"], "left_anti")
+
+def _alike_pairs(pairs: DataFrame, docs: DataFrame, shingle: int, alike: float) -> DataFrame:
+    """Of the pairs ``<u, v>`` those whose sets have a Jaccard similarity of ``alike`` or more."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last, x = None, None
+        for got in batches:
+            near = []
+            for a, b in zip(got.column(2), got.column(3)):
+                a = a.as_py()
+                if a != last:  # pairs come sorted by u
+                    last, x = a, _set(a, shingle)
+                y = _set(b.as_py(), shingle)
+                both = len(np.intersect1d(x, y, assume_unique=True))
+                near.append(both / (len(x) + len(y) - both) >= alike if len(x) + len(y) else True)
+            keep = pa.array(near, pa.bool_())
+            yield pa.record_batch([got.column(0).filter(keep), got.column(1).filter(keep)], names=["u", "v"])
+
+    pairs = materialize(pairs, "pairs")
+    ids = pairs.select(F.col("u").alias("id")).union(pairs.select("v")).distinct()
+    texts = materialize(docs.join(materialize(ids, "ids"), "id", "left_semi"), "texts")
+    x, y = (texts.select(F.col("id").alias(k), F.col("text").alias(f"text_{k}")) for k in "uv")
+    both = pairs.join(y, "v").join(x.hint("merge"), "u").select("u", "v", "text_u", "text_v")
+    found = materialize(both.mapInArrow(run, "u long, v long"), "alike", batch_rows=128)  # two whole texts a row
+    discard(texts)
+    discard(pairs)
+    return found.distinct()
+
+
+def _settle(edges: DataFrame) -> DataFrame:
+    """``<u, v>``, u < v -> ``<id>``: who goes if, in the order of ids, each stays that has no link to one that stays."""
+    gone = edges.select(F.col("v").alias("id")).limit(0)
+    while not edges.isEmpty():
+        lower = edges.select(F.col("v").alias("u")).distinct()
+        out = materialize(edges.join(lower, "u", "left_anti").select(F.col("v").alias("id")).distinct(), "out")
+        gone = gone.union(out)
+        edges = edges.join(out, edges["u"] == out["id"], "left_anti").join(out, edges["v"] == out["id"], "left_anti")
+        edges = materialize(edges.join(lower, "u", "left_semi"), "edges")
+    return gone
+
+
+def _removed(docs: DataFrame, shingle: int, alike: float, crowded: int, rounds: int) -> DataFrame:
+    """``<id, text>`` -> ``<id>``: who goes, see ``_settle``, over all pairs of sets that are ``alike``.
+
+    While keys are crowded, pairs are not listed: each key compares its least id with its other members, an id that is
+    the least of all its keys stays, and those alike to it go. What is left after that is compared pair by pair.
+    """
+    # what is common is learnt from a sixteenth of the texts; every text is searched
+    some = docs.where("id % 16 = 0")
+    count = materialize(_prefixes(some, shingle, alike).groupBy("tok").count().where(F.col("count") > _COMMON), "common", batch_rows=500)
+    common = {r[0] & (1 << 64) - 1: r[1] for r in count.orderBy(F.desc("count"), "tok").limit(_HEAD).collect()}
+    live, gone = _prefixes(docs, shingle, alike, common), docs.select("id").limit(0)
+    key = Window.partitionBy("tok")
+    for left in range(rounds, -1, -1):
+        keyed = live.select("tok", "id", "n", F.min("id").over(key).alias("u"), F.max("id").over(key).alias("top"), F.count(F.lit(1)).over(key).alias("k"))
+        held = materialize(keyed.where("u < top").drop("top"), "held", batch_rows=500)
+        discard(live)
+        if not left or held.where(F.col("k") > crowded).isEmpty():
+            break
+        near = _alike_pairs(held.where("id <> u").select("u", F.col("id").alias("v")).distinct(), docs, shingle, alike)
+        stay = held.groupBy("id").agg(F.min("u").alias("least")).where("least = id").select("id")
+        out = materialize(near.join(stay, near["u"] == stay["id"], "left_semi").select(F.col("v").alias("id")).distinct(), "out")
+        gone = gone.union(out)
+        live = materialize(held.join(materialize(stay.union(out), "settled"), "id", "left_anti").select("tok", "id", "n"), "live")
+        discard(held)
+    a, b = (held.select("tok", F.col("id").alias(k), F.col("n").alias(f"n_{k}")) for k in "uv")
+    pairs = a.join(b, "tok").where(f"u < v AND n_u >= {alike} * n_v - 1e-9 AND n_v >= {alike} * n_u - 1e-9").select("u", "v").distinct()
+    return gone.union(_settle(materialize(_alike_pairs(pairs, docs, shingle, alike), "edges")))
+
+
+def drop_near_copies(docs: DataFrame, text: str = "text", shingle: int = 5, alike: float = 0.8, crowded: int = CROWDED, rounds: int = 8) -> DataFrame:
+    """``docs`` without near copies, all columns as they came.
+
+    In the order of doc_ids, a document goes if its set of shingles has a Jaccard similarity of ``alike`` or more to
+    that of a document that stays; so no two that stay are near copies. All pairs are found, without a fingerprint.
+    Rows that repeat a doc_id count as one document with several texts and stay or go together; a null doc_id stays.
+    Texts without words are copies of one another.
+    """
+    keyed = docs.select(F.col("doc_id").cast("long").alias("id"), F.col(text).cast("string").alias("text")).where("id is not null")
+    marked = materialize(_signatures(keyed, shingle), "sets", batch_rows=500)
+    reps = marked.groupBy("sig").agg(F.min("id").alias("rep"))
+    # exact copies of a lesser id are settled here, unless the id has another text as well
+    same = marked.join(reps, "sig").groupBy("id").agg(F.min(F.col("id") != F.col("rep")).alias("every"), F.max(F.col("id") != F.col("rep")).alias("any"))
+    same = materialize(same.where("any"), "copies")
+    gone = _removed(keyed.join(same.where("every").select("id"), "id", "left_anti"), shingle, alike, crowded, rounds)
+    gone = materialize(same.select("id").union(gone).distinct().withColumnRenamed("id", "_id"), "gone")
+    return docs.join(gone, docs["doc_id"].cast("long") == gone["_id"], "left_anti")

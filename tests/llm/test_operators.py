@@ -93,6 +93,37 @@ def test_near_duplicates_edges(odd, none):
     assert near_dedup.drop_near_copies(none).count() == 0
 
 
+def _jaccard(a, b):
+    x, y = (set(zip(*(t.split()[i:] for i in range(5)))) for t in (a, b))
+    return len(x & y) / len(x | y)
+
+
+@pytest.mark.parametrize("crowded", [512, 2])
+def test_near_copies_recall(spark, crowded):
+    """Against brute force, by band of similarity: edits spread over the text, far apart in a fingerprint."""
+    rng, texts = np.random.default_rng(5), []
+    for _ in range(12):
+        base = [f"w{x}" for x in rng.integers(0, 5000, 300)]
+        texts.append(" ".join(base))
+        for edits in (2, 4, 6, 7):
+            copy = list(base)
+            for at in rng.choice(300, edits, replace=False):
+                copy[at] = f"edit{rng.integers(1 << 40)}"
+            texts.append(" ".join(copy))
+    order = rng.permutation(len(texts))
+    docs = [(int(i), texts[j]) for i, j in enumerate(order)]
+    stay, bands = {}, {}
+    for i, t in docs:
+        alike = [a for a in (_jaccard(t, u) for u in stay.values()) if a >= 0.8]
+        for a in alike:
+            bands[int(a * 20)] = bands.get(int(a * 20), 0) + 1
+        if not alike:
+            stay[i] = t
+    assert {16, 17, 18} <= set(bands)
+    got = near_dedup.drop_near_copies(spark.createDataFrame(docs, "doc_id long, text string"), crowded=crowded)
+    assert {r[0] for r in got.collect()} == set(stay)
+
+
 # ---- 3 mixing
 
 
