@@ -124,6 +124,20 @@ def test_near_copies_recall(spark, crowded):
     assert {r[0] for r in got.collect()} == set(stay)
 
 
+@pytest.mark.parametrize("crowded", [512, 1])
+def test_near_copies_settle_among_each_other(spark, crowded):
+    """1 is unlike 2 and 3, which are copies; 5 is a copy of 6 and 4, which are unlike."""
+    base = [f"w{i}" for i in range(300)]
+    edit = lambda words, at: " ".join(f"x{i}" if i in at else w for i, w in enumerate(words))
+    a, b, c = edit(base, ()), edit(base, range(10, 190, 20)), edit(base, [*range(10, 190, 20), 250])
+    other = [f"v{i}" for i in range(300)]
+    d, e, f = edit(other, range(10, 130, 20)), edit(other, ()), edit(other, range(150, 270, 20))
+    assert _jaccard(a, b) < 0.8 and _jaccard(a, c) < 0.8 <= _jaccard(b, c)
+    assert _jaccard(d, f) < 0.8 <= min(_jaccard(d, e), _jaccard(e, f))
+    docs = spark.createDataFrame([(1, a), (2, b), (3, c), (4, d), (5, e), (6, f)], "doc_id long, text string")
+    assert {r[0] for r in near_dedup.drop_near_copies(docs, crowded=crowded).collect()} == {1, 2, 4, 6}
+
+
 # ---- 3 mixing
 
 
