@@ -85,7 +85,7 @@ def _blocks(batches: Iterator[pd.DataFrame]) -> Iterator[tuple[int, pd.DataFrame
         yield held[0]["block"].iloc[0], pd.concat(held)
 
 
-def cluster_blocks(wide: DataFrame, schema: Schema, *, inits: tuple[str, ...] = ("hungarian",), orders: int = 1, cut: float = 0.9, most: int = 50, penalty: str = "relaxed", p_violate: float | dict = 0.2, appearance: bool = False, missing: str = "literal", phi_over: str = "key", weights: dict | None = None, what: str = "nodes") -> DataFrame:
+def cluster_blocks(wide: DataFrame, schema: Schema, *, inits: tuple[str, ...] = ("hungarian", "greedy"), orders: int = 3, cut: float = 0.9, most: int = 50, penalty: str = "relaxed", p_violate: float | dict = 0.2, appearance: bool = False, missing: str = "literal", phi_over: str = "key", weights: dict | None = None, what: str = "nodes") -> DataFrame:
     """``<block, source, attributes..>`` -> the clusters of its values, or per-block figures with ``what='stats'``.
 
     Records without a key value take no part. ``most=0`` leaves the initial clustering. Clusters are named

@@ -96,7 +96,7 @@ def starts(spark: SparkSession, d: str, **gen) -> DataFrame:
     """Initial clusterings and numbers of attribute orders."""
     r = materialize(claims.listings(spark, d, **gen), "listings")
     gold = metrics.gold_entities(r)
-    tried = {"hungarian": {"inits": ("hungarian",)}, "greedy": {"inits": ("greedy",)}, "value clusters": {"inits": ("value_clusters",)}, "both, three orders": {"inits": ("hungarian", "greedy"), "orders": 3}}
+    tried = {"hungarian": {"inits": ("hungarian",), "orders": 1}, "greedy": {"inits": ("greedy",), "orders": 1}, "value clusters": {"inits": ("value_clusters",), "orders": 1}, "both, three orders": {"inits": ("hungarian", "greedy"), "orders": 3}}
     return _union([_measures(*_joint(r, penalty="strict", **how), gold, name) for name, how in tried.items()])
 
 

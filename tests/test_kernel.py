@@ -69,3 +69,14 @@ def test_assignment_is_optimal():
 def test_start_matches_clusters():
     cl = initial(graph(), "hungarian")
     assert cl[0] == cl[1] and cl[9] == cl[10] and cl[3] == cl[7]
+
+
+def test_blocks_are_climbed_from_all_starts():
+    """The defaults of the registered queries find the better optimum that one start and order miss."""
+    import inspect
+
+    from claimgraph.operators.cluster import cluster_blocks
+
+    how = {k: v.default for k, v in inspect.signature(cluster_blocks).parameters.items() if k in ("inits", "orders", "missing", "phi_over")}
+    one = joint_cluster(graph(), **how | {"inits": ("hungarian",), "orders": 1})[1]
+    assert joint_cluster(graph(), **how)[1] < one - 0.05, one
