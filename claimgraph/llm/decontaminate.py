@@ -1,116 +1,186 @@
 """Benchmark decontamination by SimHash of item-sized windows.
 
-Each benchmark item has a 64-bit SimHash of its word shingles, weighted by their counts. A document's windows of the
-same number of words slide by one word; windows that hold no shingle of any item have similarity 0 and are passed
-over. A multi-index over eight blocks of the fingerprints finds every item within the radius: of at most ``RADIUS``
-differing bits some block has two or fewer. What it finds is verified by the exact weighted Jaccard similarity.
+Each benchmark item has a 64-bit SimHash of its word shingles, weighted by their counts, and so has every window of a
+text that is as long as some item and begins at some word. A multi-index finds the items for each window: cut into
+four blocks, two fingerprints at most ``RADIUS`` bits apart differ in at most a quarter of those in some block, so each
+item is entered under all such values of each of its blocks. What it finds within the radius is verified by the exact
+weighted Jaccard similarity of the words' shingles, behind an upper bound on it.
+
+Windows are worked out for all places of a run of texts at once, and for the lengths in ascending order: the counts of
+64 bits over a window are kept as bit planes, 64 to a machine word, to which one more length adds a few shingles.
 """
 
 from __future__ import annotations
 
-from collections import Counter, defaultdict
+from collections import Counter
 from collections.abc import Iterator
-from itertools import combinations, repeat
+from functools import cached_property
+from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from claimgraph.llm.near_dedup import shingle_hashes, simhash
-from claimgraph.llm.text import lower_words
+from claimgraph.llm.runs import Run, add_planes, in_runs, simhash
 
 #: Words of a shingle; least weighted similarity; bits that verified pairs may differ by; items a pass holds.
-SHINGLE, ALIKE, RADIUS, PASS = 5, 0.8, 23, 20_000
-_BLOCKS = 8
-_NEAR = np.array(sorted({0} | {sum(1 << i for i in c) for n in range(1, RADIUS // _BLOCKS + 1) for c in combinations(range(8), n)}), np.uint8)
+SHINGLE, ALIKE, RADIUS, PASS = 5, 0.8, 19, 4096
+#: Blocks of a fingerprint; items a table of the index has; places worked out at once.
+_BLOCKS, _BANK, _AT_ONCE = 4, 8, 1 << 16
+_WIDTH = 64 // _BLOCKS
+_NEAR = np.array([sum(1 << i for i in c) for n in range(RADIUS // _BLOCKS + 1) for c in combinations(range(_WIDTH), n)], np.uint16)
 
+def _grams(words: list[bytes], size: int) -> Counter:
+    return Counter(zip(*(words[i:] for i in range(size)))) if len(words) >= size else Counter([tuple(words)])
 
-class Items:
-    """The index of one pass of items."""
-
-    def __init__(self, ids: list[int], texts: list[str | None]) -> None:
-        words = [lower_words(t) for t in texts]
-        keep = [i for i, w in enumerate(words) if w]
-        self.ids, words = [ids[i] for i in keep], [words[i] for i in keep]
-        self.words = {w: n for n, w in enumerate(sorted({w for ws in words for w in ws}), 1)}
-        self.size = [min(SHINGLE, len(w)) for w in words]
-        hashes = [shingle_hashes(w, SHINGLE) for w in words]
-        self.counts = [Counter(h.tolist()) for h in hashes]
-        self.fps = simhash(hashes) if words else np.zeros(0, np.uint64)
-        self.length = np.array([len(w) for w in words], np.int64)
-        self.owners: dict[int, dict[int, set[int]]] = defaultdict(lambda: defaultdict(set))  # shingle size -> shingle -> lengths
-        for i, h in enumerate(hashes):
-            for x in set(h.tolist()):
-                self.owners[self.size[i]][x].add(len(words[i]))
-        self.codes = {s: np.unique([c for i, w in enumerate(words) if self.size[i] == s for c in self._codes(self._ids(w), s)]) for s in set(self.size)}
-        # block -> value -> items with that block at most two bits away; by window length, as only those compare
-        self.index: dict[tuple[int, int, int], list[int]] = defaultdict(list)
-        for i, fp in enumerate(self.fps.tolist()):
+
+def _alike(a: Counter, b: Counter) -> float:
+    shared = sum((a & b).values())
+    return shared / (a.total() + b.total() - shared)
+
+
+def _above(total: list[np.ndarray], level: int) -> np.ndarray:
+    """The bits whose count exceeds ``level``."""
+    out = np.zeros_like(total[0])
+    for j, plane in enumerate(total):
+        out = plane & out if level >> j & 1 else plane | out
+    return out
+
+
+def window_fingerprints(hashes: np.ndarray, lengths: list[int]) -> Iterator[tuple[int, int, np.ndarray]]:
+    """``(first place, shingles, fingerprints)``: SimHash of the windows of each of ``lengths`` (ascending) shingles
+    from each place on, in pieces. A bit is set where over half of the shingles have it."""
+    steps = np.diff([0, *lengths]).tolist()
+    ladder = max(steps).bit_length()
+    for at in range(0, len(hashes) - lengths[0] + 1, _AT_ONCE):
+        n = min(_AT_ONCE, len(hashes) - lengths[0] + 1 - at)
+        reach = hashes[at : at + n + lengths[-1]]
+        sums = [[np.concatenate([reach, np.zeros(n + lengths[-1] - len(reach), np.uint64)])]]
+        for k in range(1, ladder):  # counts over 2 ** k shingles
+            half = 1 << k - 1
+            sums.append([p[:-half] for p in sums[-1]])
+            add_planes(sums[-1], [p[half:] for p in sums[-2]], 1 << k)
+        total: list[np.ndarray] = []
+        done = 0
+        for length, step in zip(lengths, steps):
+            for k in range(ladder):
+                if step >> k & 1:
+                    add_planes(total, [p[done : done + n] for p in sums[k]], done + (1 << k))
+                    done += 1 << k
+            yield at, length, _above(total, length // 2)
+
+
+class Bank:
+    """Up to ``_BANK`` fingerprints by the values of their blocks: a table says of a value whether one of them is near."""
+
+    def __init__(self, fps: np.ndarray) -> None:
+        self.fps = fps
+
+    @cached_property
+    def tables(self) -> np.ndarray:
+        out = np.zeros((_BLOCKS, 1 << _WIDTH), np.bool_)
+        for value in self.fps.tolist():
             for b in range(_BLOCKS):
-                for flip in _NEAR.tolist():
-                    self.index[int(self.length[i]), b, (fp >> 8 * b & 255) ^ flip].append(i)
-
-    def _ids(self, words: list[bytes]) -> np.ndarray:
-        return np.fromiter(map(self.words.get, words, repeat(0)), np.uint64, len(words))
-
-    @staticmethod
-    def _codes(ids: np.ndarray, size: int) -> np.ndarray:
-        code = np.zeros(max(0, len(ids) - size + 1), np.uint64)
-        known = np.ones(len(code), bool)
-        for j in range(size):
-            part = ids[j : j + len(code)]
-            code = code * np.uint64(0x9E3779B97F4A7C15) + part
-            known &= part > 0
-        return np.where(known, code, np.uint64(0))
-
-    def search(self, words: list[bytes]) -> dict[int, tuple[float, int]]:
-        """item place -> (similarity, first word) of the best window."""
-        found: dict[int, tuple[float, int]] = {}
-        if not self.ids or not words:
-            return found
-        ids = self._ids(words)
-        for size, known in self.codes.items():
-            codes = self._codes(ids, size)
-            some = np.flatnonzero(codes)
-            hits = some[np.isin(codes[some], known)]
-            if not len(hits):
-                continue
-            starts: dict[int, set[int]] = defaultdict(set)  # window length -> first words
-            for at in hits.tolist():
-                h = int(shingle_hashes(words[at : at + size], size)[0])
-                for n in self.owners[size].get(h, ()):
-                    starts[n].update(range(max(0, at - n + size), min(at, len(words) - n) + 1))
-            for n, firsts in starts.items():
-                self._windows(words, size, n, np.array(sorted(firsts), np.int64), found)
+                out[b][(value >> b * _WIDTH & (1 << _WIDTH) - 1) ^ _NEAR] = True
+        return out
+
+    def __getstate__(self) -> dict:
+        return {"fps": self.fps}  # workers make the tables anew
+
+    def near(self, fps: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+        """For each of its fingerprints, the places of those in ``fps`` within the radius."""
+        blocks = np.ascontiguousarray(fps).astype("<u8", copy=False).view("<u2").reshape(-1, _BLOCKS)
+        hits = self.tables[0].take(blocks[:, 0], mode="wrap")
+        for b in range(1, _BLOCKS):
+            hits |= self.tables[b].take(blocks[:, b], mode="wrap")
+        some = np.flatnonzero(hits)
+        fps = fps[some]
+        for j, value in enumerate(self.fps):
+            mine = np.flatnonzero(np.bitwise_count(fps ^ value) <= RADIUS)
+            if len(mine):
+                yield j, some[mine]
+
+
+class Items:
+    """The index of one pass of items, by words of a shingle and shingles of an item."""
+
+    def __init__(self, ids: list[int | None], texts: list[str | None]) -> None:
+        run = Run(pa.array(texts, pa.string()))
+        count = np.diff(run.first)
+        keep = np.flatnonzero(count)
+        self.ids = [ids[i] for i in keep]
+        self.counts: list[Counter] = []
+        lists: dict[tuple[int, int], list[tuple[int, int]]] = {}
+        self.known: dict[int, np.ndarray] = {}
+        for place, i in enumerate(keep):
+            n, first = int(count[i]), int(run.first[i])
+            size = min(SHINGLE, n)
+            h = run.shingles(size)[first : first + n - size + 1]
+            self.known[size] = np.union1d(self.known.get(size, h[:0]), h)
+            self.counts.append(_grams(run.words(first, n), size))
+            lists.setdefault((size, n - size + 1), []).append((place, int(next(window_fingerprints(h, [len(h)]))[2][0])))
+        self.places = {k: [[p for p, _ in v[i : i + _BANK]] for i in range(0, len(v), _BANK)] for k, v in lists.items()}
+        self.banks = {k: [Bank(np.array([fp for _, fp in v[i : i + _BANK]], np.uint64)) for i in range(0, len(v), _BANK)] for k, v in lists.items()}
+        self.lengths = {s: sorted(m for t, m in lists if t == s) for s in sorted({s for s, _ in lists})}
+
+    def search(self, texts: pa.Array) -> dict[tuple[int, int], tuple[float, int]]:
+        """(place of the text, place of the item) -> (similarity, first word) of the best window, the first of equals."""
+        found: dict[tuple[int, int], tuple[float, int]] = {}
+        if self.ids and len(texts):
+            for at, run in in_runs(texts):
+                self._run(run, at, found)
         return found
 
-    def _windows(self, words: list[bytes], size: int, n: int, firsts: np.ndarray, found: dict) -> None:
-        for run in np.split(firsts, np.flatnonzero(np.diff(firsts) > 1) + 1):
-            if not len(run):
-                continue
-            low = int(run[0])
-            hashes = shingle_hashes(words[low : int(run[-1]) + n], size)
-            bits = np.unpackbits(hashes.astype(">u8").view(np.uint8).reshape(-1, 8), axis=1)
-            ones = np.concatenate([np.zeros((1, 64), np.int32), np.cumsum(bits, axis=0, dtype=np.int32)])
-            m = n - size + 1
-            set_ = 2 * (ones[m : m + len(run)] - ones[: len(run)]) > m
-            fps = np.packbits(set_, axis=1).reshape(-1, 8).copy().view(">u8").reshape(-1).astype(np.uint64)
-            for first, fp in zip(range(len(run)), fps.tolist()):
-                near = {i for b in range(_BLOCKS) for i in self.index.get((n, b, fp >> 8 * b & 255), ())}
-                near = [i for i in near if (int(self.fps[i]) ^ fp).bit_count() <= RADIUS]
-                if near:
-                    window = Counter(hashes[first : first + m].tolist())
-                    for i in near:
-                        shared = sum((window & self.counts[i]).values())
-                        alike = shared / (m + sum(self.counts[i].values()) - shared)
-                        if alike >= ALIKE and (i not in found or alike > found[i][0]):
-                            found[i] = (alike, low + first)
+    def _run(self, run: Run, base: int, found: dict) -> None:
+        def verify(text: int, first: int, n: int, size: int, place: int) -> None:
+            alike = _alike(_grams(run.words(first, n), size), self.counts[place])
+            key = base + text, place
+            if alike >= ALIKE and (key not in found or alike > found[key][0]):
+                found[key] = alike, first - int(run.first[text])
+
+        for size, lengths in self.lengths.items():
+            h = run.shingles(size)
+            # how many shingles of a window any item has: no fewer than it shares with one of them
+            known = self.known[size]
+            spot = np.minimum(np.searchsorted(known, h), len(known) - 1)
+            reach = np.concatenate([[0], np.cumsum(known[spot] == h)])
+            lengths = [m for m in lengths if m <= len(h)]
+            for at, m, fps in window_fingerprints(h, lengths) if lengths else ():
+                least = 2 * m * ALIKE / (1 + ALIKE) - 1e-9
+                for bank, places in zip(self.banks[size, m], self.places[size, m]):
+                    for j, near in bank.near(fps):
+                        firsts = near[near + at + m < len(reach)] + at
+                        firsts = firsts[reach[firsts + m] - reach[firsts] >= least]
+                        texts = np.searchsorted(run.first, firsts, side="right") - 1
+                        for text, first in zip(texts.tolist(), firsts.tolist()):
+                            if first + m + size - 1 <= run.first[text + 1]:
+                                verify(text, first, m + size - 1, size, places[j])
+        self._short(run, verify)
+
+    def _short(self, run: Run, verify) -> None:
+        """Texts shorter than an item: the whole text is the window."""
+        lengths = self.lengths.get(SHINGLE, [])
+        shingles = np.diff(run.first) - SHINGLE + 1
+        texts = np.flatnonzero((shingles >= 1) & (shingles < (lengths[-1] if lengths else 0)))
+        if not len(texts):
+            return
+        m, begins = shingles[texts], run.first[texts]
+        offsets = np.cumsum(m) - m
+        h = run.shingles(SHINGLE)[np.repeat(begins - offsets, m) + np.arange(int(m.sum()))]
+        fps = simhash(h, m)
+        for length in lengths:
+            mine = np.flatnonzero((m < length) & (m >= ALIKE * length - 1e-9))
+            if len(mine):
+                for bank, places in zip(self.banks[SHINGLE, length], self.places[SHINGLE, length]):
+                    for j, near in bank.near(fps[mine]):
+                        for i in mine[near].tolist():
+                            verify(int(texts[i]), int(begins[i]), int(m[i]) + SHINGLE - 1, SHINGLE, places[j])
 
 
 def _passes(items: DataFrame, size: int) -> Iterator[Items]:
-    """The items in blocks of at most ``size``, so that what a pass holds is bounded."""
-    keyed = items.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")).where("item_id is not null").distinct()
+    """The items in blocks of about ``size``, so that what a pass holds is bounded."""
+    keyed = items.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")).distinct()
     n = keyed.count()
     blocks = max(1, -(-n // size))
     place = F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) if blocks > 1 else F.lit(0)
@@ -123,17 +193,18 @@ def matches(docs: DataFrame, items: DataFrame, size: int = PASS, text: str = "te
     """``<doc_id, item_id, similarity, first_word>``: the pairs of documents and items they hold, best window each.
 
     Null and empty texts hold nothing and items without words are held by nothing; an item of fewer words than a
-    shingle is one shingle. Repeated rows give repeated pairs; a null doc_id is returned as such. No shuffle: whole
-    texts stream past the items, a pass of which is broadcast.
+    shingle is one shingle; a text shorter than an item is compared as a whole. Repeated rows give repeated pairs; a
+    null doc_id or item_id is returned as such; of equal windows the first counts; an empty table gives no rows. Extra
+    columns are not read. No shuffle: whole texts stream past the items, a pass of which is broadcast.
     """
     out = None
     for block in _passes(items, size):
-        shared = docs.sparkSession.sparkContext.broadcast(_Plain(block))
+        shared = docs.sparkSession.sparkContext.broadcast(block)
 
         def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
-            index = shared.value.items
+            index = shared.value
             for got in batches:
-                rows = [(d, index.ids[i], a, at) for d, t in zip(got.column(0).to_pylist(), got.column(1)) for i, (a, at) in sorted(index.search(lower_words(t.as_py())).items())]
+                rows = [(got.column(0)[d].as_py(), index.ids[i], a, at) for (d, i), (a, at) in sorted(index.search(got.column(1)).items())]
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows) if rows else [[]] * 4, (pa.int64(), pa.int64(), pa.float64(), pa.int64()))], names=["doc_id", "item_id", "similarity", "first_word"])
 
         here = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(text).cast("string").alias("text")).mapInArrow(run, "doc_id long, item_id long, similarity double, first_word long")
@@ -141,25 +212,17 @@ def matches(docs: DataFrame, items: DataFrame, size: int = PASS, text: str = "te
     return out
 
 
-class _Plain:
-    """Items in a form that pickles: its dictionaries make no defaults."""
-
-    def __init__(self, items: Items) -> None:
-        items.index = dict(items.index)
-        items.owners = {s: dict(x) for s, x in items.owners.items()}
-        self.items = items
-
-
 def clean(docs: DataFrame, items: DataFrame, size: int = PASS, text: str = "text") -> DataFrame:
-    """``docs`` without the rows that hold an item, all columns as they came; no shuffle."""
+    """``docs`` without the rows that hold an item, whatever its id; all columns as they came; no shuffle. A row with
+    a null or empty text stays; repeated rows stay or go alike; without items all rows stay."""
     place, schema = docs.columns.index(text), docs.schema
     for block in _passes(items, size):
-        shared = docs.sparkSession.sparkContext.broadcast(_Plain(block))
+        shared = docs.sparkSession.sparkContext.broadcast(block)
 
         def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
             for got in batches:
-                kept = [not shared.value.items.search(lower_words(t.as_py())) for t in got.column(place)]
-                yield got.filter(pa.array(kept, pa.bool_()))
+                held = {d for d, _ in shared.value.search(got.column(place))}
+                yield got.filter(pa.array([d not in held for d in range(got.num_rows)], pa.bool_()))
 
         docs = docs.mapInArrow(run, schema)
     return docs

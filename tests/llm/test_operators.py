@@ -346,6 +346,44 @@ def test_decontamination_against_all_windows(spark, odd, none):
     assert decontaminate.clean(d, i).count() == 60 - len({x[0] for x in want})
     blank = spark.createDataFrame([(1, None), (2, "")], "item_id long, text string")
     assert decontaminate.matches(odd, blank).count() == 0 and decontaminate.clean(none, i).count() == 0
+    assert rows(decontaminate.matches(odd.union(odd), i)) == [] and decontaminate.matches(d, i.limit(0)).count() == 0
+
+
+def test_decontamination_of_short_texts_and_lost_ids(spark):
+    item = [f"w{i}" for i in range(55)]
+    items = spark.createDataFrame([(None, " ".join(item)), (2, "two Words")], "item_id long, text string")
+    docs = spark.createDataFrame([(1, " ".join(item[:50])), (2, " ".join(item[:40])), (3, " ".join(["x"] * 9 + item[5:] + ["y"] * 9)), (4, "TWO words"), (5, "two words more"), (6, "two"), (None, " ".join(item)), (8, None)], "doc_id long, text string")
+    got = {(r[0], r[1]): (round(r[2], 4), r[3]) for r in decontaminate.matches(docs, items).collect()}
+    assert got == {(1, None): (round(46 / 51, 4), 0), (3, None): (round(46 / 56, 4), 4), (None, None): (1.0, 0), (4, 2): (1.0, 0), (5, 2): (1.0, 0)}
+    assert sorted(r[0] for r in decontaminate.clean(docs, items).collect()) == [2, 6, 8]
+
+
+def test_decontamination_recall_by_band():
+    """The index against all windows: edits spread over an item, down to a similarity of 0.8."""
+    rng, words = np.random.default_rng(10), [f"w{i}" for i in range(4000)]
+    found, held, bands = 0, 0, Counter()
+    for n in (16, 24, 37, 59, 130):
+        items = [list(rng.choice(words, n)) for _ in range(30)]
+        index = decontaminate.Items(list(range(30)), [" ".join(x) for x in items])
+        for k, item in enumerate(items):
+            for edits in range(5):
+                copy = list(item)
+                for at in rng.choice([0, 1, 2, n - 3, n - 2, n - 1, n // 2], edits, replace=False):
+                    copy[at] = f"new{rng.integers(1 << 40)}"
+                alike = decontaminate._alike(decontaminate._grams(copy, 5), decontaminate._grams(item, 5))
+                if alike >= 0.8:
+                    text = " ".join([*rng.choice(words, 20), *copy, *rng.choice(words, 20)])
+                    held += 1
+                    bands[int(alike * 20)] += 1
+                    found += (0, k) in index.search(decontaminate.pa.array([text]))
+    assert set(bands) >= {16, 17, 18, 20} and found == held, (found, held)
+
+
+def test_window_fingerprints_are_simhashes():
+    h = np.random.default_rng(11).integers(0, 1 << 63, 90).astype(np.uint64) * np.uint64(3)
+    for at, m, fps in decontaminate.window_fingerprints(h, [1, 2, 7, 8, 33, 90]):
+        for i in range(len(h) - m + 1):
+            assert fps[i] == near_dedup.simhash([h[i : i + m]])[0], (m, i)
 
 
 # ---- 10 token files
