@@ -40,7 +40,8 @@ class Encoder:
 
     The byte-level pre-tokenizer never joins what is before a white space to it. Where all white space is single
     spaces and line feeds between other characters, a text is therefore cut before each of them, and each piece is
-    encoded once while it is remembered; a mark after letters is encoded by itself. Other texts are encoded whole.
+    encoded once while it is remembered; a mark after letters is encoded by itself. Other texts are encoded whole, and
+    so are those that hold a token the tokenizer looks for in the text itself.
     Pieces are remembered in two halves, of which the older is forgotten when the newer is full.
     """
 
@@ -49,7 +50,8 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
+        # tokens that are looked for in the text before it is cut into words
+        self.added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.code = "H" if self.tokenizer.get_vocab_size() <= 1 << 16 else "I"
         self.dtype = np.dtype("<u2" if self.code == "H" else "<u4")
         self.half, self.new, self.old = kept // 2, {}, {}
@@ -89,7 +91,7 @@ class Encoder:
         return not doubled and "\0" not in text and len(text.split()) == text.count(" ") + text.count("\n") + 1
 
     def encode(self, text: str) -> np.ndarray:
-        if not self._plain(text):
+        if not self._plain(text) or any(t in text for t in self.added):
             return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, self.dtype)
         pieces = text.replace("\n", "\0\n").replace(" ", "\0 ").split("\0")
         get = self.new.get
@@ -169,7 +171,8 @@ def write_tokens(docs: DataFrame, tokenizer_path: str, out: str | None = None, t
             yield pa.RecordBatch.from_pylist([got], pa.schema([("shard", pa.int32()), ("n_docs", pa.int64()), ("n_tokens", pa.int64()), ("tokens", pa.string()), ("docs", pa.string())]))
 
     rows_in = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty(text).alias("text"))
-    ordered = rows_in.repartitionByRange("doc_id").sortWithinPartitions("doc_id", F.xxhash64("text"))
+    # rows that repeat an id are cut by the hash
+    ordered = rows_in.withColumn("h", F.xxhash64("text")).repartitionByRange("doc_id", "h").sortWithinPartitions("doc_id", "h").drop("h")
     return materialize(ordered.mapInArrow(run, MANIFEST), "manifest")
 
 
@@ -188,7 +191,6 @@ def read_tokens(manifest: DataFrame) -> DataFrame:
     """
     from pyspark.sql import Window
 
-    spark = manifest.sparkSession
     before = F.sum("n_tokens").over(Window.orderBy("shard")) - F.col("n_tokens")
     shards = manifest.select("shard", "tokens", "docs", before.alias("before"))
     n = max(1, manifest.count())
@@ -219,4 +221,4 @@ def read_tokens(manifest: DataFrame) -> DataFrame:
                         crcs.append(crc)
                     yield pa.record_batch([part.column("doc_id"), pa.array(part.column("offset").to_numpy() + row["before"], pa.int64()), part.column("n_tokens"), pa.array(crcs, pa.int64())], names=["doc_id", "start", "n_tokens", "ids_crc32"])
 
-    return spark.createDataFrame(shards.collect(), "shard int, tokens string, docs string, before long").repartition(n, "shard").mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    return shards.repartition(n, "shard").mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")

@@ -39,6 +39,34 @@ def test_toxicity_edges(odd, none, spark):
     assert toxicity.score(none, toxicity.train(none, labels)).count() == 0
 
 
+def test_toxicity_training_is_bounded_and_counts_rightly(spark):
+    """Repeated ids don't widen the sample, and the model is that of a plain count over the sampled texts."""
+    rng = random.Random(2)
+    docs = [(i, " ".join(rng.choices(["red", "green", "blue", "bad" if i % 2 else "good"], k=12))) for i in range(1, 60)]
+    d = spark.createDataFrame([*docs * 20, (1, None)], "doc_id long, text string").withColumn("toxic", F.lit("clash")).withColumn("_id", F.lit(0)).withColumn("text_", F.lit(""))
+    labels = spark.createDataFrame([(i, i % 2) for i in range(1, 60)], "doc_id long, toxic int").withColumn("text", F.lit("clash"))
+    for sample in (3, 1000):
+        got = toxicity.train(d, labels, sample=sample)
+        key = lambda i: (hashlib.md5(str(i).encode()).hexdigest(), i)
+        learnt = sorted((i for i, _ in docs if zlib.crc32(str(i).encode()) % 5), key=key)
+        sampled = [[i for i in learnt if i % 2 == y][:sample] for y in (0, 1)]
+        prior = (sum(i % 2 for i in learnt) + 1) / (len(learnt) + 2)
+        text = dict(docs) | ({1: ""} if hash_of(spark, "") < hash_of(spark, dict(docs)[1]) else {})
+        counts = [np.zeros(1 << toxicity.BITS) for _ in range(2)]
+        for y in (0, 1):
+            for i in sampled[y]:
+                counts[y][toxicity.features(text[i])] += 1
+        slots, value = toxicity.choose(counts[1], counts[0], len(sampled[1]), len(sampled[0]))
+        pairs = sorted((y, np.flatnonzero(np.isin(slots, toxicity.features(text[i]))).astype(np.int32).tobytes()) for y in (0, 1) for i in sampled[y])
+        want = toxicity.fit([np.frombuffer(b, np.int32) for _, b in pairs], np.array([y for y, _ in pairs]), slots, value, prior)
+        assert np.array_equal(got.table, want.table) and got.bias == pytest.approx(want.bias)
+        assert toxicity.score(d, got).count() == len(docs) * 20 + 1
+
+
+def hash_of(spark, text):
+    return spark.createDataFrame([(text,)], "t string").select(F.xxhash64("t")).first()[0]
+
+
 # ---- 2 SimHash
 
 
@@ -88,8 +116,9 @@ def test_near_duplicates_edges(odd, none):
     got = {(r[0], r[2]) for r in rows(near_dedup.near_duplicates(odd))}
     assert {(1, 1), (2, 1), (3, 3), (4, 3), (5, 3)} <= got and near_dedup.near_duplicates(odd).count() == 10
     assert near_dedup.near_duplicates(none).count() == 0
-    kept = [r[0] for r in near_dedup.drop_near_copies(odd).collect()]
-    assert sorted(k for k in kept if k is not None) == [1, 1, 3, 6, 7, 8] and None in kept or set(k for k in kept if k) >= {1, 3, 7, 8}
+    kept = near_dedup.drop_near_copies(odd)
+    # 6 repeats the sentence of 1 and 2: the same set of shingles
+    assert sorted(((r["doc_id"]) for r in kept.collect()), key=str) == [1, 1, 3, 7, 8, None] and kept.columns == odd.columns
     assert near_dedup.drop_near_copies(none).count() == 0
 
 
@@ -160,6 +189,38 @@ def test_mix_meets_targets(spark):
     assert all(words[s] == taken[s] for s in target)
 
 
+def test_schedule_is_cut_at_the_budget(spark):
+    """Against a plain queue: packets of all sources in the order of virtual finish, cut at the total."""
+    rng = random.Random(4)
+    data = [(i, " ".join(["w"] * rng.choice([0, 1, 5, 90])), rng.choice(["a", "b", "c", "d", None])) for i in range(150)]
+    got = {r["doc_id"]: r["taken"] for r in mixing.schedule(spark.createDataFrame(data, "doc_id long, text string, source string")).collect()}
+    queues, packets = defaultdict(list), []
+    for i, t, s in sorted(data, key=lambda r: hashlib.md5(f"{r[0]}|mix".encode()).hexdigest()):
+        queues[s].append((i, len(t.split())))
+    order = sorted(queues, key=lambda s: (s is None, s))
+    size, weight = {s: sum(n for _, n in q) for s, q in queues.items()}, {s: (3, 1, 2)[k % 3] for k, s in enumerate(order)}
+    left, full = 1.5 * sum(size.values()), set()
+    while True:
+        share = left / sum(weight[s] for s in order if s not in full)
+        more = [s for s in order if s not in full and weight[s] * share > 2 * size[s]]
+        if not more:
+            break
+        full |= set(more)
+        left -= sum(2 * size[s] for s in more)
+    for k, s in enumerate(order):
+        target, at = 2.0 * size[s] if s in full else weight[s] * share, 0
+        for i, n in queues[s] * 2:
+            cut = max(0, min(n, int(target) - at))
+            if n and at < target:
+                packets += [p for p in (((at + cut) / target, k, at, cut, i), ((at + n) / target, k, at + cut, n - cut, i)) if p[3]]
+            at += n
+    budget, want = int(1.5 * sum(size.values())), Counter()
+    for _, _, _, n, i in sorted(packets):
+        want[i] += min(n, budget)
+        budget -= min(n, budget)
+    assert budget == 0 and {i: n for i, n in got.items() if n} == {i: n for i, n in want.items() if n}
+
+
 def test_mix_edges(odd, none):
     assert mixing.schedule(odd).count() == 10 and mixing.schedule(none).count() == 0
     assert mixing.mix(odd).columns == odd.columns and mixing.mix(none).count() == 0
@@ -183,6 +244,21 @@ def test_warc_round_trip(spark):
     assert warc.read_warc(warc.write_warc(pages.limit(0))).count() == 0
 
 
+def test_warc_shards_of_skewed_ids(spark):
+    """One id far off, and one id with most of the rows: the bytes are still shared out, and no record is lost."""
+    data = [(i, "u", f"{i} " + "x" * 200) for i in range(60)] + [(1 << 60, "u", "far off" * 30)] + [(7, "u", f"again {i}" + "y" * 200) for i in range(140)]
+    pages = spark.createDataFrame(data, "page_id long, url string, html string").withColumn("shard", F.lit("clash"))
+    manifest = warc.write_warc(pages, shard_bytes=2000)
+    files = manifest.collect()
+    assert len(files) >= 18 and max(r["records"] for r in files) <= 12
+    got = warc.read_warc(manifest).collect()
+    assert sorted((r["page_id"], bytes(r["payload"]).decode()) for r in got) == sorted((i, t) for i, _, t in data)
+    # files follow the order of ids
+    spans = sorted((r["path"], min(x["page_id"] for x in warc.read_warc(manifest.where(F.col("path") == r["path"])).collect())) for r in files[:5])
+    assert [a for _, a in spans] == sorted(a for _, a in spans)
+    assert sorted(r["sha256"] for r in files) == sorted(r["sha256"] for r in warc.write_warc(pages.repartition(5), shard_bytes=2000).collect())
+
+
 # ---- 5 substrings
 
 
@@ -217,7 +293,9 @@ def test_substrings_edges(odd, none):
 # ---- 6 language model
 
 
-def test_trie_agrees_with_plain_partial_matching(spark):
+@pytest.mark.parametrize("most", [2_000_000, 40, 0])
+def test_scores_are_those_of_plain_partial_matching(spark, most):
+    """However little of the trie is broadcast, 0 included."""
     import math
 
     rng = random.Random(6)
@@ -252,11 +330,14 @@ def test_trie_agrees_with_plain_partial_matching(spark):
             past = (past + bytes([s]))[1:]
         return total
 
-    codes, n = lm_score._counted(lm_score.grams_of(texts)[0])
-    trie = lm_score.Trie.build(codes, n)
-    tests = [*texts[:3], b"", b"kazam abracad zzz \xff\xfe", b"new words"]
-    got, begins = lm_score.grams_of(tests)
-    assert np.add.reduceat(trie.log10(got), begins) == pytest.approx([plain(t) for t in tests], rel=1e-4)
+    tests = [*texts[:3], b"", "kazam abracad zzz \u0101\U0001f600".encode(), b"new words", b"abra abrb"]
+    learnt = spark.createDataFrame([(t.decode(),) for t in texts], "text string")
+    docs = spark.createDataFrame([(i, t.decode()) for i, t in enumerate(tests)], "doc_id long, text string")
+    got = {r["doc_id"]: r["score"] for r in lm_score.score(docs, learnt, most=most).collect()}
+    assert [got[i] for i in range(len(tests))] == pytest.approx([plain(t) for t in tests], rel=1e-9)
+    if most:
+        nothing = {r["doc_id"]: r["score"] for r in lm_score.score(docs, learnt.limit(0)).collect()}
+        assert nothing[3] == pytest.approx(-math.log10(256)) and nothing[5] == pytest.approx(-10 * math.log10(256))
 
 
 def test_base_score_is_exact(odd, none):
@@ -286,6 +367,46 @@ def test_languages_of_switched_text(odd, none):
     assert language.identify(odd, language.train(odd)).count() == 10 and language.identify(none, language.train(none)).count() == 0
 
 
+def test_language_training_takes_whole_texts_of_a_bounded_sample(spark, monkeypatch):
+    docs = [(i, f"{'the and of' if i % 3 else 'der und die'} {i} " * (400 if i < 9 else 3), "en" if i % 3 else "de") for i in range(90)]
+    d = spark.createDataFrame([*docs, *docs, (None, "x y", "en"), (200, None, "en"), (201, "a", None)], "doc_id long, text string, lang string")
+    d = d.withColumn("_id", F.lit("clash")).withColumn("order", F.lit(1)).withColumn("h", F.lit(1)).withColumn("id", F.lit(1))
+    seen = []
+    monkeypatch.setattr(language, "fit", lambda texts, langs: seen.append(sorted(zip(langs, texts))))
+    for sample in (5, 1000):
+        language.train(d, sample=sample)
+        key = lambda i: (hashlib.md5(f"{'' if i is None else i}|lang".encode()).hexdigest(), str(i))
+        want = []
+        for lang in ("en", "de"):
+            mine = sorted(((i, t) for i, t, l in [*docs, (None, "x y", "en")] if l == lang and zlib.crc32(("" if i is None else str(i)).encode()) % 4 != 2), key=lambda r: key(r[0]))
+            want += [(lang, lower_words(t)) for _, t in mine]
+        if sample > 100:
+            assert seen[-1] == sorted(want)
+        else:
+            # the doubled rows of an id stand for two of the sample's places at most
+            assert all(x in want for x in seen[-1]) and 2 * 3 <= len(seen[-1]) <= 2 * sample
+
+
+def test_prediction_is_the_share_of_expected_words():
+    rng = np.random.default_rng(8)
+    model = language.fit([("the cat and the dog " * 9).encode().split()] * 4 + [("der hund und die katze " * 9).encode().split()] * 4, ["en"] * 4 + ["de"] * 4)
+    texts = [" ".join(rng.choice(["the", "cat", "der", "hund", "xyz"], rng.integers(1, 40))) for _ in range(12)]
+    names, scores = language.predict(texts, model)
+    for text, name, score in zip(texts, names, scores):
+        e = model.emissions(lower_words(text))
+        a = np.zeros((len(e), 2))
+        z = [np.exp(e[0].astype(float))]
+        for x in e[1:]:
+            z.append((z[-1] @ np.exp(model.transitions.astype(float))) * np.exp(x.astype(float)))
+        back = np.ones(2)
+        for t in range(len(e) - 1, -1, -1):
+            a[t] = z[t] * back / (z[t] * back).sum()
+            back = np.exp(model.transitions.astype(float)) @ (np.exp(e[t].astype(float)) * back)
+            back /= back.sum()
+        share = a.mean(0)
+        assert name == model.labels[int(share.argmax())] and score == pytest.approx(share.max(), abs=1e-3)
+
+
 def test_marginals_against_enumeration():
     from itertools import product
 
@@ -389,11 +510,12 @@ def test_window_fingerprints_are_simhashes():
 # ---- 10 token files
 
 
-def test_token_files_round_trip(odd, none):
+def test_token_files_round_trip(spark, odd, none):
     from tokenizers import Tokenizer
 
     tk = Tokenizer.from_file(tokenizer_path())
-    tk.encode_special_tokens = True
+    marked = [(20, "<|endoftext|> x"), (21, "a <|endoftext|>b<|endoftext")]
+    odd = odd.select("doc_id", "text").union(spark.createDataFrame(marked, "doc_id long, text string"))
     want, start = [], 0
     for r in sorted(odd.select("doc_id", "text").collect(), key=lambda r: (r[0] is not None, r[0] or 0)):
         ids = [*tk.encode(r["text"] or "", add_special_tokens=False).ids, 0]
@@ -409,6 +531,9 @@ def test_token_files_round_trip(odd, none):
 
 @pytest.mark.parametrize("kept", [4, 100_000])
 def test_encoder_agrees_with_the_tokenizer(kept):
-    e = token_files.Encoder(tokenizer_path(), kept)
-    for t in ["", " ", "\n", "a  b", "a b \n c", "it's don't 've\nfoo", "a\0b", "12 3!! ok, yes.", "a\xa0b c  d", "x y z", "éa, 漢字. ok", "<|endoftext|> x"] * 2:
-        assert e.encode(t).tolist() == e.tokenizer.encode(t, add_special_tokens=False).ids, t
+    from tokenizers import Tokenizer
+
+    e, whole = token_files.Encoder(tokenizer_path(), kept), Tokenizer.from_file(tokenizer_path())
+    assert e.encode("<|endoftext|> x").tolist() == [50256, 2124]
+    for t in ["", " ", "\n", "a  b", "a b \n c", "it's don't 've\nfoo", "a\0b", "12 3!! ok, yes.", "a\xa0b c  d", "x y z", "éa, 漢字. ok", "<|endoftext|> x", "one <|endoftext|>two"] * 2:
+        assert e.encode(t).tolist() == whole.encode(t, add_special_tokens=False).ids, t
