@@ -6,8 +6,11 @@ any other costs an escape, of weight distinct symbols, and is predicted from the
 symbols seen in the longer one are excluded; at last all bytes never seen are equally likely. ``score`` is the log10 of
 the product; an adaptive coder with the same rules, which learns from the text alone, is ``adaptive_score``.
 
-Beside it, ``base_score`` is a smoothed unigram score with the exact count of every training word: frequent words come
-from a bounded broadcast, all others by one equality join.
+The trie is a set of tables, one row a context and symbol, whatever its size. The most frequent rows, a bounded number,
+are broadcast with their probabilities; the other symbols of a text are looked up by equality joins, one for those that
+the longest context has seen and one, down the orders, for those that escape from it. So a score does not depend on how
+much is broadcast. Beside it, ``base_score`` is a smoothed unigram score with the exact count of every training word:
+frequent words come from a bounded broadcast, all others by one equality join.
 """
 
 from __future__ import annotations
@@ -15,20 +18,19 @@ from __future__ import annotations
 import math
 from collections import Counter, defaultdict
 from collections.abc import Iterator
-from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from claimgraph.llm.text import fold, lower_words
 from claimgraph.plans.scratch import materialize
 
-#: Bytes of context; counts of the top order that may be broadcast; words that are broadcast with their counts;
+#: Bytes of context; its counts that are broadcast, at most; words that are broadcast with their counts;
 #: distinct words a counting task holds; bytes of a run.
-ORDER, GRAMS, HEAD, HELD, RUN = 5, 4_000_000, 200_000, 150_000, 2 << 20
-_MASK = [np.uint64((1 << 8 * n) - 1) for n in range(8)]
+ORDER, GRAMS, HEAD, HELD, RUN = 5, 2_000_000, 200_000, 150_000, 2 << 20
 _BYTE = np.uint64(8)
 
 
@@ -64,104 +66,85 @@ def _merged(codes: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarr
     return every[edge], np.add.reduceat(n, edge) if len(edge) else n
 
 
-@dataclass
-class Trie:
-    """Counts of an order: ``codes`` (context and symbol) with ``counts``; contexts with totals and distinct symbols."""
-
-    order: int
-    codes: list[np.ndarray]
-    counts: list[np.ndarray]
-    contexts: list[np.ndarray]
-    totals: list[np.ndarray]
-    kinds: list[np.ndarray]
-    shadow: list[np.ndarray]  # of a context of order h + 1: what its symbols count in the context one byte shorter
-    keys: np.ndarray  # open-addressed table of the top order
-    logs: np.ndarray
-
-    @classmethod
-    def build(cls, codes: np.ndarray, counts: np.ndarray, order: int = ORDER) -> Trie:
-        """All orders from the counts of the top one, as every symbol has a full context."""
-        by, n, ctx, total, kinds = {order: codes.astype(np.uint64)}, {order: counts.astype(np.float64)}, {}, {}, {}
-        for h in range(order - 1, -1, -1):
-            by[h], n[h] = _merged([by[h + 1] & _MASK[h + 1]], [n[h + 1]])
-        for h in range(order + 1):
-            ctx[h], at = np.unique(by[h] >> _BYTE, return_inverse=True)
-            total[h], kinds[h] = np.bincount(at, n[h], len(ctx[h])), np.bincount(at, minlength=len(ctx[h])).astype(np.float64)
-        shadow = {}
-        for h in range(order):
-            up = by[h + 1]
-            shadow[h] = np.bincount(np.searchsorted(ctx[h + 1], up >> _BYTE), n[h][np.searchsorted(by[h], up & _MASK[h + 1])], len(ctx[h + 1]))
+class Head:
+    """log10 probabilities of some symbols in their contexts: an open-addressed table."""
+
+    def __init__(self, codes: np.ndarray, logs: np.ndarray) -> None:
         size = 1 << max(4, int(2 * len(codes)).bit_length())
-        keys, logs = np.zeros(size, np.uint64), np.zeros(size, np.float32)
-        at = np.searchsorted(ctx[order], by[order] >> _BYTE)
-        value = np.log10(n[order] / (total[order][at] + kinds[order][at]))
-        left, slot = np.arange(len(by[order])), cls._slot(by[order], size)
+        self.keys, self.logs = np.zeros(size, np.uint64), np.zeros(size)
+        left, slot = np.arange(len(codes)), self._slot(codes)
         while len(left):  # a log of 0 marks a free slot
-            free = logs[slot] == 0
+            free = self.logs[slot] == 0
             first = np.zeros(len(left), bool)
             first[np.unique(np.where(free, slot, -1), return_index=True)[1]] = True
             put = first & free
-            keys[slot[put]], logs[slot[put]] = by[order][left[put]], np.minimum(value[left[put]], -1e-9)
+            self.keys[slot[put]], self.logs[slot[put]] = codes[left[put]], np.minimum(logs[left[put]], -1e-300)
             left, slot = left[~put], (slot[~put] + 1) & (size - 1)
-        lists = lambda d: [d[h] for h in sorted(d)]
-        return cls(order, lists(by), lists(n), lists(ctx), lists(total), lists(kinds), lists(shadow), keys, logs)
 
-    @staticmethod
-    def _slot(codes: np.ndarray, size: int) -> np.ndarray:
-        return ((codes * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - size.bit_length() + 1)).astype(np.int64)
+    def _slot(self, codes: np.ndarray) -> np.ndarray:
+        return ((codes * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - len(self.keys).bit_length() + 1)).astype(np.int64)
 
     def log10(self, codes: np.ndarray) -> np.ndarray:
-        """log10 probability of each symbol in its context."""
-        size = len(self.keys)
-        slot = self._slot(codes, size)
-        out, hit = self.logs[slot].astype(np.float64), self.keys[slot] == codes
-        open_ = np.flatnonzero(~hit | (out == 0))
-        seek, look = open_[out[open_] != 0], None
-        missing = [open_[out[open_] == 0]]
+        """Of each code; 0 for those the table has not."""
+        slot = self._slot(codes)
+        out, hit = self.logs[slot], self.keys[slot] == codes
+        seek = np.flatnonzero(~hit & (out != 0))
         look = slot[seek]
+        out[seek] = 0
         while len(seek):
-            look = (look + 1) & (size - 1)
+            look = (look + 1) & (len(self.keys) - 1)
             value, same = self.logs[look], self.keys[look] == codes[seek]
-            done = same & (value != 0)
-            out[seek[done]] = value[done]
-            missing.append(seek[value == 0])
+            out[seek[same]] = value[same]
             go = (value != 0) & ~same
             seek, look = seek[go], look[go]
-        rest = np.concatenate(missing)
-        if len(rest):
-            out[rest] = self._escaped(codes[rest])
         return out
 
-    def _find(self, sorted_: np.ndarray, wanted: np.ndarray) -> np.ndarray:
-        if not len(sorted_):
-            return np.full(len(wanted), -1)
-        at = np.minimum(np.searchsorted(sorted_, wanted), len(sorted_) - 1)
-        return np.where(sorted_[at] == wanted, at, -1)
-
-    def _escaped(self, codes: np.ndarray) -> np.ndarray:
-        """For symbols not seen in the longest context: down the orders, escapes and exclusions included."""
-        out, above, done = np.zeros(len(codes)), np.full(len(codes), -1), np.zeros(len(codes), bool)
-        for h in range(self.order, -1, -1):
-            if not len(self.contexts[h]):  # nothing was learnt
-                continue
-            at = self._find(self.contexts[h], (codes & _MASK[h + 1]) >> _BYTE)
-            seen = self._find(self.codes[h], codes & _MASK[h + 1])
-            here = (at >= 0) & ~done
-            total, kinds = self.totals[h][at], self.kinds[h][at]
-            if h < self.order:
-                inside = above >= 0
-                total = total - np.where(inside, self.shadow[h][above], 0)
-                kinds = kinds - np.where(inside, self.kinds[h + 1][above], 0)
-            whole = np.maximum(total + kinds, 1e-300)
-            known = here & (seen >= 0)
-            out[known] += np.log10(self.counts[h][seen[known]] / whole[known])
-            done |= known
-            leave = here & ~known & (kinds > 0)
-            out[leave] += np.log10(kinds[leave] / whole[leave])
-            above = np.where(at >= 0, at, -1)
-        unseen = 256 - (self.kinds[0][0] if len(self.kinds[0]) else 0)
-        out[~done] -= math.log10(max(unseen, 1))
-        return out
+
+def _low(gram: Column, order: int) -> Column:
+    """A symbol with the last ``order`` bytes of its context."""
+    return gram.bitwiseAND((1 << 8 * (order + 1)) - 1)
+
+
+def probabilities(grams: DataFrame) -> DataFrame:
+    """``<gram, n>`` of the top order -> with ``log``, the log10 share of count + distinct symbols of its context."""
+    context = Window.partitionBy(F.shiftright("gram", 8))  # 256 rows at most
+    return grams.select("gram", "n", F.log10(F.col("n") / (F.sum("n").over(context) + F.count(F.lit(1)).over(context))).alias("log"))
+
+
+def escaped(need: DataFrame, grams: DataFrame, order: int = ORDER) -> DataFrame:
+    """``<gram>`` (distinct) that the top order has not seen -> ``<gram, log>``: down the orders, exclusions included.
+
+    The counts of a lower order are sums of the next higher one's. Only contexts that are asked for are gathered. The
+    orders 0 and 1 have 65,792 counts at most and are broadcast, as every row asks for them.
+    """
+    levels, tables = {order: grams.select("gram", "n")}, []
+    for h in range(order - 1, -1, -1):
+        levels[h] = materialize(levels[h + 1].groupBy(_low(F.col("gram"), h).alias("gram")).agg(F.sum("n").alias("n")), "level")
+    for h, level in levels.items():
+        small = F.broadcast if h < 2 else lambda df: df
+        asked = need.select("gram", _low(F.col("gram"), h).alias("at")).withColumn("ctx", F.shiftright("at", 8))
+        inside = level.withColumn("ctx", F.shiftright("gram", 8)).join(asked.select("ctx").distinct(), "ctx", "left_semi")
+        if h:
+            # what the symbols of a context count in the context one byte shorter
+            below = levels[h - 1].select(F.col("gram").alias("_low"), F.col("n").alias("_n"))
+            inside = inside.join(F.broadcast(below) if h < 3 else below, _low(F.col("gram"), h - 1) == F.col("_low"))
+        else:
+            inside = inside.withColumn("_n", F.lit(0))
+        contexts = inside.groupBy("ctx").agg(F.sum("n").alias(f"total{h}"), F.count(F.lit(1)).alias(f"kinds{h}"), F.sum("_n").alias(f"shadow{h}"))
+        seen = level.select(F.col("gram").alias("at"), F.col("n").alias(f"n{h}"))
+        tables.append(asked.join(small(seen), "at", "left").join(small(contexts), "ctx", "left").drop("at", "ctx"))
+    every = reduce(lambda a, b: a.join(b, "gram"), tables)
+    log, done, above = F.lit(0.0), F.lit(False), None
+    for h in range(order, -1, -1):
+        known, kinds, total = F.col(f"total{h}").isNotNull(), F.col(f"kinds{h}"), F.col(f"total{h}")
+        if above is not None:
+            kinds = kinds - F.coalesce(F.col(f"kinds{above}"), F.lit(0))
+            total = total - F.coalesce(F.col(f"shadow{above}"), F.lit(0))
+        share = F.when(F.col(f"n{h}").isNotNull(), F.log10(F.col(f"n{h}") / (total + kinds))).when(kinds > 0, F.log10(kinds / (total + kinds)))
+        log = log + F.when(~done & known, F.coalesce(share, F.lit(0.0))).otherwise(0.0)
+        done, above = done | F.col(f"n{h}").isNotNull(), h
+    unseen = F.greatest(F.lit(1), 256 - F.coalesce("kinds0", F.lit(0)))
+    return every.select("gram", (log - F.when(done, F.lit(0.0)).otherwise(F.log10(unseen))).alias("log"))
 
 
 def adaptive_score(text: str | None, order: int = ORDER) -> float:
@@ -238,27 +221,36 @@ def count(docs: DataFrame, text: str = "text") -> DataFrame:
     return parts.groupBy("word", "gram").agg(F.sum("n").alias("n"))
 
 
+def _frequent(table: DataFrame, most: int) -> DataFrame:
+    """The rows of the largest ``n``, ``most`` at the utmost, all of one ``n`` or none; the driver sees their histogram."""
+    if table.count() <= most:
+        return table
+    kept, least = 0, None
+    for r in table.groupBy("n").agg(F.count(F.lit(1)).alias("k")).orderBy(F.desc("n")).toLocalIterator():
+        kept += r["k"]
+        if kept > most:
+            break
+        least = r["n"]
+    return table.where(F.col("n") >= least) if least is not None else table.limit(0)
+
+
 def score(docs: DataFrame, training: DataFrame, head: int = HEAD, most: int = GRAMS, text: str = "text") -> DataFrame:
     """``doc_id, n_tokens, n_known, train_tokens, base_score, score`` for each row of ``docs``.
 
     Null texts count as empty, of which the end is the only token; repeated rows are scored alike; without training
-    rows every word is unknown and every byte equally likely. Extra columns are not read. A trie of more than ``most``
-    counts loses its longest contexts, so that what is broadcast is bounded.
+    rows every word is unknown and every byte equally likely. Extra columns are not read. ``head`` and ``most`` bound
+    the words and counts that are broadcast; the others are joined, so they decide speed and not scores.
     """
     spark = docs.sparkSession
     counts = materialize(count(training, text), "counts")
     words = counts.where("word is not null").select("word", "n")
     n_all, distinct = words.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count(F.lit(1))).first()
     top = words.orderBy(F.col("n").desc(), "word").limit(head).toArrow()
-    kept, order = counts.where("gram is not null").select("gram", "n"), ORDER
-    while order > 1 and kept.count() > most:
-        # the trie is cut by a level until it may be broadcast; its counts are those of all training texts all the same
-        kept, order = materialize(kept.groupBy(F.col("gram").bitwiseAND((1 << 8 * order) - 1).alias("gram")).agg(F.sum("n").alias("n")), "grams"), order - 1
-    grams = kept.toArrow()
-    trie = Trie.build(*_merged([grams.column("gram").to_numpy().astype(np.uint64)], [grams.column("n").to_numpy()]), order)
+    grams = materialize(probabilities(counts.where("gram is not null").select("gram", "n")), "grams")
+    often = _frequent(grams, most).select("gram", "log").toArrow()
     known = dict(zip(top.column("word").to_pylist(), np.log10(top.column("n").to_numpy() + 0.1).tolist()))
-    shared = spark.sparkContext.broadcast((trie, known))
-    del top, grams
+    shared = spark.sparkContext.broadcast((Head(often.column("gram").to_numpy().astype(np.uint64), often.column("log").to_numpy()), known))
+    del top, often
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model, table = shared.value
@@ -266,8 +258,10 @@ def score(docs: DataFrame, training: DataFrame, head: int = HEAD, most: int = GR
         for got in batches:
             ids, at = got.column(0), 0
             for held in _runs(lower_words(t.as_py()) for t in got.column(1)):
-                codes, begins = grams_of([b" ".join(ws) for ws in held], model.order)
-                total = np.add.reduceat(model.log10(codes), begins)
+                codes, begins = grams_of([b" ".join(ws) for ws in held])
+                logs = model.log10(codes)
+                total, open_ = np.add.reduceat(logs, begins), np.flatnonzero(logs == 0)
+                rest = pa.ListArray.from_arrays(pa.array(np.append(np.searchsorted(open_, begins), len(open_)), pa.int32()), pa.array(codes[open_].astype(np.int64)))
                 sums, tails = [], []
                 for ws in held:
                     logs = [get(w) for w in ws]
@@ -278,15 +272,21 @@ def score(docs: DataFrame, training: DataFrame, head: int = HEAD, most: int = GR
                     sums.append(math.fsum(x for x in logs if x is not None) if tail else math.fsum(logs))
                     tails.append(tail)
                 n = pa.array([len(ws) + 1 for ws in held], pa.int64())
-                yield pa.RecordBatch.from_arrays([ids.slice(at, len(held)), n, pa.array(sums, pa.float64()), pa.array(total, pa.float64()), pa.array(tails, pa.list_(pa.binary()))], names=["doc_id", "n_tokens", "head", "score", "tail"])
+                yield pa.RecordBatch.from_arrays([ids.slice(at, len(held)), n, pa.array(sums, pa.float64()), pa.array(total, pa.float64()), pa.array(tails, pa.list_(pa.binary())), rest], names=["doc_id", "n_tokens", "head", "score", "tail", "rest"])
                 at += len(held)
 
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(text).cast("string").alias("text")).mapInArrow(run, "doc_id long, n_tokens long, head double, score double, tail array<binary>")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(text).cast("string").alias("text")).mapInArrow(run, "doc_id long, n_tokens long, head double, score double, tail array<binary>, rest array<long>")
     # written once, so the row numbers hold from here on
     part = materialize(rows.withColumn("row", F.monotonically_increasing_id()), "scored")
     rare = part.select("row", F.explode("tail").alias("word")).groupBy("row", "word").agg(F.count(F.lit(1)).alias("m"))
     found = rare.join(words, "word", "left").groupBy("row").agg(F.sum(F.col("m") * F.log10(F.coalesce("n", F.lit(0)) + F.lit(0.1))).alias("logs"), F.sum(F.when(F.col("n").isNull(), F.col("m")).otherwise(0)).alias("unknown"))
+    open_ = materialize(part.select("row", F.explode("rest").alias("gram")).groupBy("row", "gram").agg(F.count(F.lit(1)).alias("m")), "open")
+    asked = open_.select("gram").distinct().join(grams.select("gram", "log"), "gram", "left")
+    asked = materialize(asked, "asked")
+    new = escaped(asked.where("log is null").select("gram"), grams)
+    priced = materialize(asked.where("log is not null").union(new), "priced")
+    symbols = open_.join(priced, "gram").groupBy("row").agg(F.sum(F.col("m") * F.col("log")).alias("more"))
     whole = math.log10(n_all + 0.1 * (distinct + 1))
-    both = part.drop("tail").join(found, "row", "left")
+    both = part.drop("tail", "rest").join(found, "row", "left").join(symbols, "row", "left")
     base = F.col("head") + F.coalesce("logs", F.lit(0.0)) - F.col("n_tokens") * F.lit(whole)
-    return both.select("doc_id", "n_tokens", (F.col("n_tokens") - F.coalesce("unknown", F.lit(0))).alias("n_known"), F.lit(n_all).cast("long").alias("train_tokens"), base.alias("base_score"), "score")
+    return both.select("doc_id", "n_tokens", (F.col("n_tokens") - F.coalesce("unknown", F.lit(0))).alias("n_known"), F.lit(n_all).cast("long").alias("train_tokens"), base.alias("base_score"), (F.col("score") + F.coalesce("more", F.lit(0.0))).alias("score"))
