@@ -1,7 +1,7 @@
 """WARC archives: a deterministic sharded writer and its reader.
 
-Pages are range-sorted by id into shards whose bounds follow from a histogram of the ids, not from a sample, so that
-the same table always gives the same files. A writer rolls its file when the compressed size is reached; each record
+Pages are range-sorted by id, and by a hash of the payload within an id, and cut into shards of equal bytes by their
+exact place in that order, not by a sample, so that the same table always gives the same files. A writer rolls its file when the compressed size is reached; each record
 is a gzip member with headers and digests made anew from the payload. A file is written under a temporary name, moved
 to its own, and counts once its row is in the manifest table.
 """
@@ -14,40 +14,52 @@ import io
 import re
 from collections.abc import Iterator
 
+import numpy as np
+import pandas as pd
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from claimgraph.llm.files import replacing, store
 from claimgraph.llm.text import text_or_empty
-from claimgraph.plans.scratch import materialize, new_path
+from claimgraph.plans.scratch import discard, materialize, new_path
 
-#: Compressed bytes at which a file is closed; payload bytes a shard is to hold; least payload that is not repeated.
-ROLL, SHARD, LEAST = 256 << 20, 64 << 20, 100
-CELLS = 65_536
+#: Compressed bytes at which a file is closed; payload bytes a shard is to hold; least payload that is not repeated;
+#: shards at most (of a larger archive each holds more).
+ROLL, SHARD, LEAST, SHARDS = 256 << 20, 64 << 20, 100, 20_000
+#: Where a null page_id sorts.
+_NULL = -(1 << 63)
 MANIFEST = "shard int, part int, path string, records long, bytes long, sha256 string"
 RECORD = "page_id long, url string, record_type string, payload binary, payload_bytes long, payload_digest string, refers_to long"
 
 
-def _shard_of(sized: DataFrame, shard_bytes: int) -> tuple[Column, int]:
-    """The shard of ``page_id``, by bounds that share out the bytes; collects one sum for each of CELLS id ranges."""
-    low, high = sized.agg(F.min("page_id"), F.max("page_id")).first()
-    if low is None:
-        return F.lit(0), 1
-    width = (high - low) // CELLS + 1
-    cells = sized.groupBy(F.floor((F.col("page_id") - low) / width).alias("c")).agg(F.sum("n").alias("n")).where("c is not null").orderBy("c").collect()
-    bounds, held = [], 0
-    for cell in cells:
-        if held and held + cell["n"] > shard_bytes:
-            bounds.append(low + cell["c"] * width)
-            held = 0
-        held += cell["n"]
-    if not bounds:
-        return F.lit(0), 1
-    # the bounds are sorted, so the shard is the number of bounds at or below the id
-    step = F.lit(bounds)
-    place = F.aggregate(step, F.lit(0), lambda n, b: n + (F.col("page_id") >= b).cast("int")) if len(bounds) < 64 else F.size(F.filter(step, lambda b: F.col("page_id") >= b))
-    return F.coalesce(place.cast("int"), F.lit(0)), len(bounds) + 1
+def shard_bounds(digests: DataFrame, shard_bytes: int) -> tuple[np.ndarray, np.ndarray]:
+    """The first ``(page_id, h)`` of each shard but the first, from ``<page_id, h, n>``; the driver gets a row a shard.
+
+    A row's shard is the number of bytes before it in the order of (page_id, h) over ``shard_bytes``: sums of ranges,
+    and running sums inside each. Where the ranges are cut does not matter to the result.
+    """
+    row = digests.select(F.coalesce("page_id", F.lit(_NULL)).alias("page_id"), "h", "n")
+    ranged = materialize(row.repartitionByRange("page_id", "h").withColumn("part", F.spark_partition_id()), "ranged")
+    sums = ranged.groupBy("part").agg(F.sum("n").alias("s"))
+    before = sums.select("part", (F.sum("s").over(Window.orderBy("part")) - F.col("s")).alias("before"))  # a row a range
+    inside = Window.partitionBy("part").orderBy("page_id", "h").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    placed = ranged.withColumn("at", F.sum("n").over(inside) - F.col("n")).join(F.broadcast(before), "part")
+    shard = F.floor((F.col("before") + F.col("at")) / F.lit(shard_bytes))
+    found = placed.groupBy(shard.alias("shard")).agg(F.min(F.struct("page_id", "h")).alias("first")).select("first.*").distinct().toArrow()
+    discard(ranged)
+    pairs = sorted(zip(found.column(0).to_pylist(), found.column(1).to_pylist()))[1:]
+    return np.array([p for p, _ in pairs], np.int64), np.array([h for _, h in pairs], np.int64)
+
+
+def shard_of(ids: np.ndarray, hashes: np.ndarray, bounds: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
+    """How many bounds are at or below each ``(id, hash)``."""
+    low, high = np.searchsorted(bounds[0], ids, "left"), np.searchsorted(bounds[0], ids, "right")
+    out = low.astype(np.int32)
+    for lo, hi in {(a, b) for a, b in zip(low.tolist(), high.tolist()) if a < b}:  # an id in which a shard begins
+        here = (low == lo) & (high == hi)
+        out[here] = lo + np.searchsorted(bounds[1][lo:hi], hashes[here], "right")
+    return out
 
 
 def _member(headers: list[tuple[str, str]], block: bytes) -> bytes:
@@ -106,18 +118,25 @@ def write_warc(pages: DataFrame, out: str | None = None, roll: int = ROLL, shard
     first, is never referred to and is a response unless a page with an id has its payload. Of rows that repeat the
     least page_id with one payload the first is the response. An empty table gives no file. Extra columns are not read.
     The pages are shuffled once; who revisits whom is decided on digests, and its rows meet the pages in the sort.
+    Rows of one id are cut between payloads; rows that repeat an id and payload are of one shard.
     """
     spark = pages.sparkSession
     out = out or new_path(spark, "warc")
     base = pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), text_or_empty("html").cast("binary").alias("payload"))
-    digests = materialize(base.select("page_id", F.sha2("payload", 256).alias("digest"), F.octet_length("payload").cast("long").alias("n")), "digests")
+    digests = materialize(base.select("page_id", F.sha2("payload", 256).alias("digest"), F.xxhash64("payload").alias("h"), F.octet_length("payload").cast("long").alias("n")), "digests")
     first = digests.where(F.col("n") >= least).groupBy("digest").agg(F.min("page_id").alias("first"), F.count(F.lit(1)).alias("copies")).where("copies > 1 and first is not null")
-    shard, n_shards = _shard_of(digests.select("page_id", "n"), shard_bytes)
-    told = digests.where(F.col("n") >= least).join(first, "digest").select("page_id", F.lit(None).cast("string").alias("url"), F.lit(None).cast("binary").alias("payload"), "digest", "first").distinct()
-    rows = base.select("page_id", "url", "payload", F.lit(None).cast("string").alias("digest"), F.lit(None).cast("long").alias("first"))
-    # within a page_id, what is told about its payloads comes before its rows
-    both = told.unionByName(rows).withColumn("shard", shard)
-    both = both.repartition(max(1, n_shards), "shard").sortWithinPartitions("shard", F.col("page_id").asc_nulls_first(), F.col("digest").asc_nulls_last(), "url", F.xxhash64("payload"))
+    whole = digests.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    bounds = shard_bounds(digests, max(shard_bytes, whole // SHARDS))
+
+    @F.pandas_udf("int")
+    def shard(ids: pd.Series, hashes: pd.Series) -> pd.Series:
+        return pd.Series(shard_of(ids.to_numpy(), hashes.to_numpy(), bounds))
+
+    told = digests.where(F.col("n") >= least).join(first, "digest").select("page_id", F.lit(None).cast("string").alias("url"), F.lit(None).cast("binary").alias("payload"), "h", "digest", "first").distinct()
+    rows = base.select("page_id", "url", "payload", F.xxhash64("payload").alias("h"), F.lit(None).cast("string").alias("digest"), F.lit(None).cast("long").alias("first"))
+    # what is told about a payload comes before the rows that have it
+    both = told.unionByName(rows).withColumn("shard", shard(F.coalesce("page_id", F.lit(_NULL)), "h"))
+    both = both.repartitionById(len(bounds[0]) + 1, F.col("shard")).sortWithinPartitions(F.col("page_id").asc_nulls_first(), "h", F.col("digest").asc_nulls_last(), "url")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         files, page, known, written, manifest = _Roll(out, roll), object(), {}, set(), []
