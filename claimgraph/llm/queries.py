@@ -99,13 +99,21 @@ shared AS (
   SELECT *, (budget - coalesce(sum(source_size) OVER (ORDER BY full_at, source NULLS LAST ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::DOUBLE * 2.0::DOUBLE)
     / sum(weight) OVER (ORDER BY full_at, source NULLS LAST ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS share FROM ranked),
 quota AS (
-  SELECT source, source_size, least(source_size * 2.0::DOUBLE, weight * max(share) OVER ()) AS target FROM shared),
+  SELECT source, source_size, least(source_size * 2.0::DOUBLE, weight * max(share) OVER ()) AS target, floor(budget)::BIGINT AS budget FROM shared),
 queue AS (
-  SELECT d.doc_id, d.size, q.source_size, q.target,
-         sum(d.size) OVER (PARTITION BY d.source ORDER BY d.ord, d.doc_id, d.size ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) - d.size AS before
-  FROM sized d JOIN quota q ON d.source IS NOT DISTINCT FROM q.source)
-SELECT doc_id, size, source_size, round(target, 6) AS target,
-       (greatest(0, least(size, floor(target) - before)) + greatest(0, least(size, floor(target) - before - source_size)))::BIGINT AS taken,
+  SELECT d.doc_id, d.source, d.ord, d.size, q.source_size, q.target, q.budget,
+         sum(d.size) OVER (PARTITION BY d.source ORDER BY d.ord, d.doc_id, d.size ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) - d.size AS before,
+         row_number() OVER () AS row
+  FROM sized d JOIN quota q ON d.source IS NOT DISTINCT FROM q.source),
+passes AS (
+  SELECT *, before + k * source_size AS first, greatest(0, least(size, floor(target) - before - k * source_size))::BIGINT AS served
+  FROM queue, (VALUES (0), (1)) AS p(k) WHERE size > 0 AND before + k * source_size < target),
+packets AS (
+  SELECT row, source, before, budget, 2 * k AS packet, served AS words, (first + served)::DOUBLE / target AS ends FROM passes WHERE served > 0
+  UNION ALL SELECT row, source, before, budget, 2 * k + 1, size - served, (first + size)::DOUBLE / target FROM passes WHERE size > served),
+sent AS (
+  SELECT row, greatest(0, least(words, budget - (sum(words) OVER (ORDER BY ends, source NULLS LAST, before, packet ROWS UNBOUNDED PRECEDING) - words))) AS sent FROM packets)
+SELECT doc_id, size, source_size, round(target, 6) AS target, coalesce((SELECT sum(sent) FROM sent WHERE sent.row = queue.row), 0)::BIGINT AS taken,
        round(CASE WHEN target > 0 THEN (before + size) / target END, 9) AS virtual_finish
 FROM queue""",
     "op4_warc": r"""
