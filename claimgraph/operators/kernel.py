@@ -1,14 +1,17 @@
 """Hill climbing inside one block, on arrays.
 
 Edge supports are kept as likelihoods per source (1: asserted), so unions of source sets are maxima and counts are
-weighted sums; that covers plain counts, source weights and support borrowed from look-alikes. For a node that may
-move, the rows of all its possible new clusters are worked out at once; the rest of the distance matrix stays.
+weighted sums; that covers plain counts, source weights and support borrowed from look-alikes. All moves of all nodes
+of an attribute are worked out at once from the present clustering: a move changes the rows of two clusters, and the
+largest ratios of the others follow from the three largest that each has now. What is worked out for a clustering is
+kept, as climbs from other starts and in other orders come to it again.
 """
 
 from __future__ import annotations
 
 from dataclasses import dataclass, field
-from itertools import permutations
+from functools import cached_property
+from itertools import groupby, permutations
 
 import numpy as np
 
@@ -28,6 +31,11 @@ class Graph:
     guarded: frozenset[int] = field(default_factory=frozenset)
     k: int = 3
 
+    @cached_property
+    def plain(self) -> bool:
+        """Whether a source either asserts an edge or does not."""
+        return bool(np.isin(self.support, (0, 1)).all())
+
 
 class Climb:
     """State of a clustering with its distances; clusters 0 .. c-1, one of which may be empty."""
@@ -38,10 +46,22 @@ class Climb:
         self.evaluations = 0
         self.set(clusters)
 
+    def place(self, clusters: np.ndarray) -> None:
+        """Names clusters by their first node; distances are worked out when they are asked for."""
+        _, first, names = np.unique(clusters, return_index=True, return_inverse=True)
+        self.cl = np.argsort(np.argsort(first))[names]
+        self.fresh = False
+
     def set(self, clusters: np.ndarray) -> None:
-        """Names clusters anew in order, adds an empty one and works all distances out."""
+        """Names clusters by their first node, adds an empty one and works all distances out."""
+        self.place(clusters)
+        self.refresh()
+
+    def refresh(self) -> None:
+        if self.fresh:
+            return
+        self.fresh = True
         g = self.g
-        self.cl = np.unique(clusters, return_inverse=True)[1]
         c, n, m = int(self.cl.max()) + 2, len(g.attr), g.provided.shape[1]
         self.c = c
         hot = np.zeros((g.k, n, c))
@@ -66,6 +86,19 @@ class Climb:
         union = np.maximum(left, right) @ self.g.weights
         return np.divide(linked @ self.g.weights, union, out=np.zeros(union.shape), where=union > 0)
 
+    def _union(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+        """Weight of the union of each of the sources sets ``left (.., i, m)`` with each of ``right (j, m)``."""
+        w = self.g.weights
+        return (left @ w)[..., None] + right @ w - left @ (right * w).T
+
+    @staticmethod
+    def _over(part: np.ndarray, whole: np.ndarray) -> np.ndarray:
+        return np.divide(part, whole, out=np.zeros(np.broadcast(part, whole).shape), where=whole > 0)
+
+    @staticmethod
+    def _ratio(spread: np.ndarray, d: np.ndarray) -> np.ndarray:
+        return np.divide(spread, d, out=np.full(np.broadcast(spread, d).shape, np.inf), where=d > 0)
+
     def _fined(self, inside: np.ndarray, out: np.ndarray, left: np.ndarray, right: np.ndarray) -> np.ndarray:
         """Share inside clusters, less the sources that also link to the outside."""
         if self.penalty == "none":
@@ -94,10 +127,17 @@ class Climb:
         self.own_rate = {}
         for l, r in g.counted:
             for a, b in ((l, r), (r, l)):
-                self.rate[a, b] = self._share(self.link[a, b], self.src[a][:, None], self.src[b][None])
+                self.rate[a, b] = self._over(self.link[a, b] @ g.weights, self._union(self.src[a], self.src[b]))
             self.own_rate[l, r] = self._fined(self.link[l, r][eye, eye], self._outside(self.link[l, r], self.link[r, l]), self.src[l], self.src[r])
         self.d = self._combine(self.ds, self.both, self.rate, self.own_rate)
         self.phi = self._phi(self.d[None], self._keyed(self.has[0], self.full)[None], self.full[None])[0]
+        # for the moves: ratios, the three largest of each cluster, and which sources link two clusters for certain
+        self.own = np.diagonal(self.d).copy()
+        ratio = np.full((c, max(c, 3)), -np.inf)
+        ratio[:, :c] = np.where(self.full[None] & ~np.eye(c, dtype=bool), self._ratio(self.own[:, None] + self.own[None], self.d), -np.inf)
+        self.third = np.argsort(-ratio, axis=1, kind="stable")[:, :3].T
+        self.top = np.take_along_axis(ratio, self.third.T, 1).T
+        self.sure = {q: self.link[q] >= 1 for q in self.rate}
 
     def _outside(self, ab: np.ndarray, ba: np.ndarray) -> np.ndarray:
         """For each cluster, the sources that link a member to another cluster, either attribute inside."""
@@ -138,112 +178,150 @@ class Climb:
         n = keyed.sum(1)
         return np.where(keyed, top, 0).sum(1) / np.maximum(n, 1) + np.where(n == 0, np.inf, 0)
 
-    def moves(self, v: int) -> np.ndarray:
-        """The objective with node ``v`` in each cluster; its present value for the present one, inf where barred."""
-        g, c, l, a = self.g, self.c, int(self.g.attr[v]), int(self.cl[v])
-        self.evaluations += c
-        idx = np.arange(c)
-        rest = np.flatnonzero((self.cl == a) & (g.attr == l) & (np.arange(len(g.attr)) != v))
-        size_l = self.size[l].copy()
-        size_l[a] -= 1
-        # similarity: the new cluster of v against all, and what is left of the old one
-        ds_plus, ds_minus = self.ds.copy(), self.ds[:, a].copy()
-        sim = self.sim[l]
-        minus_row = sim[a] - self.sum_near[l, v]
-        ds_minus[l] = self._mean_sim(minus_row, size_l[a], self.size[l])
-        plus_rows = sim + self.sum_near[l, v][None]
-        plus_rows[:, a] = minus_row + self.sum_near[l, v, a]
-        ds_plus[l] = self._mean_sim(plus_rows, (size_l + 1)[:, None], size_l[None])
-        own_plus = self._own_sim(sim[idx, idx] + 2 * self.sum_near[l, v], size_l + 1)
-        own_minus = self._own_sim(sim[a, a] - 2 * self.sum_near[l, v, a], size_l[a])
-        has_minus, has_plus = self.has.copy(), self.has.copy()
-        has_minus[l, a], has_plus[l] = size_l[a] > 0, True
-        both_plus, both_minus = has_plus[:, :, None] & has_minus[:, None], has_minus[:, a][:, None] & self.has
-        # associations of the attribute of v
-        src_minus = g.provided[rest].max(0) if len(rest) else np.zeros(g.provided.shape[1])
-        src_plus = np.maximum(self.src[l], g.provided[v])
-        a_plus, a_minus, own_a_plus, own_a_minus = np.zeros((c, c)), np.zeros(c), [], []
+    def moves(self, nodes: np.ndarray) -> np.ndarray:
+        """For nodes of one attribute, the objective with each of them in each cluster, ``(nodes, clusters)``; its
+        present value for the present one, inf where barred."""
+        self.refresh()
+        g, c, l = self.g, self.c, int(self.g.attr[nodes[0]])
+        n, idx, at = len(nodes), np.arange(c), self.cl[nodes]
+        rows, here = np.arange(n), idx == at[:, None]
+        self.evaluations += n * c
+        mates = np.flatnonzero(g.attr == l)
+        rest = (self.cl[mates][None] == at[:, None]) & (mates[None] != nodes[:, None])
+        others = [x for x in range(g.k) if x != l]
+        # similarity of the left cluster, and of each target with the node in it, to all
+        size = np.where(here, self.size[l] - 1, self.size[l])
+        size_a, near, sim = size[rows, at], self.sum_near[l, nodes], self.sim[l]
+        left_has = size_a > 0
+        minus = sim[at] - near
+        plus = np.where(here[:, None], (minus + near[rows, at][:, None])[:, :, None], sim[None] + near[:, None])
+        has_col = size > 0
+        n_plus = sum((self.both[x] for x in others), np.zeros((c, c), int))[None] + has_col[:, None]
+        s_plus = sum((self.ds[x] * self.both[x] for x in others), np.zeros((c, c)))[None] + self._mean_sim(plus, (size + 1)[:, :, None], size[:, None]) * has_col[:, None]
+        both_a = left_has[:, None] & self.has[l]
+        n_minus = sum((self.both[x][at] for x in others), np.zeros((n, c), int)) + both_a
+        s_minus = sum((self.ds[x][at] * self.both[x][at] for x in others), np.zeros((n, c))) + self._mean_sim(minus, size_a[:, None], self.size[l]) * both_a
+        n_own = sum((self.has[x] for x in others), np.zeros(c, int)) + 1
+        s_own = sum((self.ds[x, idx, idx] * self.has[x] for x in others), np.zeros(c)) + self._own_sim(sim[idx, idx] + 2 * near, size + 1)
+        n_left = sum((self.has[x, at] for x in others), np.zeros(n, int)) + left_has
+        s_left = sum((self.ds[x, at, at] * self.has[x, at] for x in others), np.zeros(n)) + self._own_sim(sim[at, at] - 2 * near[rows, at], size_a) * left_has
+        # associations of the attribute of the nodes
+        src_minus = (rest[:, :, None] * g.provided[mates]).max(1)
+        src_plus = np.maximum(self.src[l], g.provided[nodes][:, None])
+        a_plus, a_minus, own_plus, own_minus = np.zeros((n, c, c)), np.zeros((n, c)), [], []
         for q in g.counted:
             if l not in q:
                 strong = np.maximum(self.rate[q], self.rate[q].T)
                 a_plus += 1 - strong
-                a_minus += 1 - strong[a]
-                own_a_plus.append((q, self.own_rate[q]))
-                own_a_minus.append((q, self.own_rate[q][a]))
+                a_minus += 1 - strong[at]
+                own_plus.append((q, self.own_rate[q]))
+                own_minus.append((q, self.own_rate[q][at]))
                 continue
             o = q[0] if q[1] == l else q[1]
-            link_minus = self.near[o, rest].max(0) if len(rest) else np.zeros((c, g.provided.shape[1]))
-            link_plus = np.maximum(self.link[l, o], self.near[o, v][None])
-            rate_minus = self._share(link_minus, src_minus[None], self.src[o])
-            rate_plus = self._share(link_plus, src_plus[:, None], self.src[o][None])
-            back = self.rate[l, o].T  # [i, j]: l in j with o in i
-            other = back.copy()
-            other[:, a] = rate_minus
-            a_plus += 1 - np.maximum(rate_plus, other)
-            a_minus += 1 - np.maximum(rate_minus, self.rate[l, o][:, a])
-            # inside, with the sources that also link outside
-            off = ~np.eye(c, dtype=bool)[..., None]
-            out_l = (link_plus * off).max(1)
-            col = self.link[l, o].copy()
-            col[a] = link_minus
-            out_o = (col * off).max(0)
-            own_a_plus.append((q, self._fined(link_plus[idx, idx], np.maximum(out_l, out_o), src_plus, self.src[o])))
-            keep = idx != a
-            out_a = np.maximum(link_minus[keep].max(0) if keep.any() else 0, np.maximum((self.link[l, o][:, a] * keep[:, None]).max(0), self.near[o, v, a]))
-            own_a_minus.append((q, self._fined(link_minus[a], out_a, src_minus, self.src[o, a])))
+            link, src, near_v = self.link[l, o], self.src[o], self.near[o, nodes]
+            link_minus = (rest[:, :, None, None] * self.near[o, mates]).max(1)
+            rate_plus = self._over(self._joined(link, near_v), self._union(src_plus, src))
+            rate_minus = self._over(link_minus @ g.weights, self._union(src_minus, src))
+            a_plus += 1 - np.maximum(rate_plus, np.where(here[:, None], rate_minus[:, :, None], self.rate[l, o].T))
+            a_minus += 1 - np.maximum(rate_minus, self.rate[l, o][:, at].T)
+            # inside, with the sources that also link to the outside
+            sure, near_1, minus_1 = self.sure[l, o], near_v >= 1, link_minus >= 1
+            self_ = sure[idx, idx].astype(int)
+            out_row, out_col = sure.sum(1) - self_, sure.sum(0) - self_
+            out_l = (out_row > 0) | (near_1.sum(1)[:, None] - near_1 > 0)
+            out_o = out_col + np.where(here[:, :, None], 0, minus_1.astype(int) - sure[at]) > 0
+            own_plus.append((q, self._fined(np.maximum(link[idx, idx], near_v), out_l | out_o, src_plus, src)))
+            out_a = (minus_1.sum(1) - minus_1[rows, at] > 0) | (out_col[at] > 0) | near_1[rows, at]
+            own_minus.append((q, self._fined(link_minus[rows, at], out_a, src_minus, src[at])))
         count = len(g.counted)
-        a_plus, a_minus = a_plus / count, a_minus / count
-        own_assoc_plus = self._own(own_a_plus, has_plus)
-        own_assoc_minus = self._own(own_a_minus, has_minus[:, a])
-        n_plus, n_minus = both_plus.sum(0), both_minus.sum(0)
-        d_plus = (np.where(n_plus > 0, (ds_plus * both_plus).sum(0) / np.maximum(n_plus, 1), 1.0) + a_plus) / 2
-        d_minus = (np.where(n_minus > 0, (ds_minus * both_minus).sum(0) / np.maximum(n_minus, 1), 1.0) + a_minus) / 2
-        ds_own = self.ds[:, idx, idx].copy()
-        ds_own[l] = own_plus
-        m_plus = has_plus.sum(0)
-        d_own_plus = (((ds_own * has_plus).sum(0) / np.maximum(m_plus, 1)) + own_assoc_plus) / 2
-        ds_a = self.ds[:, a, a].copy()
-        ds_a[l] = own_minus
-        m_minus = has_minus[:, a].sum()
-        d_own_minus = ((ds_a * has_minus[:, a]).sum() / m_minus if m_minus else 1.0) / 2 + float(own_assoc_minus) / 2
-        # one matrix a target
-        d = np.repeat(self.d[None], c, axis=0)
-        d[:, a, :], d[:, :, a] = d_minus, d_minus
-        d[:, a, a] = d_own_minus
-        d[idx, idx, :], d[idx, :, idx] = d_plus, d_plus
-        d[idx, idx, idx] = d_own_plus
-        full = np.repeat(has_minus.any(0)[None], c, axis=0)
-        full[idx, idx] = True
-        keys = np.repeat(has_minus[0][None], c, axis=0)
-        if l == 0:
-            keys[idx, idx] = True
-        phi = self._phi(d, self._keyed(keys, full), full)
+        has_plus = np.broadcast_to(self.has[:, None], (g.k, n, c)).copy()
+        has_plus[l] = True
+        has_left = self.has[:, at].copy()
+        has_left[l] = left_has
+        d_plus = (np.where(n_plus > 0, s_plus / np.maximum(n_plus, 1), 1.0) + a_plus / count) / 2
+        d_minus = (np.where(n_minus > 0, s_minus / np.maximum(n_minus, 1), 1.0) + a_minus / count) / 2
+        d_own = (s_own / n_own + self._own(own_plus, has_plus)) / 2
+        d_left = (np.where(n_left > 0, s_left / np.maximum(n_left, 1), 1.0) + self._own(own_minus, has_left)) / 2
+        phi = self._moved(at, here, has_left, l, d_plus, d_minus, d_own, d_left)
         if l in g.guarded:
-            mates = np.flatnonzero((g.attr == l) & (np.arange(len(g.attr)) != v) & (g.sims[v] <= 0))
-            phi[self.cl[mates]] = np.inf
+            apart = (g.sims[nodes][:, mates] <= 0) & (mates[None] != nodes[:, None])
+            phi[apart @ (self.cl[mates][:, None] == idx).astype(int) > 0] = np.inf
         if self.fixed:
-            phi[~self.full] = np.inf
-            if self.size[:, a].sum() == 1:
-                phi[:] = np.inf
-        phi[a] = self.phi
+            phi[:, ~self.full] = np.inf
+            phi[self.size[:, at].sum(0) == 1] = np.inf
+        phi[rows, at] = self.phi
         return phi
 
-    def run(self, order: list[int], most: int = 50) -> list[tuple[float, int]]:
-        """Passes over the nodes until nothing moves: (objective, moves) of each. Ties stay, then the lower cluster."""
-        history = [(float(self.phi), 0)]
+    def _joined(self, link: np.ndarray, near: np.ndarray) -> np.ndarray:
+        """Weight of the sources that link i or a node to j: ``link (i, j, m)``, ``near (nodes, j, m)``."""
+        w = self.g.weights
+        if not self.g.plain:
+            return np.maximum(link, near[:, None]) @ w
+        both = np.matmul(link.transpose(1, 0, 2), (near * w).transpose(1, 2, 0))  # (j, i, nodes)
+        return link @ w + (near @ w)[:, None] - both.transpose(2, 1, 0)
+
+    def _moved(self, at, here, has_left, l, d_plus, d_minus, d_own, d_left) -> np.ndarray:
+        """The objective for each node and target, ``(n, target)``; the last axis of what is bigger is another cluster."""
+        idx, full, left_full = np.arange(self.c), self.full, has_left.any(0)
+        keyed = self._keyed(self.has[0], full)
+        stays = ~here[:, None] & ~np.eye(self.c, dtype=bool)  # neither left nor target
+        out = [(t == at[:, None, None]) | (t == idx[:, None]) for t in self.third[:2]]
+        most = np.where(~out[0], self.top[0], np.where(~out[1], self.top[1], self.top[2]))
+        to_left = self._ratio(d_left[:, None] + self.own, d_minus)
+        to_target = self._ratio(d_own[:, :, None] + self.own, d_plus)
+        most = np.maximum(np.maximum(most, np.where(left_full[:, None], to_left, -np.inf)[:, None]), to_target)
+        counts = stays & keyed
+        total, n = np.where(counts, most, 0).sum(2), counts.sum(2)
+        # the left cluster, against the target and the best of the others
+        cross = self._ratio(d_left[:, None] + d_own, d_plus[np.arange(len(at))[:, None], idx[None], at[:, None]])
+        top = np.where(stays & full, to_left[:, None], -np.inf).max(2)
+        key_left = (has_left[0] if self.phi_over == "key" else left_full)[:, None]
+        total, n = total + np.where(key_left, np.maximum(top, cross), 0), n + key_left
+        # the target
+        top = np.maximum(np.where(stays & full, to_target, -np.inf).max(2), np.where(left_full[:, None], cross, -np.inf))
+        key_target = (self.has[0] | (l == 0)) if self.phi_over == "key" else np.ones(self.c, bool)
+        total, n = total + np.where(key_target, np.where(np.isneginf(top), d_own, top), 0), n + key_target
+        return np.where(n > 0, total / np.maximum(n, 1), np.inf)
+
+    def run(self, order: list[int], most: int = 50, memo: dict | None = None) -> list[tuple[float, int]]:
+        """Passes over the nodes until nothing moves: (objective, moves) of each. Ties stay, then the lower cluster.
+
+        ``order``: nodes attribute by attribute, in ascending order inside. ``memo`` keeps, by clustering and
+        attribute, where each node would go.
+        """
+        memo = {} if memo is None else memo
+        groups = [np.array(list(v)) for _, v in groupby(order, key=lambda v: self.g.attr[v])]
+
+        def value() -> float:
+            key = self.cl.tobytes()
+            if key not in memo:
+                self.refresh()
+                memo[key] = float(self.phi)
+            return memo[key]
+
+        history = [(value(), 0)]
         for _ in range(most):
             moved = 0
-            for v in order:
-                phi = self.moves(v)
-                best = int(phi.argmin())
-                if phi[best] < self.phi - 1e-12:
+            for nodes in groups:
+                done = 0
+                while done < len(nodes):
+                    key = (self.cl.tobytes(), nodes.tobytes())
+                    if key not in memo:
+                        phi = self.moves(nodes)
+                        best = phi.argmin(1)
+                        memo[key] = np.where(phi[np.arange(len(nodes)), best] < self.phi - 1e-12, best, -1)
+                    go = np.flatnonzero(memo[key][done:] >= 0)
+                    if not len(go):
+                        break
+                    done += int(go[0])
                     cl = self.cl.copy()
-                    cl[v] = best
-                    self.set(cl)
-                    moved += 1
-            history.append((float(self.phi), moved))
+                    cl[nodes[done]] = memo[key][done]
+                    self.place(cl)
+                    moved, done = moved + 1, done + 1
+            history.append((value(), moved))
             if not moved:
                 break
+        self.refresh()
         return history
 
 
@@ -322,7 +400,7 @@ def initial(g: Graph, how: str = "hungarian", cut: float = 0.9) -> np.ndarray:
 
 def joint_cluster(g: Graph, inits: tuple[str, ...] = ("hungarian", "greedy"), orders: int = 3, cut: float = 0.9, most: int = 50, **how) -> tuple[np.ndarray, float, list[tuple[float, int]], int]:
     """Best of the starts and attribute orders: clusters, objective, its history, objective evaluations."""
-    best, seen = None, set()
+    best, seen, memo = None, set(), {}
     for init in inits:
         start = initial(g, init, cut)
         mark = tuple(np.unique(start, return_inverse=True)[1])
@@ -334,7 +412,7 @@ def joint_cluster(g: Graph, inits: tuple[str, ...] = ("hungarian", "greedy"), or
         for order in [tuple(range(g.k)[i:]) + tuple(range(g.k)[:i]) for i in range(g.k)][:orders] if len(chosen) > 2 else chosen[:orders]:
             nodes = [v for l in order for v in np.flatnonzero(g.attr == l)]
             climb = Climb(g, start, **how)
-            history = climb.run(nodes, most)
+            history = climb.run(nodes, most, memo)
             if best is None or climb.phi < best[1] - 1e-12:
                 best = (climb.cl.copy(), float(climb.phi), history, climb.evaluations)
     return best

@@ -45,15 +45,20 @@ def test_replay_under_skip():
 @pytest.mark.parametrize("missing,over", [("literal", "key"), ("literal", "all"), ("skip", "all")])
 def test_moves_agree_with_full_evaluation(penalty, missing, over):
     rng = np.random.default_rng(3)
-    g = graph(guarded=())
-    for _ in range(12):
-        c = Climb(g, rng.integers(0, 5, 11), penalty, missing, over)
-        for v in range(11):
-            got = c.moves(v)
-            for b in range(c.c):
-                cl = c.cl.copy()
-                cl[v] = b
-                assert got[b] == pytest.approx(Climb(g, cl, penalty, missing, over).phi, abs=1e-9), (v, b)
+    hard, soft = graph(guarded=()), graph(guarded=())
+    borrowed = np.where(hard.attr[:, None] != hard.attr[None], np.round(rng.random((11, 11)) * 0.5, 2), 0)[:, :, None] * (rng.random(10) < 0.3)
+    soft.support = np.maximum(soft.support, np.maximum(borrowed, borrowed.transpose(1, 0, 2)))
+    assert hard.plain and not soft.plain
+    for g in (hard, soft):
+        for k in (1, 2, 4, 5, 5, 5, 7):
+            c = Climb(g, rng.integers(0, k, 11), penalty, missing, over)
+            for l in range(3):
+                nodes = np.flatnonzero(g.attr == l)
+                for v, got in zip(nodes, c.moves(nodes)):
+                    for b in range(c.c):
+                        cl = c.cl.copy()
+                        cl[v] = b
+                        assert got[b] == pytest.approx(Climb(g, cl, penalty, missing, over).phi, abs=1e-9), (v, b)
 
 
 def test_assignment_is_optimal():
