@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -10,9 +11,10 @@ from pyspark.sql import functions as F
 from claimgraph import oracles as o
 from claimgraph.functions import similarity as sim
 from claimgraph.operators import baselines, blocking, cluster, distance, graph, metrics, softmatch
+from claimgraph.operators.components import connected_components
 from claimgraph.plans.scratch import materialize
 from claimgraph.sources import claims
-from claimgraph.spec import LISTINGS
+from claimgraph.spec import LISTINGS, TEXT, AttributeSpec, Schema
 
 ATTRS = ("n", "p", "a")
 PAIRS = [("n", "p"), ("n", "a"), ("p", "a")]
@@ -43,16 +45,27 @@ def claims_listings(spark, d):
 
 
 @query("claims_pages", r"""SELECT regexp_extract(url, '^https?://([^/]+)/', 1) AS source, page_id AS rec_id, lower(regexp_extract(html, '<title>([^<]*)</title>', 1)) AS title,
-  regexp_extract(url, '^https?://[^/]+/([a-z]+/[0-9]+)', 1) AS path_id, substr(regexp_extract(html, '<p>([^<]*)</p>', 1), 1, 120) AS lead FROM pages""")
+  regexp_extract(url, '^https?://[^/]+/([a-z]+/[0-9]+)', 1) AS path_id, regexp_extract(html, '<p>([^<]*)</p>', 1) AS lead FROM pages""")
 def claims_pages(spark, d):
     return claims.pages(spark, d)
 
 
-@query("claims_docs", r"SELECT source, doc_id AS rec_id, lower(trim(split_part(text, chr(10), 1))) AS first_line, md5(text) AS digest, substr(text, 1, 200) AS lead FROM documents")
+@query("claims_docs", r"SELECT source, doc_id AS rec_id, lang, md5(text) AS digest, md5(trim(regexp_replace(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x20\x09-\x0D]+', ' ', 'g'))) AS folded FROM documents")
 def claims_docs(spark, d):
     return claims.documents(spark, d)
 
 
+@query("edge_support_docs", "WITH f AS (" + ORACLES["claims_docs"] + ") SELECT folded, digest, count(DISTINCT source) AS n_src FROM f GROUP BY ALL")
+def edge_support_docs(spark, d):
+    """Spellings of a text that differ in case and white space alone, and how many sources have each."""
+    return graph.edges(claims.documents(spark, d), ["folded", "digest"]).select(F.col("u").alias("folded"), F.col("v").alias("digest"), "n_src")
+
+
+@query("claims_text", o.with_(o.TEXT, "SELECT * FROM tl"))
+def claims_text(spark, d):
+    return claims.text_listings(spark, d)
+
+
 SUPPLY = "sup AS (SELECT l_suppkey AS source, p_name, p_brand, p_type FROM lineitem JOIN part ON l_partkey = p_partkey)"
 
 
@@ -106,10 +119,16 @@ def edge_support_pages(spark, d):
     return graph.edges(claims.pages(spark, d), ["title", "path_id", "lead"])
 
 
-@query("edge_support_weighted", o.with_(SUPPLY + ", wt AS (SELECT s_suppkey AS source, (s_acctbal + 1000) / 11000 AS weight FROM supplier)", "SELECT 'p_brand' AS attr_l, 'p_type' AS attr_r, p_brand AS u, p_type AS v, count(*) AS n_src, round(sum(weight), 4) AS w FROM (SELECT DISTINCT source, p_brand, p_type FROM sup) JOIN wt USING (source) GROUP BY p_brand, p_type"))
+@query("edge_support_weighted", o.with_(SUPPLY + ", wt AS (SELECT s_suppkey AS source, round(s_acctbal * 100)::BIGINT + 100000 AS weight FROM supplier)", "SELECT 'p_brand' AS attr_l, 'p_type' AS attr_r, p_brand AS u, p_type AS v, count(*) AS n_src, round(sum(weight)::BIGINT / 1100000.0::DOUBLE, 6) AS w FROM (SELECT DISTINCT source, p_brand, p_type FROM sup) JOIN wt USING (source) GROUP BY p_brand, p_type"))
 def edge_support_weighted(spark, d):
-    w = claims.table(spark, d, "supplier").select(F.col("s_suppkey").alias("source"), ((F.col("s_acctbal") + 1000) / 11000).alias("weight"))
-    return graph.weighted_edges(claims.supply(spark, d), ["p_brand", "p_type"], w).withColumn("w", F.round("w", 4))
+    """Weights are whole cents, so that sums do not depend on their order."""
+    w = claims.table(spark, d, "supplier").select(F.col("s_suppkey").alias("source"), (F.round(F.col("s_acctbal") * 100).cast("long") + 100000).alias("weight"))
+    return graph.weighted_edges(claims.supply(spark, d), ["p_brand", "p_type"], w).withColumn("w", F.round(F.col("w") / 1100000, 6))
+
+
+@query("source_weights", o.with_(o.CLAIMS, "SELECT source, round(avg(CASE WHEN v = best THEN 1.0::DOUBLE ELSE 0 END), 9) AS weight FROM (SELECT block, attr_r, u, v, source FROM links WHERE attr_l = 'n') JOIN (SELECT block, attr_r, u, v AS best FROM (SELECT *, row_number() OVER (PARTITION BY block, attr_r, u ORDER BY k DESC, v) AS r FROM (SELECT block, attr_r, u, v, count(*) AS k FROM links WHERE attr_l = 'n' GROUP BY ALL)) WHERE r = 1) USING (block, attr_r, u) GROUP BY source"))
+def source_weights(spark, d):
+    return _nine(graph.source_weights(claims.listings(spark, d), "n", ("p", "a"), "vote_accuracy", by=("block",)), "weight")
 
 
 @query("edge_support_approx")
@@ -148,11 +167,42 @@ def sim_jaro_winkler(spark, d):
     return _name_pairs(spark, d).select("a", "b", F.round(sim.jaro_winkler("a", "b"), 9).alias("sim"))
 
 
-@query("sim_numeric", "SELECT x.c_custkey AS a, y.c_custkey AS b, round(greatest(0, 1 - abs(x.c_acctbal - y.c_acctbal) / 11000), 9) AS sim FROM customer x JOIN customer y ON x.c_nationkey = y.c_nationkey AND x.c_mktsegment = y.c_mktsegment AND x.c_custkey < y.c_custkey")
+@query("sim_numeric", "SELECT x.c_custkey AS a, y.c_custkey AS b, round(1 - abs(x.c_acctbal - y.c_acctbal) / 11000.0::DOUBLE, 9) AS sim FROM customer x JOIN customer y ON x.c_nationkey = y.c_nationkey AND x.c_mktsegment = y.c_mktsegment AND x.c_custkey < y.c_custkey WHERE 1 - abs(x.c_acctbal - y.c_acctbal) / 11000.0::DOUBLE >= 0.99")
 def sim_numeric(spark, d):
-    c = claims.table(spark, d, "customer").select("c_custkey", "c_nationkey", "c_mktsegment", "c_acctbal")
-    x, y = (c.select("c_nationkey", "c_mktsegment", F.col("c_custkey").alias(k), F.col("c_acctbal").alias(f"v{k}")) for k in "ab")
-    return x.join(y, ["c_nationkey", "c_mktsegment"]).where("a < b").select("a", "b", F.round(sim.numeric(F.col("va"), F.col("vb"), 11000), 9).alias("sim"))
+    """Customers of a nation and segment whose balances are 0.99 alike: a range join, not all pairs of a group."""
+    c = claims.table(spark, d, "customer")
+    near = blocking.near_numbers(c, "c_acctbal", "c_custkey", 0.99, 11000.0, ("c_nationkey", "c_mktsegment"))
+    return near.select(F.col("rec_a").alias("a"), F.col("rec_b").alias("b"), F.round("sim", 9).alias("sim"))
+
+
+@query("sim_battery", o.with_(_NAME_PAIRS + """, g AS (SELECT p_name, list_distinct([substr('##' || p_name || '##', i, 3) for i in range(1, length(p_name) + 3)]) AS q FROM nm)""", """
+SELECT a, b, CASE WHEN a = b THEN 1.0 ELSE 0.0 END AS exact, CASE WHEN l >= 0.5 THEN round(l, 9) ELSE 0 END AS floored,
+  round(len(list_intersect(x.q, y.q)) / len(list_distinct(list_concat(x.q, y.q)))::DOUBLE, 9) AS jaccard, round((3 * l + len(list_intersect(x.q, y.q)) / len(list_distinct(list_concat(x.q, y.q)))::DOUBLE) / 4, 9) AS weighted
+FROM (SELECT a, b, 1 - levenshtein(a, b) / greatest(length(a), length(b))::DOUBLE AS l FROM np) JOIN g x ON x.p_name = a JOIN g y ON y.p_name = b"""))
+def sim_battery(spark, d):
+    """Exact, floored, q-gram and weighted similarities of names that share their first word."""
+    a, b = F.col("a"), F.col("b")
+    l, j = sim.levenshtein(a, b), sim.jaccard(sim.qgrams(a), sim.qgrams(b))
+    return _name_pairs(spark, d).select("a", "b", sim.exact(a, b).alias("exact"), F.round(sim.floor(l, 0.5), 9).alias("floored"), F.round(j, 9).alias("jaccard"), F.round(sim.weighted([(l, 3.0), (j, 1.0)]), 9).alias("weighted"))
+
+
+_ADDRESS_PAIRS = """ap AS (SELECT x.block, x.rep AS a, y.rep AS b, 1 - abs(x.rep::DOUBLE - y.rep::DOUBLE) / 10000000.0::DOUBLE AS sim FROM asg x JOIN asg y ON x.block = y.block AND x.attr = 'a' AND y.attr = 'a' AND x.rep < y.rep WHERE 1 - abs(x.rep::DOUBLE - y.rep::DOUBLE) / 10000000.0::DOUBLE >= 0.95)"""
+
+
+@query("sim_table", o.with_(o.GOLD + ", " + _ADDRESS_PAIRS, "SELECT l.block, l.a, l.b, round(CASE WHEN l.a = l.b THEN 1.0::DOUBLE ELSE coalesce(t.sim, 0) END, 9) AS sim FROM (SELECT DISTINCT block, u AS a, u AS b FROM links WHERE attr_l = 'n' AND attr_r = 'a' UNION SELECT block, b, a FROM ap) l LEFT JOIN (SELECT block, a, b, sim FROM ap UNION ALL SELECT block, b, a, sim FROM ap) t ON t.block = l.block AND t.a = l.a AND t.b = l.b"))
+def sim_table(spark, d):
+    """Similarities looked up in a table, in either order; equal values are 1 and pairs that the table has not 0."""
+    _, _, links, _, sims = _gold_parts(spark, d)
+    own = links.where("attr_l = 'n' and attr_r = 'a'").select("block", F.col("u").alias("a"), F.col("u").alias("b"))
+    table = sims.where("attr = 'a'").select("block", "a", "b", "sim")
+    return _nine(sim.with_table(own.union(table.select("block", F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), table, ["block"]), "sim")
+
+
+@query("sim_within_gold", o.with_(o.GOLD + ", " + _ADDRESS_PAIRS, "SELECT block, a, b, round(CASE WHEN EXISTS (SELECT 1 FROM gold x JOIN gold y ON x.block = y.block AND x.entity = y.entity AND x.attr = 'a' AND y.attr = 'a' WHERE x.block = ap.block AND x.rep = ap.a AND y.rep = ap.b) THEN sim ELSE 0 END, 9) AS sim FROM ap"))
+def sim_within_gold(spark, d):
+    r, _, _, _, sims = _gold_parts(spark, d)
+    gold = metrics.gold_entities(r).where("attr = 'a'").select("block", "rep", F.col("entity").alias("value"))
+    return _nine(sim.within_gold(sims.where("attr = 'a'").select("block", "a", "b", "sim"), gold, ["block"]), "sim")
 
 
 @query("sim_date", "SELECT x.o_orderkey AS a, y.o_orderkey AS b, round(greatest(0, 1 - abs(date_diff('day', y.o_orderdate::DATE, x.o_orderdate::DATE)) / 365.0), 9) AS sim FROM orders x JOIN orders y ON x.o_custkey = y.o_custkey AND x.o_orderkey < y.o_orderkey")
@@ -162,12 +212,11 @@ def sim_date(spark, d):
     return x.join(y, "o_custkey").where("a < b").select("a", "b", F.round(sim.temporal(F.col("va"), F.col("vb"), 365), 9).alias("sim"))
 
 
-@query("sim_cosine", "SELECT x.vec_id AS a, y.vec_id AS b, round(list_cosine_similarity(x.embedding::DOUBLE[], y.embedding::DOUBLE[]), 5) AS sim FROM embeddings x JOIN embeddings y ON x.label = y.label AND x.vec_id < y.vec_id WHERE x.vec_id % 50 = 0")
+@query("sim_cosine", "SELECT a, b, sim FROM (SELECT *, row_number() OVER (PARTITION BY a ORDER BY sim DESC, b) AS r FROM (SELECT x.vec_id AS a, y.vec_id AS b, round(list_cosine_similarity(x.embedding::DOUBLE[], y.embedding::DOUBLE[]), 5) AS sim FROM embeddings x JOIN embeddings y ON x.vec_id <> y.vec_id WHERE x.vec_id % 50 = 0)) WHERE r <= 10")
 def sim_cosine(spark, d):
-    e = claims.table(spark, d, "embeddings")
-    x = e.where("vec_id % 50 = 0").select("label", F.col("vec_id").alias("a"), F.col("embedding").alias("ea"))  # the stated queries
-    y = e.select("label", F.col("vec_id").alias("b"), F.col("embedding").alias("eb"))
-    return x.join(y, "label").where("a < b").select("a", "b", F.round(sim.cosine(F.col("ea"), F.col("eb")), 5).alias("sim"))
+    """The ten nearest of all vectors for each query, the ids divisible by 50."""
+    e = claims.table(spark, d, "embeddings").select(F.col("vec_id").alias("id"), "embedding")
+    return sim.nearest(e, e.where("id % 50 = 0"), 10)
 
 
 @query("sim_soft_tfidf")
@@ -219,6 +268,51 @@ def block_size_distribution(spark, d):
     return blocking.block_sizes(graph.nodes(claims.listings(spark, d), ATTRS, ["block"]))
 
 
+@query("text_candidates", o.with_(o.TEXT_PAIRS, "SELECT rec_a, rec_b, round(s_n, 9) AS s_n, s_p, round(s_a, 9) AS s_a FROM tc"))
+def text_candidates(spark, d):
+    return _nine(blocking.text_candidates(materialize(blocking.text_reps(claims.text_listings(spark, d)), "reps")), "s_n", "s_a")
+
+
+@query("text_blocks", o.with_(o.TEXT_BLOCKS, "SELECT rec_id, block FROM tb"))
+def text_blocks(spark, d):
+    return blocking.text_blocks(claims.text_listings(spark, d)).select("rec_id", "block")
+
+
+@query("text_block_sizes", o.with_(o.TEXT_BLOCKS, "SELECT n_nodes, count(*) AS n_blocks, round(sum(count(*)) OVER (ORDER BY n_nodes) / sum(count(*)) OVER ()::DOUBLE, 9) AS share FROM (SELECT block, count(DISTINCT n) + count(DISTINCT p) + count(DISTINCT a) AS n_nodes FROM tb GROUP BY block) GROUP BY n_nodes"))
+def text_block_sizes(spark, d):
+    """Graph sizes of the partition found from raw records, and the share of blocks up to each."""
+    sizes = materialize(blocking.block_sizes(graph.nodes(blocking.text_blocks(claims.text_listings(spark, d)), ATTRS, ["block"])), "sizes")
+    upto = Window.orderBy("n_nodes")  # a row a size
+    return sizes.withColumn("share", F.round(F.sum("n_blocks").over(upto) / F.sum("n_blocks").over(Window.partitionBy()), 9))
+
+
+@query("text_link", o.with_(o.TEXT_BLOCKS + """,
+tj AS (SELECT * FROM tc WHERE (coalesce(s_n, 0) + coalesce(s_p, 0) + coalesce(s_a, 0)) / ((s_n IS NOT NULL)::INT + (s_p IS NOT NULL)::INT + (s_a IS NOT NULL)::INT) >= 0.85 - 1e-9),
+le AS (SELECT rec_a AS x, rec_b AS y FROM tj UNION ALL SELECT rec_b, rec_a FROM tj),
+lreach(x, y) AS (SELECT rec_id, rec_id FROM reps UNION SELECT r.x, e.y FROM lreach r JOIN le e ON r.y = e.x)""", "SELECT x AS rec_id, min(y) AS entity FROM lreach GROUP BY x"))
+def text_link(spark, d):
+    reps = materialize(blocking.text_reps(claims.text_listings(spark, d)), "reps")
+    return baselines.link_text(reps, blocking.text_candidates(reps))
+
+
+_VALUES = """vals AS (SELECT DISTINCT block, attr, rep, CASE WHEN attr = 'p' THEN NULL ELSE rep::DOUBLE END AS x FROM claims),
+starts AS (SELECT *, CASE WHEN x IS NULL OR lag(x) OVER w IS NULL OR 1 - (x - lag(x) OVER w) / 10000000.0::DOUBLE < 0.95 THEN 1 ELSE 0 END AS s FROM vals WINDOW w AS (PARTITION BY block, attr ORDER BY x, rep)),
+vc AS (SELECT block, attr, rep, min(CASE WHEN x IS NULL THEN rep ELSE x::BIGINT::VARCHAR END) OVER (PARTITION BY block, attr, g) AS value FROM (SELECT *, sum(s) OVER (PARTITION BY block, attr ORDER BY x, rep ROWS UNBOUNDED PRECEDING) AS g FROM starts)),
+vcn AS (SELECT block, attr, rep, first_value(rep) OVER (PARTITION BY block, attr, value ORDER BY rep::BIGINT) AS value FROM vc)"""
+
+
+@query("value_clusters", o.with_(o.CLAIMS + ", " + _VALUES, "SELECT * FROM vcn"))
+def value_clusters(spark, d):
+    return cluster.value_clusters(graph.nodes(claims.listings(spark, d), ATTRS, ["block"]))
+
+
+@query("init_weights", o.with_(o.CLAIMS + ", " + _VALUES, "SELECT l.block, l.attr_r AS attr, k.value AS key_cl, v.value AS val_cl, count(*) AS w FROM links l JOIN vcn k ON k.block = l.block AND k.attr = 'n' AND k.rep = l.u JOIN vcn v ON v.block = l.block AND v.attr = l.attr_r AND v.rep = l.v WHERE l.attr_l = 'n' GROUP BY ALL"))
+def init_weights(spark, d):
+    """What the first matching maximises: supporting sources, summed over the edges between two value clusters."""
+    r = materialize(claims.listings(spark, d), "listings")
+    return cluster.init_weights(cluster.value_clusters(graph.nodes(r, ATTRS, ["block"])), graph.edges(r, ATTRS, ["block"], [("n", "p"), ("n", "a")]))
+
+
 # ---- objective for a given assignment
 
 
@@ -251,13 +345,13 @@ def inter_distance(spark, d):
     return _nine(_distances(spark, d)[1].where("ci <> cj"), "d_s", "d_a", "d")
 
 
-def _phi(spark, d, **how):
+def _phi(spark, d, over="all", **how):
     a, dist = _distances(spark, d, **how)
     dist = materialize(dist, "distances")
-    return _nine(distance.db_index(a, dist), "phi")
+    return _nine(distance.db_index(a, dist, phi_over=over), "phi")
 
 
-_PHI = "SELECT block, round(phi, 9) AS phi FROM phi"
+_PHI = "SELECT block, round(phi, 9) AS phi FROM phi_all"
 
 
 @query("db_index", o.with_(o.DISTANCES, _PHI, fine="1.0::DOUBLE"))
@@ -265,6 +359,12 @@ def db_index(spark, d):
     return _phi(spark, d)
 
 
+@query("db_index_key", o.with_(o.DISTANCES, "SELECT block, round(phi, 9) AS phi FROM phi", fine="1.0::DOUBLE"))
+def db_index_key(spark, d):
+    """Averaged over the clusters that have a key value."""
+    return _phi(spark, d, "key")
+
+
 @query("db_index_strict", o.with_(o.DISTANCES, _PHI, fine="0.0::DOUBLE"))
 def db_index_strict(spark, d):
     return _phi(spark, d, penalty="strict")
@@ -376,7 +476,7 @@ def violation_rates(spark, d):
 
 @query("soft_match")
 def soft_match(spark, d):
-    return softmatch.soft_match(_wedges(spark, d).where("attr = 'a'"), component="block")
+    return softmatch.soft_match(_wedges(spark, d), component="block")
 
 
 @query("soft_match_supply")
@@ -386,7 +486,7 @@ def soft_match_supply(spark, d):
 
 @query("soft_match_single_phase")
 def soft_match_single_phase(spark, d):
-    return softmatch.soft_match(_wedges(spark, d).where("attr = 'a'"), component="block", phase1=False)
+    return softmatch.soft_match(_wedges(spark, d), component="block", phase1=False)
 
 
 # ---- baselines
@@ -438,8 +538,51 @@ def joint_cluster_stats(spark, d):
 def soft_entities(spark, d):
     r = claims.listings(spark, d)
     a = materialize(joint_cluster(spark, d), "clusters")
-    w = softmatch.collapse(a, graph.asserted(r, ATTRS, ["block"]))
-    return cluster.assemble(a, softmatch.soft_match(w, component="block"))
+    return cluster.soften(a, graph.asserted(r, ATTRS, ["block"]), LISTINGS)
+
+
+@query("joint_cluster_weighted")
+def joint_cluster_weighted(spark, d):
+    """Associations weigh sources by how often they agree with the most; the driver holds a number a source."""
+    r = materialize(claims.listings(spark, d), "listings")
+    weights = {x["source"]: x["weight"] for x in graph.source_weights(r, "n", ("p", "a"), "vote_accuracy", by=("block",)).collect()}
+    return cluster.cluster_blocks(r, LISTINGS, penalty="strict", weights=weights)
+
+
+@query("joint_cluster_observed")
+def joint_cluster_observed(spark, d):
+    """Relaxed penalty, each source's chance to break the constraint estimated from the clusters, and again."""
+    return cluster.iterate_p(materialize(claims.listings(spark, d), "listings"), LISTINGS, "p")[0]
+
+
+def _text_records(spark, d):
+    return materialize(cluster.word_weights(blocking.text_blocks(claims.text_listings(spark, d)), ("n", "a")), "blocks")
+
+
+@query("joint_cluster_text")
+def joint_cluster_text(spark, d):
+    """From raw records: the partition by the three rules, then climbing in it with the published similarities."""
+    return cluster.iterate_p(_text_records(spark, d), TEXT, "p", rounds=2)[0]
+
+
+@query("joint_cluster_pages")
+def joint_cluster_pages(spark, d):
+    """Titles, path ids and first paragraphs of pages, in blocks of one path id or title."""
+    p = claims.pages(spark, d)
+    named = p.select("source", "rec_id", F.col("title").alias("n"), F.col("path_id").alias("p"), F.col("lead").alias("a"))
+    ends = named.select(F.xxhash64(F.lit("n"), "n").alias("u"), F.xxhash64(F.lit("p"), "p").alias("v"))
+    found = connected_components(ends)
+    blocked = named.join(found, F.xxhash64(F.lit("n"), "n") == F.col("id")).select("source", "rec_id", "n", "p", "a", F.col("component").alias("block"))
+    schema = Schema((AttributeSpec("n", "string", cut=0.9), AttributeSpec("p", "exact", rule=True), AttributeSpec("a", "exact")))
+    return cluster.cluster_blocks(blocked, schema)
+
+
+@query("text_entities")
+def text_entities(spark, d):
+    """From raw records to entities: partition, joint clustering, soft matching of phones and addresses."""
+    r = _text_records(spark, d)
+    found, _ = cluster.iterate_p(r, TEXT, "p", rounds=2)
+    return cluster.soften(found, graph.asserted(r, ATTRS, ["block"]), TEXT)
 
 
 # ---- measures
@@ -461,11 +604,13 @@ def _metric_sql(prefix: str, result: str) -> str:
     return o.with_(prefix, " UNION ALL ".join(parts))
 
 
-@query("metrics_fuse", _metric_sql(_FUSE_GOLD, "SELECT DISTINCT block, key AS u, rep AS v FROM fused WHERE attr = '{attr}'"))
+_ENTITY_CROSS = "SELECT DISTINCT l.block, l.rep AS u, r.rep AS v FROM {rel} l JOIN {rel} r USING (block, entity) WHERE l.attr = 'n' AND r.attr = '{attr}'"
+
+
+@query("metrics_fuse", _metric_sql(o.FUSED_ENTITIES, _ENTITY_CROSS.replace("{rel}", "fent")))
 def metrics_fuse(spark, d):
-    fused = baselines.support_fuse(claims.listings(spark, d))
-    one, two = (metrics.labelled(metrics._prf(_fuse_pairs(fused, a), _gold_cross(spark, d, a)), measure=f"n-{a}") for a in ("p", "a"))
-    return one.union(two)
+    """Pairs inside one entity: keys that take one value share one."""
+    return _entity_metrics(spark, d, baselines.fuse_entities(baselines.support_fuse(claims.listings(spark, d))))
 
 
 def _entity_metrics(spark, d, ents):
@@ -475,7 +620,6 @@ def _entity_metrics(spark, d, ents):
 
 
 _LINK_GOLD = "RECURSIVE " + o.GOLD + o.LINKED.removeprefix("RECURSIVE " + o.LISTINGS)
-_ENTITY_CROSS = "SELECT DISTINCT l.block, l.rep AS u, r.rep AS v FROM {rel} l JOIN {rel} r USING (block, entity) WHERE l.attr = 'n' AND r.attr = '{attr}'"
 
 
 @query("metrics_link", _metric_sql(_LINK_GOLD, _ENTITY_CROSS.replace("{rel}", "lent")))
@@ -488,6 +632,25 @@ def metrics_vote(spark, d):
     return _entity_metrics(spark, d, baselines.link_vote(claims.listings(spark, d)))
 
 
+@query("metrics_same_value", o.with_(_LINK_GOLD + """,
+sx AS (SELECT DISTINCT block, entity, rep, rep::DOUBLE AS x FROM lent WHERE attr = 'n'),
+ss AS (SELECT *, CASE WHEN lag(x) OVER w IS NULL OR 1 - (x - lag(x) OVER w) / 10000000.0::DOUBLE < 0.95 THEN 1 ELSE 0 END AS s FROM sx WINDOW w AS (PARTITION BY block, entity ORDER BY x)),
+sv AS (SELECT *, sum(s) OVER (PARTITION BY block, entity ORDER BY x ROWS UNBOUNDED PRECEDING) AS g FROM ss)""",
+    o.prf("SELECT DISTINCT x.block, x.rep AS u, y.rep AS v FROM sv x JOIN sv y USING (block, entity, g) WHERE x.rep < y.rep", "SELECT DISTINCT x.block, x.rep AS u, y.rep AS v FROM gold x JOIN gold y USING (block, entity) WHERE x.attr = 'n' AND y.attr = 'n' AND x.rep < y.rep").replace("{label}", "'n' AS measure,")))
+def metrics_same_value(spark, d):
+    """Name clustering of threshold linkage: names of an entity that are 0.95 alike are one value."""
+    r = claims.listings(spark, d)
+    gold = metrics.gold_entities(r).withColumnRenamed("entity", "value")
+    return metrics.labelled(metrics.clustering(baselines.linked_values(baselines.threshold_link(r)), gold, "n"), measure="n")
+
+
+@query("metrics_average", o.with_(_LINK_GOLD + ", lm AS (" + " UNION ALL ".join(o.prf(_ENTITY_CROSS.replace("{rel}", rel).replace("{attr}", a), o.GOLD_CROSS.replace("{attr}", a)).replace("{label}", f"'{name}' AS variant, 'n-{a}' AS measure,") for rel, name in (("lent", "linkage"), ("vote", "vote")) for a in ("p", "a")) + ")", "SELECT m.variant, round(avg(m.p), 9) AS p, round(avg(m.r), 9) AS r, round(avg(m.f), 9) AS f, count(*) AS runs, round((round(avg(m.f), 9) - round(avg(b.f), 9)) / round(avg(b.f), 9), 9) AS gain FROM lm m JOIN lm b ON b.variant = 'linkage' AND b.measure = m.measure GROUP BY m.variant"))
+def metrics_average(spark, d):
+    """Mean measures of a method over the tasks, and its relative gain in F over threshold linkage."""
+    link, vote = (metrics.labelled(materialize(f(spark, d), "measures"), variant=name) for name, f in (("linkage", metrics_link), ("vote", metrics_vote)))
+    return metrics.gains(metrics.averages(link.union(vote), ("variant",)).withColumn("measure", F.lit("mean")), "linkage").drop("measure")
+
+
 @query("metrics_joint")
 def metrics_joint(spark, d):
     from claimgraph.workloads import accuracy
@@ -502,6 +665,33 @@ def ablation_components(spark, d):
     return components_ladder(spark, d)
 
 
+@query("metrics_text")
+def metrics_text(spark, d):
+    from claimgraph.workloads import text_accuracy
+
+    return text_accuracy(spark, d)
+
+
+@query("blocking_cuts")
+def blocking_cuts(spark, d):
+    from claimgraph.workloads import blocking_cuts as cuts
+
+    return cuts(spark, d)
+
+
+@query("block_times")
+def block_times(spark, d):
+    """The ten slowest blocks: a top-k report."""
+    return joint_cluster_stats(spark, d).orderBy(F.col("elapsed_ms").desc(), "block").limit(10)
+
+
+@query("scale_tenths")
+def scale_tenths(spark, d):
+    from claimgraph.workloads import scale
+
+    return scale(spark, d)
+
+
 @query("ablation_attributes")
 def ablation_attributes(spark, d):
     from claimgraph.workloads import associations
@@ -514,11 +704,29 @@ def stats_table(spark, d):
     return metrics.data_statistics(claims.listings(spark, d))
 
 
-@query("violations", " UNION ALL ".join(f"SELECT '{a}-{b}' AS direction, round(avg(CASE WHEN k > 1 THEN 1.0 ELSE 0.0 END), 9) AS violators, round(avg(CASE WHEN k > 1 THEN k END), 9) AS mean_partners FROM (SELECT {a}, count(DISTINCT {b}) AS k FROM (SELECT title AS n, path_id AS p FROM ({ORACLES['claims_pages']})) GROUP BY 1)" for a, b in (("n", "p"), ("p", "n"))))
+_DIRECTIONS = (("n", "p"), ("p", "n"), ("n", "a"), ("a", "n"))
+
+
+def _violation_sql(rel: str) -> str:
+    return " UNION ALL ".join(f"SELECT '{a}-{b}' AS direction, round(avg(CASE WHEN k > 1 THEN 1.0 ELSE 0.0 END), 9) AS violators, round(avg(CASE WHEN k > 1 THEN k END), 9) AS mean_partners FROM (SELECT {a}, count(DISTINCT {b}) AS k FROM {rel} WHERE {a} IS NOT NULL AND {b} IS NOT NULL GROUP BY {a})" for a, b in _DIRECTIONS)
+
+
+def _violations(r: DataFrame) -> DataFrame:
+    return reduce(DataFrame.union, [metrics.labelled(metrics.partners(r, a, b), direction=f"{a}-{b}") for a, b in _DIRECTIONS])
+
+
+@query("violations", o.with_(f"pg AS (SELECT title AS n, path_id AS p, lead AS a FROM ({ORACLES['claims_pages']}))", _violation_sql("pg")))
 def violations(spark, d):
-    r = claims.pages(spark, d).select(F.col("title").alias("n"), F.col("path_id").alias("p"))
-    one, two = (metrics.labelled(metrics.partners(r, a, b), direction=f"{a}-{b}") for a, b in (("n", "p"), ("p", "n")))
-    return one.union(two)
+    p = claims.pages(spark, d)
+    return _violations(p.select(F.col("title").alias("n"), F.col("path_id").alias("p"), F.col("lead").alias("a")))
+
+
+@query("violations_listings", o.with_(o.listings_with(0.25, 0.25) + ", truth AS (SELECT DISTINCT entity AS n, CASE WHEN p_kind = 0 THEN p END AS p, CASE WHEN a_kind = 0 THEN a END AS a FROM listings)", _violation_sql("truth")))
+def violations_listings(spark, d):
+    """Entities and their true values, where a quarter has two addresses and in a quarter of blocks two share one."""
+    r = claims.listings(spark, d, violate=0.25, shared=0.25)
+    true = r.select(F.col("entity").alias("n"), *[F.when(F.col(f"{x}_kind") == 0, F.col(x)).alias(x) for x in ("p", "a")]).distinct()
+    return _violations(materialize(true, "truth"))
 
 
 # ---- operators around the methods
@@ -593,12 +801,13 @@ def asof_claim(spark, d):
     return q.unionByName(e).withColumn("last_order", F.last("at", ignorenulls=True).over(w)).where("event_id is not null").select("event_id", "last_order")
 
 
-@query("interval_claim", "SELECT o_orderkey, count(*) AS n_events FROM orders JOIN events ON user_id = o_custkey AND ts >= o_orderdate AND ts < o_orderdate + INTERVAL 30 DAY GROUP BY o_orderkey")
+@query("interval_claim", "SELECT s.event_id, count(*) AS n_events FROM events s JOIN events e ON s.user_id = e.user_id AND e.ts > s.ts AND e.ts <= s.ts + INTERVAL 6 HOUR WHERE s.event_type = 'signup' GROUP BY s.event_id")
 def interval_claim(spark, d):
-    q = claims.table(spark, d, "orders").select("o_orderkey", "o_custkey", "o_orderdate")
-    e = claims.table(spark, d, "events").select("user_id", "ts")
-    inside = (F.col("ts") >= F.col("o_orderdate")) & (F.col("ts") < F.col("o_orderdate") + F.expr("INTERVAL 30 DAYS"))
-    return q.join(e, (F.col("user_id") == F.col("o_custkey")) & inside).groupBy("o_orderkey").agg(F.count(F.lit(1)).alias("n_events"))
+    """Events of a user in the six hours after each signup: an equality join on time buckets, two for an interval."""
+    e = claims.table(spark, d, "events").withColumn("at", F.expr("timestampdiff(SECOND, TIMESTAMP_NTZ '1970-01-01 00:00:00', ts) div 21600"))
+    s = e.where("event_type = 'signup'").select("event_id", "user_id", F.col("ts").alias("begins"), F.explode(F.array(F.col("at"), F.col("at") + 1)).alias("at"))
+    inside = (F.col("ts") > F.col("begins")) & (F.col("ts") <= F.col("begins") + F.expr("INTERVAL 6 HOURS"))
+    return s.join(e.select("user_id", "at", "ts"), ["user_id", "at"]).where(inside).groupBy("event_id").agg(F.count(F.lit(1)).alias("n_events"))
 
 
 @query("window_frames", "SELECT event_id, sum(1) OVER w AS running, lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS before, ntile(4) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS quarter FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING)")

@@ -3,10 +3,12 @@
 from __future__ import annotations
 
 import math
-from collections.abc import Mapping, Sequence
+from collections.abc import Iterator, Mapping, Sequence
 
+import numpy as np
 import pandas as pd
-from pyspark.sql import Column
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType
 
@@ -72,6 +74,73 @@ def weighted(parts: Sequence[tuple[Column, float]]) -> Column:
     return F.try_divide(total, sum((F.when(s.isNotNull(), F.lit(float(w))).otherwise(0.0) for s, w in parts), F.lit(0.0)))
 
 
+def with_table(pairs: DataFrame, table: DataFrame, on: Sequence[str], col: str = "sim") -> DataFrame:
+    """Similarities from a fixed table ``<on.., a, b, sim>``, in either order of a and b; 1 for equal values, else 0."""
+    both = table.select(*on, "a", "b", col).union(table.select(*on, F.col("b").alias("a"), F.col("a").alias("b"), col)).groupBy(*on, "a", "b").agg(F.max(col).alias(col))
+    found = F.when(F.col("a") == F.col("b"), F.lit(1.0)).otherwise(F.coalesce(col, F.lit(0.0)))
+    return pairs.join(both, [*on, "a", "b"], "left").withColumn(col, found)
+
+
+def within_gold(pairs: DataFrame, gold: DataFrame, on: Sequence[str], col: str = "sim") -> DataFrame:
+    """Similarities of representations of one true value only: 0 for a pair that no value of ``gold<on.., rep, value>`` has."""
+    a, b = (gold.select(*on, F.col("rep").alias(k), "value") for k in "ab")
+    one = a.join(b, [*on, "value"]).select(*on, "a", "b").distinct().withColumn("_one", F.lit(True))
+    return pairs.join(one, [*on, "a", "b"], "left").withColumn(col, F.when(F.col("_one"), F.col(col)).otherwise(0.0)).drop("_one")
+
+
+def levenshtein_value(a: str, b: str) -> float:
+    """1 - edits / longer length."""
+    if a == b:
+        return 1.0
+    before = list(range(len(b) + 1))
+    for i, x in enumerate(a, 1):
+        now = [i]
+        for j, y in enumerate(b, 1):
+            now.append(min(before[j] + 1, now[-1] + 1, before[j - 1] + (x != y)))
+        before = now
+    return 1 - before[-1] / max(len(a), len(b))
+
+
+def nearest(rows: DataFrame, queries: DataFrame, k: int = 10, digits: int = 5, block: int = 1024) -> DataFrame:
+    """``<a, b, sim>``: for each query vector the ``k`` rows of largest cosine, itself left out; ties: the lesser id.
+
+    Both are ``<id, embedding>``. The queries are broadcast in blocks of ``block``, by a hash of the id; all rows stream
+    past each block, and a task sends on its own best ``k`` a query. Similarities are rounded to ``digits`` before they
+    are compared. A null vector or one of length 0 is like none; other lengths than the query's are left out.
+    """
+    spark, n = rows.sparkSession, queries.count()
+    blocks, out = max(1, -(-n // block)), None
+    for part in range(blocks):
+        held = queries.where(F.pmod(F.xxhash64("id"), F.lit(blocks)) == part).where("embedding is not null").orderBy("id").toArrow()
+        ids = np.array(held.column(0).to_pylist(), np.int64)
+        vectors = [np.array(v, float) for v in held.column(1).to_pylist()]
+        shared = spark.sparkContext.broadcast((ids, vectors))
+
+        def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
+            ids, vectors = shared.value
+            best: dict[int, list] = {int(a): [] for a in ids}
+            unit = [v / size if (size := np.sqrt(v @ v)) else None for v in vectors]
+            for got in batches:
+                mine = [(b, np.array(v, float)) for b, v in zip(got.column(0).to_pylist(), got.column(1).to_pylist()) if v is not None]
+                for size in {len(v) for _, v in mine}:
+                    names = np.array([b for b, v in mine if len(v) == size], np.int64)
+                    x = np.stack([v for _, v in mine if len(v) == size])
+                    length = np.sqrt((x * x).sum(1))
+                    for a, u in zip(ids.tolist(), unit):
+                        if u is None or len(u) != size:
+                            continue
+                        sims = np.round(np.divide(x @ u, length, out=np.full(len(x), -np.inf), where=length > 0), digits)
+                        top = np.lexsort((names, -sims))[: k + 1]
+                        best[a] = sorted([*best[a], *((-s, b) for s, b in zip(sims[top].tolist(), names[top].tolist()) if b != a and s > -np.inf)])[:k]
+            found = [(a, b, -s) for a, pairs in best.items() for s, b in pairs]
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*found) if found else [[]] * 3, (pa.int64(), pa.int64(), pa.float64()))], names=["a", "b", "sim"])
+
+        here = rows.select(F.col("id").cast("long").alias("id"), "embedding").mapInArrow(run, "a long, b long, sim double")
+        out = here if out is None else out.union(here)
+    top = Window.partitionBy("a").orderBy(F.col("sim").desc(), "b")
+    return out.withColumn("r", F.row_number().over(top)).where(F.col("r") <= k).drop("r")
+
+
 def jaro_winkler_value(a: str, b: str, scale: float = 0.1, most: int = 4, boost_above: float = 0.7) -> float:
     """Jaro similarity, raised by the common prefix where it exceeds ``boost_above``."""
     if a == b:

@@ -40,20 +40,34 @@ def threshold_link(records: DataFrame, attrs: tuple[str, ...] = ("n", "p", "a"),
     return whole.select("block", "entity", "source", cells).select("block", "entity", "source", "c.*").where("rep is not null").distinct()
 
 
-def same_values(linked: DataFrame, same: float = 0.95) -> DataFrame:
+def same_values(linked: DataFrame, same: float = 0.95, exact: tuple[str, ...] = ("p",)) -> DataFrame:
     """Values of an entity that are ``same`` alike, transitively, are one: ``<block, entity, attr, rep, value>``.
 
     On a line, values alike by distance are joined by their gaps: sorted, a gap beyond the cut begins a new value."""
     v = linked.select("block", "entity", "attr", "rep").distinct().withColumn("x", F.col("rep").cast("double"))
     order = Window.partitionBy("block", "entity", "attr").orderBy("x")
     gap = F.col("x") - F.lag("x").over(order)
-    starts = F.when(gap.isNull() | (F.col("attr") == "p") | (1 - gap / F.lit(EXTENT) < same), 1).otherwise(0)
+    starts = F.when(gap.isNull() | F.col("attr").isin(*exact) | (1 - gap / F.lit(EXTENT) < same), 1).otherwise(0)
     marked = v.withColumn("s", starts)
     run = marked.withColumn("g", F.sum("s").over(order.rowsBetween(Window.unboundedPreceding, Window.currentRow)))
     least = F.min("x").over(Window.partitionBy("block", "entity", "attr", "g"))
     return run.select("block", "entity", "attr", "rep", least.cast("bigint").cast("string").alias("value"))
 
 
+def linked_values(linked: DataFrame, same: float = 0.95) -> DataFrame:
+    """``<block, value, attr, rep>``: the values of linked entities, each within its entity."""
+    return same_values(linked, same).select("block", F.concat_ws("|", F.col("entity").cast("string"), "value").alias("value"), "attr", "rep")
+
+
+def link_text(reps: DataFrame, pairs: DataFrame, link: float = 0.85) -> DataFrame:
+    """``<rec_id, entity>``: records of text whose mean similarity over the attributes both have is ``link`` or more,
+    transitively. ``pairs<rec_a, rec_b, s_n, s_p, s_a>``: candidates, so no block is joined with itself."""
+    parts = [F.col(c) for c in ("s_n", "s_p", "s_a")]
+    mean = F.try_divide(sum((F.coalesce(s, F.lit(0.0)) for s in parts), F.lit(0.0)), sum((s.isNotNull().cast("int") for s in parts), F.lit(0)))
+    found = connected_components(pairs.where(mean >= link - 1e-9).select(F.col("rec_a").alias("u"), F.col("rec_b").alias("v")))
+    return reps.join(found, F.col("rec_id") == F.col("id"), "left").select("rec_id", F.coalesce("component", "rec_id").alias("entity"))
+
+
 def link_vote(records: DataFrame, attrs: tuple[str, ...] = ("n", "p", "a"), link: float = 0.85) -> DataFrame:
     """``<block, entity, attr, rep, n_src>``: per entity and attribute the value most sources give; ties: the least."""
     votes = threshold_link(records, attrs, link).groupBy("block", "entity", "attr", "rep").agg(F.count_distinct("source").alias("n_src"))
@@ -70,7 +84,7 @@ def support_fuse(records: DataFrame, attrs: tuple[str, ...] = ("n", "p", "a")) -
     key = attrs[0]
     e = edges(records, list(attrs), ["block"], [(key, x) for x in attrs[1:]]).select("block", F.col("u").alias("key"), F.col("attr_r").alias("attr"), F.col("v").alias("rep"), "n_src")
     other = e.select("block", "key", "attr", F.col("rep").alias("rep2"), F.col("n_src").alias("w"))
-    x, y = F.col("rep").cast("double"), F.col("rep2").cast("double")
+    x, y = F.col("rep").try_cast("double"), F.col("rep2").try_cast("double")  # text is alike to itself alone
     s = 1 - F.abs(x - y) / F.lit(EXTENT)
     sim = F.when(F.col("rep") == F.col("rep2"), 1.0).when((F.col("attr") != "p") & (s >= CUT), s).otherwise(0.0)
     fused = e.join(other, ["block", "key", "attr"]).groupBy("block", "key", "attr", "rep").agg(F.sum(F.col("w") * sim).alias("support"))

@@ -7,7 +7,10 @@ going below a block.
 
 from __future__ import annotations
 
+import math
+import re
 import time
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -15,7 +18,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from claimgraph.functions.similarity import jaro_winkler_value
+from claimgraph.functions.similarity import jaro_winkler_value, levenshtein_value, soft_tfidf_value
 from claimgraph.operators.kernel import Graph, joint_cluster
 from claimgraph.spec import AttributeSpec, Schema
 
@@ -23,19 +26,46 @@ NODES = "block long, attr string, rep string, cluster string"
 STATS = "block long, n_nodes int, n_edges int, phi double, passes int, moves int, evaluations long, elapsed_ms double"
 
 
-def _similarity(spec: AttributeSpec, kind: str, reps: list[str]) -> np.ndarray:
+def _tfidf(reps: list[str], known: dict[str, float] | None) -> np.ndarray:
+    """Soft TF/IDF with the given word weights, or from how many of the values here have a word."""
+    df = Counter(w for r in reps for w in set(r.split()))
+    rate = lambda w: known[w] if known and w in known else math.log(1 + len(reps) / df[w])
+    weights = [{w: rate(w) for w in r.split()} for r in reps]
+    out = np.eye(len(reps))
+    for i, a in enumerate(weights):
+        for j in range(i):
+            # a word may be like several, so the two directions may differ: the larger counts
+            out[i, j] = out[j, i] = max(soft_tfidf_value(a, weights[j]), soft_tfidf_value(weights[j], a))
+    return out
+
+
+def _similarity(spec: AttributeSpec, kind: str, reps: list[str], words: dict[str, float] | None = None) -> np.ndarray:
+    pairs = lambda f: np.array([[f(a, b) for b in reps] for a in reps], float).reshape(len(reps), len(reps))
     if kind == "numeric":
         x = np.array([float(r) for r in reps])
         s = 1 - np.abs(x[:, None] - x[None]) / spec.extent
     elif kind == "string":
-        s = np.array([[jaro_winkler_value(a, b) for b in reps] for a in reps]).reshape(len(reps), len(reps))
-    else:
+        s = pairs(jaro_winkler_value)
+    elif kind == "levenshtein":
+        s = pairs(levenshtein_value)
+    elif kind == "soft_tfidf":
+        s = _tfidf(reps, words)
+    elif kind == "phone":
+        digits = [re.sub("[^0-9]", "", r) for r in reps]
+        s = np.array([[float(a == b) for b in digits] for a in digits]).reshape(len(reps), len(reps))
+    elif kind == "address":
+        numbers = [re.findall("[0-9]+", r) for r in reps]
+        s = _tfidf(reps, words) * np.array([[a == b for b in numbers] for a in numbers]).reshape(len(reps), len(reps))
+    elif kind == "exact":
         s = np.eye(len(reps))
+    else:
+        raise ValueError(f"no such similarity: {kind}")
     return np.where(s >= spec.cut, s, 0.0)
 
 
 def build(records: pd.DataFrame, schema: Schema, appearance: bool = False, p_violate: dict | float = 0.2, weights: dict | None = None) -> tuple[Graph, list[tuple[str, str]]]:
-    """The graph of one block's records (``source`` and the attributes); nodes in order of attribute and value."""
+    """The graph of one block's records (``source`` and the attributes); nodes in order of attribute and value. Columns
+    ``<attribute>_w`` hold the word weights of text (see ``word_weights``)."""
     names = schema.names
     columns = [records[a].astype("string").to_numpy(dtype=object, na_value=None) for a in names]
     nodes = [(a, r) for a, c in zip(names, columns) for r in sorted({x for x in c if x is not None})]
@@ -59,8 +89,10 @@ def build(records: pd.DataFrame, schema: Schema, appearance: bool = False, p_vio
         own = np.flatnonzero(attr == k)
         if len(own):
             reps = [nodes[i][1] for i in own]
-            sims[np.ix_(own, own)] = _similarity(spec, spec.similarity, reps)
-            looks[np.ix_(own, own)] = _similarity(spec, spec.appearance or spec.similarity, reps)
+            given = records[f"{spec.name}_w"] if f"{spec.name}_w" in records else []
+            words = {w: x for cell in given if cell is not None for w, x in (cell.items() if isinstance(cell, dict) else cell)}
+            sims[np.ix_(own, own)] = _similarity(spec, spec.similarity, reps, words)
+            looks[np.ix_(own, own)] = _similarity(spec, spec.appearance or spec.similarity, reps, words)
     if appearance:
         # a source that gives v' beside u is some evidence for (u, v) if v' only looks like v
         odd = np.where(sims == 0, looks, 0.0)
@@ -85,15 +117,15 @@ def _blocks(batches: Iterator[pd.DataFrame]) -> Iterator[tuple[int, pd.DataFrame
         yield held[0]["block"].iloc[0], pd.concat(held)
 
 
-def cluster_blocks(wide: DataFrame, schema: Schema, *, inits: tuple[str, ...] = ("hungarian", "greedy"), orders: int = 3, cut: float = 0.9, most: int = 50, penalty: str = "relaxed", p_violate: float | dict = 0.2, appearance: bool = False, missing: str = "literal", phi_over: str = "key", weights: dict | None = None, what: str = "nodes") -> DataFrame:
+def cluster_blocks(wide: DataFrame, schema: Schema, *, inits: tuple[str, ...] = ("hungarian", "greedy"), orders: int = 3, cut: float = 0.9, most: int = 50, penalty: str = "relaxed", p_violate: float | dict = 0.2, appearance: bool = False, missing: str = "literal", phi_over: str = "key", weights: dict | None = None, what: str = "nodes", objective: str = "db", shuffles: int = 0, fixed: bool = False) -> DataFrame:
     """``<block, source, attributes..>`` -> the clusters of its values, or per-block figures with ``what='stats'``.
 
     Records without a key value take no part. ``most=0`` leaves the initial clustering. Clusters are named
     ``<block>:<i>``. An empty input gives no rows; a source's repeated records count once.
     """
     names, key = schema.names, schema.names[0]
-    rows = wide.where(F.col(key).isNotNull()).select("block", "source", *names)
-    how = {"penalty": penalty, "missing": missing, "phi_over": phi_over}
+    rows = wide.where(F.col(key).isNotNull()).select("block", "source", *names, *[c for c in (f"{a}_w" for a in names) if c in wide.columns])
+    how = {"penalty": penalty, "missing": missing, "phi_over": phi_over, "objective": objective, "shuffles": shuffles, "fixed": fixed}
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for block, records in _blocks(batches):
@@ -109,6 +141,36 @@ def cluster_blocks(wide: DataFrame, schema: Schema, *, inits: tuple[str, ...] =
     return rows.repartition("block").sortWithinPartitions("block").mapInPandas(run, STATS if what == "stats" else NODES)
 
 
+def word_weights(records: DataFrame, attrs: tuple[str, ...]) -> DataFrame:
+    """``records`` with ``<attr>_w``: the words of each value with log(1 + values / values that have the word), over all
+    values of the attribute. The words of a value travel with it, so no vocabulary is broadcast."""
+    for a in attrs:
+        reps = records.where(F.col(a).isNotNull()).select(F.col(a).alias("_rep")).distinct()
+        words = reps.select("_rep", F.explode(F.array_distinct(F.split("_rep", " "))).alias("_word")).where("_word <> ''")
+        df = words.groupBy("_word").agg(F.count(F.lit(1)).alias("_df"))
+        total = reps.agg(F.count(F.lit(1)).alias("_n"))
+        weighed = words.join(df, "_word").join(F.broadcast(total), F.lit(True))  # one row
+        cells = weighed.groupBy("_rep").agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("_word", F.log1p(F.col("_n") / F.col("_df")))))).alias(f"{a}_w"))
+        records = records.join(cells, F.col(a) == F.col("_rep"), "left").drop("_rep")
+    return records
+
+
+def value_clusters(nodes: DataFrame, exact: tuple[str, ...] = ("p",), same: float = 0.95) -> DataFrame:
+    """``<block, attr, rep>`` -> with ``value``: values of an attribute that are ``same`` alike, transitively, named by the
+    least; those of ``exact`` attributes stay apart. Relational, for the whole table."""
+    from claimgraph.operators.baselines import same_values
+
+    return same_values(nodes.withColumn("entity", F.lit(0)), same, exact).drop("entity")
+
+
+def init_weights(values: DataFrame, edges: DataFrame) -> DataFrame:
+    """``<block, attr, key_cl, val_cl, w>``: supporting sources, summed over the edges between two value clusters."""
+    key = values.select("block", F.col("attr").alias("attr_l"), F.col("rep").alias("u"), F.col("value").alias("key_cl"))
+    other = values.select("block", F.col("attr").alias("attr_r"), F.col("rep").alias("v"), F.col("value").alias("val_cl"))
+    joined = edges.join(key, ["block", "attr_l", "u"]).join(other, ["block", "attr_r", "v"])
+    return joined.groupBy("block", F.col("attr_r").alias("attr"), "key_cl", "val_cl").agg(F.sum("n_src").alias("w"))
+
+
 def iterate_p(wide: DataFrame, schema: Schema, attr: str, rounds: int = 3, tol: float = 0.01, **how) -> tuple[DataFrame, dict]:
     """Cluster, estimate each source's chance to break the constraint, and again, until the chances settle.
 
@@ -151,3 +213,13 @@ def assemble(assignment: DataFrame, matches: DataFrame, key: str = "n") -> DataF
     own = keys.join(hard, keys["entity"] == hard["cluster"]).select("entity", "attr", F.col("cluster").alias("value"))
     matched = matches.select(F.col("key_cl").alias("entity"), "attr", F.col("val_cl").alias("value")).join(keys, "entity", "left_semi")
     return own.union(matched).join(values, ["attr", "value"]).select("entity", "attr", "value", "reps")
+
+
+def soften(assignment: DataFrame, links: DataFrame, schema: Schema, **how) -> DataFrame:
+    """``<entity, attr, value, reps>``: soft matching of the attributes with a soft constraint, each at its own rates;
+    those with a hard one stay as clustered."""
+    from claimgraph.operators.softmatch import collapse, soft_match
+
+    rates = {a.name: a.rates for a in schema.attributes[1:] if a.rates}
+    wedges = collapse(assignment, links, schema.names[0]).where(F.col("attr").isin(*rates) if rates else F.lit(False))
+    return assemble(assignment, soft_match(wedges, {a: r[0] for a, r in rates.items()}, {a: r[1] for a, r in rates.items()}, component="block", **how), schema.names[0])

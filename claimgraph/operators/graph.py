@@ -46,6 +46,23 @@ def edges(wide: DataFrame, attrs: Sequence[str], by: Sequence[str] = (), pairs:
     return asserted(wide, attrs, by, pairs).groupBy(*by, "attr_l", "attr_r", "u", "v").agg(F.count(F.lit(1)).alias("n_src"))
 
 
+def source_weights(wide: DataFrame, key: str, attrs: Sequence[str], method: str = "uniform", table: DataFrame | None = None, by: Sequence[str] = ()) -> DataFrame:
+    """``<source, weight>``: 1 each (``uniform``), given (``table``), or the share of a source's claims on a key's
+    attributes that are those of most sources, ties the least value (``vote_accuracy``)."""
+    if method == "uniform":
+        return wide.select("source").distinct().withColumn("weight", F.lit(1.0))
+    if method == "table":
+        return wide.select("source").distinct().join(table.select("source", "weight"), "source", "left").withColumn("weight", F.coalesce("weight", F.lit(1.0)))
+    if method != "vote_accuracy":
+        raise ValueError(f"no such way to weigh sources: {method}")
+    claims = asserted(wide, [key, *attrs], by, [(key, a) for a in attrs])
+    votes = claims.groupBy(*by, "attr_r", "u", "v").agg(F.count(F.lit(1)).alias("k"))
+    # the value of most votes, the least of equals: one aggregation, no sort
+    best = votes.groupBy(*by, "attr_r", "u").agg(F.min(F.struct((-F.col("k")).alias("k"), "v")).alias("best"))
+    told = claims.join(best, [*by, "attr_r", "u"])
+    return told.groupBy("source").agg(F.avg((F.col("v") == F.col("best.v")).cast("double")).alias("weight"))
+
+
 def weighted_edges(wide: DataFrame, attrs: Sequence[str], weights: DataFrame, by: Sequence[str] = ()) -> DataFrame:
     """Edges with the sum of ``weights<source, weight>`` in place of a count."""
     return asserted(wide, attrs, by).join(weights, "source").groupBy(*by, "attr_l", "attr_r", "u", "v").agg(F.sum("weight").alias("w"), F.count(F.lit(1)).alias("n_src"))

@@ -11,7 +11,8 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 from functools import cached_property
-from itertools import groupby, permutations
+from itertools import groupby
+from math import factorial
 
 import numpy as np
 
@@ -40,9 +41,10 @@ class Graph:
 class Climb:
     """State of a clustering with its distances; clusters 0 .. c-1, one of which may be empty."""
 
-    def __init__(self, g: Graph, clusters: np.ndarray, penalty: str = "relaxed", missing: str = "literal", phi_over: str = "key", fixed: bool = False) -> None:
-        """``fixed``: the number of clusters stays, so none is emptied and none begun."""
-        self.g, self.penalty, self.missing, self.phi_over, self.fixed = g, penalty, missing, phi_over, fixed
+    def __init__(self, g: Graph, clusters: np.ndarray, penalty: str = "relaxed", missing: str = "literal", phi_over: str = "key", fixed: bool = False, objective: str = "db") -> None:
+        """``fixed``: the number of clusters stays, so none is emptied and none begun. ``objective``: ``db``, or ``dunn``
+        and ``silhouette``, which are to be maximised, so their negatives are minimised, each move by a full evaluation."""
+        self.g, self.penalty, self.missing, self.phi_over, self.fixed, self.objective = g, penalty, missing, phi_over, fixed, objective
         self.evaluations = 0
         self.set(clusters)
 
@@ -131,6 +133,8 @@ class Climb:
             self.own_rate[l, r] = self._fined(self.link[l, r][eye, eye], self._outside(self.link[l, r], self.link[r, l]), self.src[l], self.src[r])
         self.d = self._combine(self.ds, self.both, self.rate, self.own_rate)
         self.phi = self._phi(self.d[None], self._keyed(self.has[0], self.full)[None], self.full[None])[0]
+        if self.objective != "db":
+            self.phi = self._other_index()
         # for the moves: ratios, the three largest of each cluster, and which sources link two clusters for certain
         self.own = np.diagonal(self.d).copy()
         ratio = np.full((c, max(c, 3)), -np.inf)
@@ -182,6 +186,8 @@ class Climb:
         """For nodes of one attribute, the objective with each of them in each cluster, ``(nodes, clusters)``; its
         present value for the present one, inf where barred."""
         self.refresh()
+        if self.objective != "db":
+            return self._tried(nodes)
         g, c, l = self.g, self.c, int(self.g.attr[nodes[0]])
         n, idx, at = len(nodes), np.arange(c), self.cl[nodes]
         rows, here = np.arange(n), idx == at[:, None]
@@ -252,6 +258,16 @@ class Climb:
         phi[rows, at] = self.phi
         return phi
 
+    def _other_index(self) -> float:
+        d = self.d[np.ix_(self.full, self.full)]
+        own, cross = np.diagonal(d), d[~np.eye(len(d), dtype=bool)].reshape(len(d), -1)
+        if not cross.size:
+            return 0.0
+        if self.objective == "dunn":
+            return -float(cross.min() / max(own.max(), 1e-9))
+        near = cross.min(1)
+        return -float(np.mean((near - own) / np.maximum(np.maximum(near, own), 1e-9)))
+
     def _joined(self, link: np.ndarray, near: np.ndarray) -> np.ndarray:
         """Weight of the sources that link i or a node to j: ``link (i, j, m)``, ``near (nodes, j, m)``."""
         w = self.g.weights
@@ -260,6 +276,19 @@ class Climb:
         both = np.matmul(link.transpose(1, 0, 2), (near * w).transpose(1, 2, 0))  # (j, i, nodes)
         return link @ w + (near @ w)[:, None] - both.transpose(2, 1, 0)
 
+    def _tried(self, nodes: np.ndarray) -> np.ndarray:
+        how = {"penalty": self.penalty, "missing": self.missing, "phi_over": self.phi_over, "objective": self.objective}
+        phi = np.full((len(nodes), self.c), np.inf)
+        self.evaluations += phi.size
+        for i, v in enumerate(nodes):
+            apart = (self.g.attr == self.g.attr[v]) & (self.g.sims[v] <= 0) & (np.arange(len(self.cl)) != v)
+            barred = set(self.cl[apart]) if self.g.attr[v] in self.g.guarded else set()
+            for j in set(range(self.c)) - barred:
+                cl = self.cl.copy()
+                cl[v] = j
+                phi[i, j] = self.phi if j == self.cl[v] else Climb(self.g, cl, **how).phi
+        return phi
+
     def _moved(self, at, here, has_left, l, d_plus, d_minus, d_own, d_left) -> np.ndarray:
         """The objective for each node and target, ``(n, target)``; the last axis of what is bigger is another cluster."""
         idx, full, left_full = np.arange(self.c), self.full, has_left.any(0)
@@ -381,7 +410,8 @@ def value_clusters(g: Graph, cut: float) -> np.ndarray:
 
 
 def initial(g: Graph, how: str = "hungarian", cut: float = 0.9) -> np.ndarray:
-    """Starting clusters: each non-key attribute's value clusters matched one to one to the key's by summed support."""
+    """Starting clusters: each non-key attribute's value clusters matched one to one to the key's by summed support;
+    ``records``: each goes to the key's cluster that it has most support with, so several may go to one."""
     label = np.arange(len(g.attr)) if how == "singletons" else value_clusters(g, cut)
     if how in ("singletons", "value_clusters"):
         return label
@@ -393,13 +423,17 @@ def initial(g: Graph, how: str = "hungarian", cut: float = 0.9) -> np.ndarray:
         if not len(keys) or not len(mine):
             continue
         w = np.array([[total[np.ix_((label == a) & (g.attr == 0), (label == b) & (g.attr == l))].sum() for b in mine] for a in keys])
-        for i, j in (assign if how == "hungarian" else greedy_assign)(w):
+        best = [(int(w[:, j].argmax()), j) for j in range(len(mine)) if w[:, j].max() > 0]
+        for i, j in best if how == "records" else (assign if how == "hungarian" else greedy_assign)(w):
             out[(label == mine[j]) & (g.attr == l)] = keys[i]
     return out
 
 
-def joint_cluster(g: Graph, inits: tuple[str, ...] = ("hungarian", "greedy"), orders: int = 3, cut: float = 0.9, most: int = 50, **how) -> tuple[np.ndarray, float, list[tuple[float, int]], int]:
-    """Best of the starts and attribute orders: clusters, objective, its history, objective evaluations."""
+def joint_cluster(g: Graph, inits: tuple[str, ...] = ("hungarian", "greedy"), orders: int = 3, cut: float = 0.9, most: int = 50, shuffles: int = 0, **how) -> tuple[np.ndarray, float, list[tuple[float, int]], int]:
+    """Best of the starts and node orders: clusters, objective, its history, objective evaluations.
+
+    ``orders``: attribute orders, the key first, then cyclic shifts; ``shuffles``: orders of all nodes at random, besides.
+    """
     best, seen, memo = None, set(), {}
     for init in inits:
         start = initial(g, init, cut)
@@ -407,10 +441,11 @@ def joint_cluster(g: Graph, inits: tuple[str, ...] = ("hungarian", "greedy"), or
         if mark in seen:
             continue
         seen.add(mark)
-        chosen = list(permutations(range(g.k)))
         # the key first; then the key last or amid: cyclic shifts of the order
-        for order in [tuple(range(g.k)[i:]) + tuple(range(g.k)[:i]) for i in range(g.k)][:orders] if len(chosen) > 2 else chosen[:orders]:
-            nodes = [v for l in order for v in np.flatnonzero(g.attr == l)]
+        shifts = [(*range(i, g.k), *range(i)) for i in range(g.k)][: min(orders, factorial(g.k))]
+        lines = [[int(v) for l in shift for v in np.flatnonzero(g.attr == l)] for shift in shifts]
+        lines += [np.random.default_rng(i).permutation(len(g.attr)).tolist() for i in range(shuffles)]
+        for nodes in lines:
             climb = Climb(g, start, **how)
             history = climb.run(nodes, most, memo)
             if best is None or climb.phi < best[1] - 1e-12:

@@ -36,6 +36,17 @@ def clustering(values: DataFrame, gold: DataFrame, attr: str = "n") -> DataFrame
     return _prf(inner_pairs(values, attr), inner_pairs(gold, attr))
 
 
+def averages(measures: DataFrame, by: tuple[str, ...] = ("variant", "measure")) -> DataFrame:
+    """``<by.., p, r, f, runs>``: means over data sets or runs of rows that have them; a null figure counts as 0."""
+    return measures.groupBy(*by).agg(*[F.round(F.avg(F.coalesce(c, F.lit(0.0))), 9).alias(c) for c in "prf"], F.count(F.lit(1)).alias("runs"))
+
+
+def gains(measures: DataFrame, over: str, by: tuple[str, ...] = ("measure",)) -> DataFrame:
+    """Adds ``gain``: relative gain in F over variant ``over`` on the same measure; null where that has none."""
+    base = measures.where(F.col("variant") == over).select(*by, F.col("f").alias("_f"))
+    return measures.join(base, list(by), "left").withColumn("gain", F.round(F.try_divide(F.col("f") - F.col("_f"), F.col("_f")), 9)).drop("_f")
+
+
 def labelled(frame: DataFrame, **labels: str) -> DataFrame:
     return frame.select(*[F.lit(v).alias(k) for k, v in labels.items()], *frame.columns)
 

@@ -50,14 +50,24 @@ def ls2(wedges: DataFrame, alphas: DataFrame, floor: float = 1e-9) -> DataFrame:
     return top.join(F.broadcast(alphas), "attr").select("attr", "side", "node", "w1", "w2", score.alias("ls2"))
 
 
-def candidates(scored: DataFrame, p_multi: float, p_shared: float, eps: float = 0.0) -> DataFrame:
+Rate = float | dict[str, float]
+
+
+def _rate(p: Rate):
+    """A rate, or one an attribute (those left out: 0), as a column."""
+    if not isinstance(p, dict):
+        return F.lit(float(p))
+    return F.coalesce(*[F.when(F.col("attr") == a, F.lit(float(x))) for a, x in p.items()], F.lit(0.0))
+
+
+def candidates(scored: DataFrame, p_multi: Rate, p_shared: Rate, eps: float = 0.0) -> DataFrame:
     """Nodes that may have several partners: the first floor(p x nodes + eps) a side by ls2, ties by name.
 
     The quota is global. Ranks are counted over (attr, side) with ls2 cells: no window spans a side's rows in one task
     beyond the cell in which the quota ends.
     """
     sized = scored.groupBy("attr", "side").agg(F.count(F.lit(1)).alias("n"))
-    quota = sized.withColumn("quota", F.floor(F.col("n") * F.when(F.col("side") == "key", F.lit(p_multi)).otherwise(F.lit(p_shared)) + F.lit(eps)))
+    quota = sized.withColumn("quota", F.floor(F.col("n") * F.when(F.col("side") == "key", _rate(p_multi)).otherwise(_rate(p_shared)) + F.lit(eps)))
     cells = scored.groupBy("attr", "side", "ls2").agg(F.count(F.lit(1)).alias("k"))
     above = cells.withColumn("above", F.sum("k").over(Window.partitionBy("attr", "side").orderBy(F.col("ls2").desc())) - F.col("k"))
     edge = above.join(quota, ["attr", "side"]).where("above < quota").select("attr", "side", "ls2", "above", "quota")
@@ -153,7 +163,7 @@ def optimum(edges: list[tuple], alpha: float, p_multi: float, p_shared: float) -
     return best
 
 
-def soft_match(wedges: DataFrame, p_multi: float = 0.3, p_shared: float = 0.3, eps: float = 0.0, floor: float = 1e-9, phase1: bool = True, passes: str = "single", component: str | None = None) -> DataFrame:
+def soft_match(wedges: DataFrame, p_multi: Rate = 0.3, p_shared: Rate = 0.3, eps: float = 0.0, floor: float = 1e-9, phase1: bool = True, passes: str = "single", component: str | None = None) -> DataFrame:
     """``<attr, key_cl, val_cl, w>`` -> the selected edges, ``<attr, key_cl, val_cl, w, step>``.
 
     ``component``: a column that already parts the graph (a block); else its connected components are found.

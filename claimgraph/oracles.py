@@ -23,6 +23,15 @@ def _kind(attr: str) -> str:
     return f"CASE WHEN {u('same')} < 0.8 THEN 0 WHEN {u('exist')} < {'0.0' if attr == 'n' else '0.1'} THEN 1 ELSE 2 END AS {attr}_kind"
 
 
+def listings_with(violate: float = 0.0, shared: float = 0.0) -> str:
+    """The listings of which a share of entities, or blocks, breaks the uniqueness of the address."""
+    slot = f"CASE WHEN {_u('block', chr(39) + 'a' + chr(39), chr(39) + 'shares' + chr(39), chr(39) + '0' + chr(39))} < {shared} AND slot < 2 THEN 0 ELSE slot END" if shared else "slot"
+    plain = _truth(slot, "a")
+    second = f"floor({_u('entity', 'source', chr(39) + 'a' + chr(39), chr(39) + 'partner' + chr(39), chr(39) + '0' + chr(39))} * 2)::BIGINT"
+    true = f"(CASE WHEN {_u('entity', chr(39) + 'a' + chr(39), chr(39) + 'violates' + chr(39), chr(39) + '0' + chr(39))} < {violate} THEN ({plain} + {second} * 1428571) % 10000000 ELSE {plain} END)" if violate else plain
+    return LISTINGS.replace(_truth("slot", "a"), true)
+
+
 LISTINGS = f"""pairs AS (
   SELECT c_custkey AS entity, c_custkey // 4 AS block, c_custkey % 4 AS slot, n_nationkey AS source
   FROM customer, nation WHERE n_nationkey < 20 AND {_u('c_custkey', 'n_nationkey', "'rec'", "'provide'", "'0'")} < 0.8),
@@ -89,6 +98,7 @@ ratio AS (
   SELECT w.block, w.c, w.d, w.o, x.own AS own, CASE WHEN w.d = 0 THEN 'inf'::DOUBLE ELSE (x.own + y.own) / w.d END AS r
   FROM ways w JOIN own x ON x.block = w.block AND x.c = w.c JOIN own y ON y.block = w.block AND y.c = w.o),
 tops AS (SELECT own.block, own.c, coalesce(max(r), any_value(own.own)) AS r FROM own LEFT JOIN ratio USING (block, c) GROUP BY ALL),
+phi_all AS (SELECT block, avg(r) AS phi FROM tops GROUP BY block),
 phi AS (SELECT block, avg(r) AS phi FROM tops WHERE EXISTS (SELECT 1 FROM asg WHERE asg.block = tops.block AND asg.cluster = tops.c AND asg.attr = 'n') GROUP BY block)"""
 
 COLLAPSED = GOLD + """,
@@ -145,6 +155,67 @@ votes AS (SELECT block, entity, attr, rep, count(DISTINCT source) AS n_src FROM
 vote AS (SELECT block, entity, attr, rep, n_src FROM (SELECT *, row_number() OVER (PARTITION BY block, entity, attr ORDER BY n_src DESC, rep) AS r FROM votes) WHERE r = 1)"""
 
 
+FUSED_ENTITIES = "RECURSIVE " + GOLD + FUSED.removeprefix(LISTINGS) + """,
+tie AS (SELECT block, 'n:' || key AS x, attr || ':' || rep AS y FROM fused),
+ties AS (SELECT * FROM tie UNION SELECT block, y, x FROM tie),
+far(block, x, y) AS (SELECT block, x, x FROM ties UNION SELECT f.block, f.x, t.y FROM far f JOIN ties t ON t.block = f.block AND t.x = f.y),
+fent AS (SELECT block, min(y) AS entity, substr(x, 1, 1) AS attr, substr(x, 3) AS rep FROM far GROUP BY block, x)"""
+
+
+def _t(what: str) -> str:
+    return _u("entity", "source", f"'{what}'", "'text'")
+
+
+def _letters(salt: str, x: str, n: int) -> str:
+    return f"translate(substr(md5('{salt}|' || ({x})), 1, {n}), '0123456789abcdef', 'abcdefghijklmnop')"
+
+
+def _named(x: str, n: int = 6) -> str:
+    return f"{_letters('first', x, 7)} || ' ' || {_letters('second', x, n)} || ' ' || ['cafe', 'shop', 'books', 'bank'][({x}) % 4 + 1]"
+
+
+TEXT = f"""tl0 AS (
+  SELECT c_custkey AS entity, c_nationkey AS zip, n_nationkey AS source, c_custkey + 1 - 2 * (c_custkey % 2) AS other FROM customer, nation
+  WHERE n_nationkey < 20 AND {_u('c_custkey', 'n_nationkey', "'rec'", "'text'")} < 0.3),
+tl1 AS (
+  SELECT *, lpad(((CASE WHEN {_t('phone')} < 0.8 THEN entity ELSE other END * 7919 + 13) % 10000000)::VARCHAR, 7, '0') AS d,
+    (1 + (CASE WHEN {_t('addr')} < 0.75 THEN entity ELSE other END * 37) % 900)::VARCHAR AS number FROM tl0),
+tl AS (
+  SELECT zip, entity, source, entity * 100 + source AS rec_id,
+    CASE WHEN {_t('name')} < 0.7 THEN {_named('entity')} WHEN {_t('name')} < 0.85 THEN {_named('entity', 5)}
+         WHEN {_t('name')} < 0.95 THEN {_letters('first', 'entity', 7)} || ' ' || {_letters('second', 'entity', 6)} ELSE {_named('other')} END AS n,
+    CASE WHEN {_t('phone')} < 0.9 THEN CASE WHEN source % 2 = 0 THEN '(201) ' ELSE '201-' END || substr(d, 1, 3) || '-' || substr(d, 4, 4) END AS p,
+    CASE WHEN {_t('addr')} < 0.8 THEN number || ' ' || {_letters('street', 'entity // 8', 6)} || CASE WHEN {_t('addr')} < 0.6 THEN ' st' ELSE ' street' END END AS a,
+    CASE WHEN {_t('name')} < 0.7 THEN 0 WHEN {_t('name')} < 0.95 THEN 2 ELSE 1 END AS n_kind,
+    CASE WHEN {_t('phone')} < 0.8 THEN 0 ELSE 1 END AS p_kind, CASE WHEN {_t('addr')} < 0.75 THEN 0 ELSE 1 END AS a_kind
+  FROM tl1)"""
+
+TEXT_PAIRS = TEXT + r""",
+reps AS (SELECT n, p, a, min(rec_id) AS rec_id, regexp_replace(p, '[^0-9]', '', 'g') AS d, array_to_string(regexp_extract_all(a, '[0-9]+'), ' ') AS m FROM tl GROUP BY n, p, a),
+words AS (SELECT DISTINCT rec_id, unnest(string_split(n, ' ')) AS word FROM reps WHERE n IS NOT NULL),
+rare AS (
+  SELECT rec_id, word FROM (
+    SELECT *, row_number() OVER (PARTITION BY rec_id ORDER BY df, word) AS r FROM words JOIN (SELECT word, count(*) AS df FROM words GROUP BY word) USING (word)) WHERE r <= 2),
+keys AS (
+  SELECT DISTINCT rec_id, word || '|p' || d AS key FROM rare JOIN reps USING (rec_id) WHERE d <> ''
+  UNION SELECT rec_id, word || '|a' || m FROM rare JOIN reps USING (rec_id) WHERE m <> '' AND a IS NOT NULL
+  UNION SELECT rec_id, 'p' || d || '|a' || m FROM reps WHERE d <> '' AND m <> '' AND a IS NOT NULL),
+met AS (SELECT DISTINCT x.rec_id AS rec_a, y.rec_id AS rec_b FROM keys x JOIN keys y ON x.key = y.key AND x.rec_id < y.rec_id),
+judged AS (
+  SELECT rec_a, rec_b, jaro_winkler_similarity(x.n, y.n) AS s_n, (x.d = y.d)::INT::DOUBLE AS s_p,
+    CASE WHEN x.m = y.m AND x.a IS NOT NULL AND y.a IS NOT NULL THEN jaro_winkler_similarity(x.a, y.a) ELSE 0 END AS s_a
+  FROM met JOIN reps x ON x.rec_id = rec_a JOIN reps y ON y.rec_id = rec_b),
+tc AS (
+  SELECT * FROM judged WHERE (CASE WHEN s_n >= 0.9 THEN 1 ELSE 0 END + CASE WHEN s_p = 1 THEN 1 ELSE 0 END + CASE WHEN s_a >= 0.9 THEN 1 ELSE 0 END) >= 2)"""
+
+TEXT_BLOCKS = "RECURSIVE " + TEXT_PAIRS + """,
+te AS (SELECT rec_a AS x, rec_b AS y FROM tc UNION ALL SELECT rec_b, rec_a FROM tc),
+treach(x, y) AS (SELECT rec_id, rec_id FROM reps UNION SELECT r.x, e.y FROM treach r JOIN te e ON r.y = e.x),
+tblock AS (SELECT x AS rec_id, min(y) AS block FROM treach GROUP BY x),
+tb AS (
+  SELECT tl.*, block FROM tl JOIN reps r ON tl.n IS NOT DISTINCT FROM r.n AND tl.p IS NOT DISTINCT FROM r.p AND tl.a IS NOT DISTINCT FROM r.a JOIN tblock ON tblock.rec_id = r.rec_id)"""
+
+
 def with_(prefix: str, query: str, **fills: str) -> str:
     for k, v in fills.items():
         prefix = prefix.replace("{" + k + "}", v)

@@ -13,11 +13,14 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The shared folder of this session; a temporary one is chosen only where none is configured (tests)."""
+    """The shared folder of this session. One is made only where none is set and all runs in this process (tests); a
+    cluster must name its own."""
     if found := spark.conf.get("spark.checkpoint.dir", None):
         return found.rstrip("/")
     jsc = spark.sparkContext._jsc.sc()
     if jsc.getCheckpointDir().isEmpty():
+        if not spark.sparkContext.master.split("[")[0] == "local":
+            raise RuntimeError("spark.checkpoint.dir is not set: name a folder that all executors share")
         spark.sparkContext.setCheckpointDir(f"file://{tempfile.mkdtemp(prefix='claimgraph-')}")
     return jsc.getCheckpointDir().get().rstrip("/")
 

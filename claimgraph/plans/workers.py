@@ -9,9 +9,16 @@ from pyspark.sql import SparkSession
 _ROOT = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
 
 
+#: Workers are reused by later stages: what one has freed goes back to the system instead of staying with it.
+_MEMORY = {"ARROW_DEFAULT_MEMORY_POOL": "system", "MALLOC_ARENA_MAX": "2", "MALLOC_MMAP_THRESHOLD_": str(8 << 20), "MALLOC_TRIM_THRESHOLD_": str(64 << 20)}
+
+
 def reach_workers(spark: SparkSession) -> None:
-    """Name this checkout in the workers' import path. Works on a started session; a cluster also takes ``--py-files``."""
+    """Name this checkout in the workers' import path, and how they hold memory unless that is set. Works on a started
+    session; a cluster also takes ``--py-files``."""
     env = spark.sparkContext.environment
+    for name, value in _MEMORY.items():
+        env.setdefault(name, value)
     paths = [p for p in env.get("PYTHONPATH", "").split(os.pathsep) if p]
     if _ROOT not in paths:
         env["PYTHONPATH"] = os.pathsep.join([*paths, _ROOT])

@@ -17,10 +17,16 @@ class Constraint:
         return self.p_multi > 0 or self.p_shared > 0
 
 
+#: The published rates of the soft attributes.
+SOFT = Constraint(0.3, 0.3)
+
+
 @dataclass(frozen=True)
 class AttributeSpec:
-    """``similarity``: ``numeric`` (within ``extent``), ``exact`` or ``string``; ``rule``: different values are never one
-    value, so a cluster has one at most. ``appearance``: the similarity of looks, where it differs from the logical."""
+    """``similarity``: ``numeric`` (within ``extent``), ``exact``, ``string`` (Jaro-Winkler), ``soft_tfidf``, ``levenshtein``,
+    ``phone`` (same digits) or ``address`` (same numbers, then ``soft_tfidf``); below ``cut`` it is 0. ``rule``: different
+    values are never one value, so a cluster has one at most. ``appearance``: the similarity of looks, where it differs
+    from the logical. ``multi_value_reps``: a representation may stand for several values, so the constraint is soft."""
 
     name: str
     similarity: str = "numeric"
@@ -31,6 +37,13 @@ class AttributeSpec:
     constraint: Constraint = field(default_factory=Constraint)
     multi_value_reps: bool = False
 
+    @property
+    def rates(self) -> tuple[float, float] | None:
+        """The bounds of a soft constraint, None for a hard one."""
+        if self.constraint.soft:
+            return self.constraint.p_multi, self.constraint.p_shared
+        return (SOFT.p_multi, SOFT.p_shared) if self.multi_value_reps else None
+
 
 @dataclass(frozen=True)
 class Schema:
@@ -50,4 +63,9 @@ class Schema:
 
 
 #: The schema of the generated listings: name (key), phone (different numbers are different values), address.
-LISTINGS = Schema((AttributeSpec("n"), AttributeSpec("p", rule=True, similarity="exact", appearance="numeric"), AttributeSpec("a")))
+LISTINGS = Schema((AttributeSpec("n"), AttributeSpec("p", rule=True, similarity="exact", appearance="numeric", constraint=SOFT), AttributeSpec("a", constraint=SOFT)))
+#: The schema of listings of text, with the published similarities.
+TEXT = Schema((
+    AttributeSpec("n", "soft_tfidf", cut=0.8), AttributeSpec("p", "phone", cut=0.9, rule=True, appearance="levenshtein", constraint=SOFT),
+    AttributeSpec("a", "address", cut=0.8, constraint=SOFT),
+))

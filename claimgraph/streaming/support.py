@@ -27,17 +27,31 @@ def session_support(stream: DataFrame, gap: str = "1 hour", watermark: str = "1
     return stream.withWatermark("ts", watermark).groupBy(F.session_window("ts", gap).alias("w"), key).agg(F.count(F.lit(1)).alias("n"))
 
 
-def distinct_sources(stream: DataFrame) -> DataFrame:
-    """``<user_id, n_src>``: the sources (event types) of each value so far, with the set of them as state."""
+def distinct_sources(stream: DataFrame, keep: str = "31 days") -> DataFrame:
+    """``<user_id, n_src>``: the sources (event types) of each value so far, with the set of them as state.
+
+    A value without a claim for ``keep`` of event time is forgotten."""
+    patience = int(pd.Timedelta(keep).total_seconds() * 1000)
 
     def update(key: tuple, parts: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
-        seen = set(state.get[0].split("\u0001")) if state.exists else set()
+        if state.hasTimedOut:
+            state.remove()
+            return
+        seen, last = set(state.get[0].split("\u0001")) if state.exists else set(), 0
         for part in parts:
             seen |= set(part["event_type"])
+            last = max(last, int(part["ts"].max().timestamp() * 1000))
         state.update(("\u0001".join(sorted(seen)),))
+        state.setTimeoutTimestamp(max(last, state.getCurrentWatermarkMs()) + patience)
         yield pd.DataFrame({"user_id": [key[0]], "n_src": [len(seen)]})
 
-    return stream.groupBy("user_id").applyInPandasWithState(update, "user_id long, n_src long", "seen string", "update", "NoTimeout")
+    marked = stream.withWatermark("ts", "1 day")
+    return marked.groupBy("user_id").applyInPandasWithState(update, "user_id long, n_src long", "seen string", "update", "EventTimeTimeout")
+
+
+def first_claims(stream: DataFrame, keys: tuple[str, ...] = ("user_id", "event_type"), within: str = "31 days") -> DataFrame:
+    """Each key once; a key is forgotten once the watermark is ``within`` past its first claim."""
+    return stream.withWatermark("ts", within).dropDuplicatesWithinWatermark(list(keys)).select(*keys)
 
 
 def run_available(result: DataFrame, mode: str) -> DataFrame:
@@ -75,5 +89,5 @@ def replay(spark: SparkSession, sf_dir: str, kind: str) -> DataFrame:
         last = rows.agg(F.max("batch").alias("batch"))
         return rows.join(F.broadcast(last), "batch").drop("batch")  # one row
     if kind == "dedup":
-        return run_available(stream.dropDuplicates(["user_id", "event_type"]).select("user_id", "event_type"), "append").drop("batch")
+        return run_available(first_claims(stream), "append").drop("batch")
     return latest(run_available(distinct_sources(stream), "update"), "user_id")
