@@ -131,9 +131,11 @@ def source_weights(spark, d):
     return _nine(graph.source_weights(claims.listings(spark, d), "n", ("p", "a"), "vote_accuracy", by=("block",)), "weight")
 
 
-@query("edge_support_approx")
+@query("edge_support_approx", o.with_(SUPPLY, "SELECT p_brand, p_type, count(DISTINCT source) AS n_src, TRUE AS close FROM sup GROUP BY ALL"))
 def edge_support_approx(spark, d):
-    return claims.supply(spark, d).groupBy("p_brand", "p_type").agg(F.approx_count_distinct("source", 0.02).alias("n_src_approx"))
+    """Sketched counts beside the exact ones: whether each is within a tenth."""
+    both = claims.supply(spark, d).groupBy("p_brand", "p_type").agg(F.count_distinct("source").alias("n_src"), F.approx_count_distinct("source", 0.02).alias("about"))
+    return both.select("p_brand", "p_type", "n_src", (F.abs(F.col("about") - F.col("n_src")) <= 0.1 * F.col("n_src") + 1).alias("close"))
 
 
 @query("edge_support_association", o.with_(o.CLAIMS, "SELECT attr_l, attr_r, count(*) AS n_edges, sum(k) AS n_links FROM (SELECT block, attr_l, attr_r, u, v, count(*) AS k FROM links GROUP BY ALL) WHERE attr_l = 'n' GROUP BY ALL"))
@@ -219,7 +221,13 @@ def sim_cosine(spark, d):
     return sim.nearest(e, e.where("id % 50 = 0"), 10)
 
 
-@query("sim_soft_tfidf")
+@query("sim_soft_tfidf", o.with_(_NAME_PAIRS + """,
+tok AS (SELECT DISTINCT p_name, unnest(string_split(p_name, ' ')) AS t FROM nm),
+wt AS (SELECT p_name, t, ln(1 + (SELECT count(*) FROM nm) / k::DOUBLE) AS w FROM tok JOIN (SELECT t, count(*) AS k FROM tok GROUP BY t) USING (t)),
+size AS (SELECT p_name, sqrt(sum(w * w)) AS z FROM wt GROUP BY p_name),
+best AS (
+  SELECT a, b, x.w AS wa, y.w AS wb, jaro_winkler_similarity(x.t, y.t) AS s, row_number() OVER (PARTITION BY a, b, x.t ORDER BY jaro_winkler_similarity(x.t, y.t) DESC, y.t) AS r
+  FROM np JOIN wt x ON x.p_name = a JOIN wt y ON y.p_name = b)""", "SELECT a, b, round(least(1, sum(CASE WHEN s >= 0.9 THEN wa * wb * s ELSE 0 END) / any_value(p.z * q.z)), 9) AS sim FROM best JOIN size p ON p.p_name = a JOIN size q ON q.p_name = b WHERE r = 1 GROUP BY a, b"))
 def sim_soft_tfidf(spark, d):
     """Names of parts with one first word; token weights from their frequency over all names."""
     n = _names(spark, d).withColumn("tokens", F.split("p_name", " "))

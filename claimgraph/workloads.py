@@ -5,7 +5,6 @@ Each function gives rows ``<variant, measure, p, r, f>`` (and the parameter it v
 
 from __future__ import annotations
 
-import time
 from collections.abc import Callable, Sequence
 from functools import reduce
 
@@ -225,15 +224,15 @@ def attributes(spark: SparkSession, d: str, most: int = 6) -> DataFrame:
 
 
 def scale(spark: SparkSession, d: str, tenths: int = 10) -> DataFrame:
-    """Cumulative tenths of the blocks: records, seconds in blocks, those of the ten slowest, the largest block."""
+    """Cumulative tenths of the blocks, at random: blocks, nodes, the largest block, milliseconds spent in blocks and in the
+    ten slowest. Blocks are independent, so each is clustered once."""
+    stats = materialize(cluster.cluster_blocks(claims.listings(spark, d), LISTINGS, penalty="strict", what="stats"), "stats")
     out = []
     for t in range(1, tenths + 1):
-        r = claims.listings(spark, d).where(F.crc32(F.col("block").cast("string").cast("binary")) % tenths < t)
-        began = time.time()
-        stats = materialize(cluster.cluster_blocks(r, LISTINGS, penalty="strict", what="stats"), "stats")
-        wall = time.time() - began
-        top = stats.orderBy(F.col("elapsed_ms").desc()).limit(10).agg(F.sum("elapsed_ms").alias("top10_ms"))
-        out.append(stats.agg(F.lit(t).alias("tenth"), F.count(F.lit(1)).alias("n_blocks"), F.sum("n_nodes").alias("n_nodes"), F.max("n_nodes").alias("largest"), F.sum("elapsed_ms").alias("total_ms")).join(F.broadcast(top), F.lit(True)).withColumn("wall_s", F.lit(wall)))
+        part = stats.where(F.crc32(F.col("block").cast("string").cast("binary")) % tenths < t)
+        top = part.orderBy(F.col("elapsed_ms").desc()).limit(10).agg(F.sum("elapsed_ms").alias("top10_ms"))
+        whole = part.agg(F.lit(t).alias("tenth"), F.count(F.lit(1)).alias("n_blocks"), F.sum("n_nodes").alias("n_nodes"), F.max("n_nodes").alias("largest"), F.sum("elapsed_ms").alias("total_ms"))
+        out.append(whole.join(F.broadcast(top), F.lit(True)))  # one row each
     return _union(out)
 
 
