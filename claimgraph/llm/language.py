@@ -20,11 +20,13 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, StringType, StructField, StructType
 
 from claimgraph.llm.text import fold, lower_words
+from claimgraph.llm.worker_state import only
 
-#: Training texts a language at most, words of each, bits of the feature table, bits of the lexicon.
-SAMPLE, STRETCH, BITS, LEXICON_BITS = 400, 240, 15, 16
-#: Words that a group of texts has at most while its marginals are worked out (one text may exceed it).
-GROUP = 100_000
+#: Training texts a language at most, parts in which they are looked for, bits of the feature table, bits of the lexicon.
+SAMPLE, PARTS, BITS, LEXICON_BITS = 300, 16, 15, 16
+#: Words that a group of texts has at most while its marginals are worked out (one text may exceed it); texts that are
+#: sorted into groups at a time.
+GROUP, PART = 50_000, 1000
 _LETTER = re.compile(r"[^\W\d_]").search
 _A, _B, _C, _D, _R = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0x100000001B3))
 _POWERS = np.cumprod(np.full(4096, _R, np.uint64))
@@ -171,41 +173,40 @@ def fit(texts: list[list[bytes]], languages: list[str], epochs: int = 4, span: i
     return model
 
 
-def train(docs: DataFrame, folds: int = 4, out: int = 2, sample: int = SAMPLE, stretch: int = STRETCH, text: str = "text") -> Model:
-    """Fit on rows with a language outside fold ``out``: of each language at most ``sample`` texts, the first by a hash
-    of the id, and of each at most ``stretch`` words from a place that the hash chooses."""
-    known = docs.where(F.col("lang").isNotNull() & F.col(text).isNotNull()).where(fold("doc_id", folds) != out)
-    order = F.md5(F.concat_ws("|", F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit("lang")))
-    keyed = known.select("doc_id", "lang", order.alias("order"))
-    chosen = keyed.withColumn("r", F.row_number().over(Window.partitionBy("lang").orderBy("order", "doc_id"))).where(F.col("r") <= sample).select(F.col("doc_id").alias("_id"), F.col("lang").alias("_lang")).distinct()
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for got in batches:
-            kept = []
-            for t in got.column(1):
-                words = lower_words(t.as_py())
-                at = (len(words) * 7919) % max(1, len(words) - stretch + 1)
-                kept.append(b" ".join(words[at : at + stretch]).decode("utf-8", "surrogatepass"))
-            yield pa.record_batch([got.column(0), pa.array(kept, pa.string())], names=["lang", "text"])
-
-    # ``sample`` ids a language: a bounded broadcast
-    rows = known.join(F.broadcast(chosen), (F.col("doc_id") == F.col("_id")) & (F.col("lang") == F.col("_lang"))).select("lang", text).mapInArrow(run, "lang string, text string").toArrow().to_pylist()
-    rows = sorted(rows, key=lambda r: (r["lang"], r["text"]))
-    return fit([r["text"].encode("utf-8", "surrogatepass").split() for r in rows], [r["lang"] for r in rows])
+def train(docs: DataFrame, folds: int = 4, out: int = 2, sample: int = SAMPLE, text: str = "text") -> Model:
+    """Fit on rows with a language outside fold ``out``: of each language at most ``sample`` whole texts, the first by a
+    hash of the id. Rows that repeat an id, language and text count once; a null id is an id. No training rows, no
+    labels. Other columns may have any name. The driver gets the sampled texts."""
+    known = docs.select(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).alias("id"), F.col("lang").alias("lang"), F.col(text).cast("string").alias("text"))
+    known = known.where("lang is not null and text is not null").where(fold("id", folds) != out).withColumn("h", F.xxhash64("text"))
+    keyed = known.select("lang", "id", "h", F.md5(F.concat_ws("|", "id", F.lit("lang"))).alias("order"))
+    # the first of each part, then of those the first: a language may have a third of all rows
+    parted = Window.partitionBy("lang", F.pmod("h", F.lit(PARTS))).orderBy("order", "id", "h")
+    first = keyed.withColumn("r", F.row_number().over(parted)).where(F.col("r") <= sample).drop("r")
+    chosen = first.withColumn("r", F.row_number().over(Window.partitionBy("lang").orderBy("order", "id", "h"))).where(F.col("r") <= sample)
+    # ``sample`` keys a language: a bounded broadcast
+    found = known.join(F.broadcast(chosen.select("lang", "id", "h").distinct()), ["lang", "id", "h"]).groupBy("lang", "id", "h").agg(F.min("text").alias("text"))
+    rows = sorted((r["lang"], r["text"]) for r in found.select("lang", "text").collect())
+    return fit([lower_words(t) for _, t in rows], [lang for lang, _ in rows])
 
 
 def predict(texts: list[str | None], model: Model) -> tuple[list[str], list[float]]:
-    """Language and its share of the expected words; ``und`` and 0 where there is no letter."""
+    """Language and its share of the expected words; ``und`` and 0 where there is no letter.
+
+    Texts of about one length are worked out together, and what a word emits once for all its places in them."""
     names, scores = ["und"] * len(texts), [0.0] * len(texts)
 
     def settle(group: list[int], words: list[list[bytes]]) -> None:
-        e = np.split(model.emissions([w for ws in words for w in ws]), np.cumsum([len(ws) for ws in words])[:-1])
+        place: dict[bytes, int] = {}
+        at = np.array([place.setdefault(w, len(place)) for ws in words for w in ws])
+        e = np.split(model.emissions(list(place))[at], np.cumsum([len(ws) for ws in words])[:-1])
         for i, m in zip(group, marginals(e, model.transitions)):
             share = m.mean(axis=0, dtype=np.float64)
             names[i], scores[i] = model.labels[int(share.argmax())], float(min(1.0, share.max()))
 
     group, held, n = [], [], 0
-    for i, text in enumerate(texts):
+    for i in sorted(range(len(texts)), key=lambda i: len(texts[i] or "")):
+        text = texts[i]
         if text and _LETTER(text) and model.labels:
             group.append(i)
             held.append(lower_words(text) or [b"?"])
@@ -230,9 +231,10 @@ def identify(docs: DataFrame, model: Model, text: str = "text") -> DataFrame:
     place = rest.columns.index(text)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        only("language")
         for got in batches:
-            for at in range(0, got.num_rows, 2000):
-                part = got.slice(at, 2000)
+            for at in range(0, got.num_rows, PART):
+                part = got.slice(at, PART)
                 names, scores = predict(part.column(place).to_pylist(), shared.value)
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(names, pa.string()), pa.array(scores, pa.float64())], names=[*part.schema.names, "lang_pred", "score"])
 
