@@ -23,6 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from claimgraph.llm.runs import Run, add_planes, in_runs, simhash
+from claimgraph.llm.worker_state import only
 
 #: Words of a shingle; least weighted similarity; bits that verified pairs may differ by; items a pass holds.
 SHINGLE, ALIKE, RADIUS, PASS = 5, 0.8, 19, 4096
@@ -202,6 +203,7 @@ def matches(docs: DataFrame, items: DataFrame, size: int = PASS, text: str = "te
         shared = docs.sparkSession.sparkContext.broadcast(block)
 
         def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
+            only("passages")
             index = shared.value
             for got in batches:
                 rows = [(got.column(0)[d].as_py(), index.ids[i], a, at) for (d, i), (a, at) in sorted(index.search(got.column(1)).items())]
@@ -220,6 +222,7 @@ def clean(docs: DataFrame, items: DataFrame, size: int = PASS, text: str = "text
         shared = docs.sparkSession.sparkContext.broadcast(block)
 
         def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
+            only("passages")
             for got in batches:
                 held = {d for d, _ in shared.value.search(got.column(place))}
                 yield got.filter(pa.array([d not in held for d in range(got.num_rows)], pa.bool_()))

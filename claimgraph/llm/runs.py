@@ -9,7 +9,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 #: Bytes of a run; one longer text is a run of its own.
-RUN = 2 << 20
+RUN = 1 << 20
 #: White space to 0, A-Z to a-z, every byte one up; UTF-8 has no byte 255.
 _FOLD = bytes(0 if b == 32 or 9 <= b <= 13 else min(255, b + 1 + 32 * (65 <= b <= 90)) for b in range(256))
 _BASE, _STEP, _MIX = np.uint64(0x100000001B3), np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
@@ -19,7 +19,7 @@ _powers = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
 def _power(n: int) -> tuple[np.ndarray, np.ndarray]:
     """``_BASE`` and its inverse to the powers 0 .. n - 1, modulo 2 ** 64."""
     if len(_powers[0]) < n:
-        n = max(n, 2 * RUN)
+        n = max(n, RUN + 2)
         for k, base in enumerate((int(_BASE), pow(int(_BASE), -1, 1 << 64))):
             steps = np.full(n, base, np.uint64)
             steps[0] = 1

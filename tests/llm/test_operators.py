@@ -127,8 +127,8 @@ def _jaccard(a, b):
     return len(x & y) / len(x | y)
 
 
-@pytest.mark.parametrize("crowded", [512, 2])
-def test_near_copies_recall(spark, crowded):
+@pytest.mark.parametrize("rounds", [0, 2])
+def test_near_copies_recall(spark, rounds):
     """Against brute force, by band of similarity: edits spread over the text, far apart in a fingerprint."""
     rng, texts = np.random.default_rng(5), []
     for _ in range(12):
@@ -149,12 +149,12 @@ def test_near_copies_recall(spark, crowded):
         if not alike:
             stay[i] = t
     assert {16, 17, 18} <= set(bands)
-    got = near_dedup.drop_near_copies(spark.createDataFrame(docs, "doc_id long, text string"), crowded=crowded)
+    got = near_dedup.drop_near_copies(spark.createDataFrame(docs, "doc_id long, text string"), rounds=rounds)
     assert {r[0] for r in got.collect()} == set(stay)
 
 
-@pytest.mark.parametrize("crowded", [512, 1])
-def test_near_copies_settle_among_each_other(spark, crowded):
+@pytest.mark.parametrize("rounds", [0, 1, 3])
+def test_near_copies_settle_among_each_other(spark, rounds):
     """1 is unlike 2 and 3, which are copies; 5 is a copy of 6 and 4, which are unlike."""
     base = [f"w{i}" for i in range(300)]
     edit = lambda words, at: " ".join(f"x{i}" if i in at else w for i, w in enumerate(words))
@@ -164,7 +164,7 @@ def test_near_copies_settle_among_each_other(spark, crowded):
     assert _jaccard(a, b) < 0.8 and _jaccard(a, c) < 0.8 <= _jaccard(b, c)
     assert _jaccard(d, f) < 0.8 <= min(_jaccard(d, e), _jaccard(e, f))
     docs = spark.createDataFrame([(1, a), (2, b), (3, c), (4, d), (5, e), (6, f)], "doc_id long, text string")
-    assert {r[0] for r in near_dedup.drop_near_copies(docs, crowded=crowded).collect()} == {1, 2, 4, 6}
+    assert {r[0] for r in near_dedup.drop_near_copies(docs, rounds=rounds).collect()} == {1, 2, 4, 6}
 
 
 # ---- 3 mixing
