@@ -25,12 +25,13 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from claimgraph.llm.text import fold, lower_words
+from claimgraph.llm.text import lower_words
+from claimgraph.llm.worker_state import only
 from claimgraph.plans.scratch import materialize
 
 #: Bytes of context; its counts that are broadcast, at most; words that are broadcast with their counts;
 #: distinct words a counting task holds; bytes of a run.
-ORDER, GRAMS, HEAD, HELD, RUN = 5, 2_000_000, 200_000, 150_000, 2 << 20
+ORDER, GRAMS, HEAD, HELD, RUN = 5, 500_000, 200_000, 150_000, 2 << 20
 _BYTE = np.uint64(8)
 
 
@@ -253,6 +254,7 @@ def score(docs: DataFrame, training: DataFrame, head: int = HEAD, most: int = GR
     del top, often
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        only("language model")
         model, table = shared.value
         get = table.get
         for got in batches:
