@@ -10,6 +10,7 @@ document. A shard's row in the manifest table is written after both files have t
 from __future__ import annotations
 
 import os
+import re
 import zlib
 from array import array
 from collections.abc import Iterator
@@ -21,6 +22,7 @@ from pyspark.sql import functions as F
 
 from claimgraph.llm.files import replacing, store
 from claimgraph.llm.text import text_or_empty
+from claimgraph.llm.worker_state import only
 from claimgraph.plans.scratch import materialize, new_path
 
 LENGTH, ROWS, END = 2048, 256, 0
@@ -33,6 +35,8 @@ MANIFEST = "shard int, n_docs long, n_tokens long, tokens string, docs string"
 
 #: Marks that are a pre-token of their own after a letter.
 _MARKS = tuple(".,;:!?")
+#: Words of Latin letters, a space before them or none.
+_LETTERS = re.compile(" ?[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]+")
 
 
 class Encoder:
@@ -40,7 +44,8 @@ class Encoder:
 
     The byte-level pre-tokenizer never joins what is before a white space to it. Where all white space is single
     spaces and line feeds between other characters, a text is therefore cut before each of them, and each piece is
-    encoded once while it is remembered; a mark after letters is encoded by itself. Other texts are encoded whole, and
+    encoded once while it is remembered; a mark after letters is encoded by itself, and a word of Latin letters, which the
+    pre-tokenizer does not cut, goes to the merges at once. Other texts are encoded whole, and
     so are those that hold a token the tokenizer looks for in the text itself.
     Pieces are remembered in two halves, of which the older is forgotten when the newer is full.
     """
@@ -55,6 +60,10 @@ class Encoder:
         self.code = "H" if self.tokenizer.get_vocab_size() <= 1 << 16 else "I"
         self.dtype = np.dtype("<u2" if self.code == "H" else "<u4")
         self.half, self.new, self.old = kept // 2, {}, {}
+        self.letters, self.merge = _LETTERS.fullmatch, self.tokenizer.model.tokenize
+        # the byte-level alphabet shows bytes that are not printed as the characters from 256 on
+        shown = [b for b in range(256) if 33 <= b <= 126 or 161 <= b <= 172 or 174 <= b]
+        self.shown = {b: 256 + i for i, b in enumerate(b for b in range(256) if b not in shown)}
         self.marks = dict(zip(_MARKS, self._encoded(list(_MARKS))))
 
     def _encoded(self, pieces: list[str]) -> list[bytes]:
@@ -78,8 +87,14 @@ class Encoder:
                         unknown[word] = None
             else:
                 unknown[piece] = None
-        if unknown:
-            new.update(zip(unknown, self._encoded(list(unknown))))
+        other = []
+        for word in unknown:
+            if self.letters(word):  # one word to the pre-tokenizer: its merges alone
+                new[word] = array(self.code, [t.id for t in self.merge(word.encode().decode("latin-1").translate(self.shown))]).tobytes()
+            else:
+                other.append(word)
+        if other:
+            new.update(zip(other, self._encoded(other)))
         for piece in marked:
             new[piece] = new[piece[:-1]] + self.marks[piece[-1]]
 
@@ -103,17 +118,8 @@ class Encoder:
         return np.frombuffer(b"".join(out), self.dtype)
 
 
-_encoders: dict[str, Encoder] = {}
-
-
-def _encoder(path: str) -> Encoder:
-    if path not in _encoders:
-        _encoders[path] = Encoder(path)
-    return _encoders[path]
-
-
 def _write_shard(batches: Iterator[pa.RecordBatch], shard: int, out: str, path: str, length: int, rows: int, end: int) -> dict:
-    encoder = _encoder(path)
+    encoder = only(f"encoder {path}", lambda: Encoder(path))
     kind = pa.uint16() if encoder.dtype.itemsize == 2 else pa.uint32()
     schema = pa.schema([("ids", pa.list_(pa.field("item", kind, nullable=False), length)), ("mask", pa.list_(pa.field("item", pa.bool_(), nullable=False), length))], {"end_id": str(end)})
     tokens, docs = f"{out}/tokens-{shard:06d}.arrow", f"{out}/docs-{shard:06d}.arrow"
