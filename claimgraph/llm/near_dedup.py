@@ -17,18 +17,23 @@ from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from claimgraph.llm import runs
 from claimgraph.llm.text import lower_words
+from claimgraph.llm.worker_state import only
 from claimgraph.operators.components import connected_components
 from claimgraph.plans.scratch import discard, materialize
 
 #: Different fingerprints under one key beyond which its pairs are not enumerated.
 CROWDED = 512
 #: Prefix shingles in more sets of the sample than this are ordered last; of those, the commonest so many are broadcast.
-_COMMON, _HEAD = 8, 200_000
-_CHUNK = 1 << 16
+_COMMON, _HEAD = 1, 200_000
+#: Longs of a wide fingerprint; the bits in which two of 0.8 alike sets may differ, of up to ``_SMALL`` shingles and of
+#: more. They differ in 78 +- 8 of 512 (96 +- 9 where one set has four shingles and the other one more), so a pair is
+#: lost with a chance below 1e-6; sets that are half alike differ in 137 +- 10.
+_WIDE, _SMALL, _APART = 8, 32, (144, 120)
 
 
 def shingle_hashes(words: list[bytes], size: int) -> np.ndarray:
@@ -44,12 +49,7 @@ def shingle_hashes(words: list[bytes], size: int) -> np.ndarray:
 
 def simhash(hashes: list[np.ndarray]) -> np.ndarray:
     """A 64-bit fingerprint for each array: a bit is set where over half of the hashes have it. No hash: zero."""
-    counts = np.array([len(x) for x in hashes])
-    ones = np.zeros((len(hashes), 64), np.int64)
-    for i, x in enumerate(hashes):
-        for at in range(0, len(x), _CHUNK):
-            ones[i] += np.unpackbits(x[at : at + _CHUNK].astype(">u8").view(np.uint8).reshape(-1, 8), axis=1).sum(0, dtype=np.int64)
-    return np.packbits(2 * ones > counts[:, None], axis=1).reshape(-1, 8).copy().view(">u8").reshape(-1).astype(np.uint64)
+    return runs.simhash(np.concatenate([np.zeros(0, np.uint64), *hashes]), np.array([len(x) for x in hashes], np.int64))
 
 
 def fingerprints(docs: DataFrame, text: str = "text", shingle: int = 3) -> DataFrame:
@@ -143,61 +143,84 @@ def near_duplicates(docs: DataFrame, text: str = "text", shingle: int = 3, radiu
     return marked.join(labelled, "fp").select("doc_id", "fp", "component_id")
 
 
-def _set(text: str | None, shingle: int) -> np.ndarray:
-    return np.unique(shingle_hashes(lower_words(text), shingle))
+def _sets(texts: pa.Array, shingle: int) -> Iterator[list[np.ndarray]]:
+    """The set of shingles of each text, sorted hashes, by runs of texts; all words are one shingle if there are fewer."""
+    for _, run in runs.in_runs(texts):
+        every, n, out = run.shingles(shingle), np.diff(run.first), []
+        short = {k: run.shingles(k) for k in range(1, shingle) if (n == k).any()}
+        for first, k in zip(run.first.tolist(), n.tolist()):
+            out.append(np.unique(every[first : first + k - shingle + 1]) if k >= shingle else short[k][first : first + 1] if k else every[:0])
+        yield out
 
 
-def _signatures(docs: DataFrame, shingle: int) -> DataFrame:
-    """``<id, text>`` -> ``<id, sig, n>``: a hash of the set of shingles, and its size."""
+def _sketches(docs: DataFrame, shingle: int, alike: float, common: dict[int, int] | None = None, whole: bool = True) -> DataFrame:
+    """``<id, text>`` -> ``<id, sig, n, f0.., toks>``: of each set a hash, its size, a wide fingerprint and its prefix.
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for got in batches:
-            sets = [_set(t.as_py(), shingle) for t in got.column(1)]
-            sigs = pa.array([blake2b(s.tobytes(), digest_size=16).digest() for s in sets], pa.binary())
-            yield pa.record_batch([got.column(0), sigs, pa.array([len(s) for s in sets], pa.int32())], names=["id", "sig", "n"])
-
-    return docs.mapInArrow(run, "id long, sig binary, n int")
-
-
-def _prefixes(docs: DataFrame, shingle: int, alike: float, common: dict[int, int] | None = None) -> DataFrame:
-    """``<id, text>`` -> ``<tok, id, n>``: of the n shingles of a set the first n - ceil(alike n) + 1, rare ones first.
-
-    Two sets that are ``alike`` share one of those, whatever the order; the order only decides how crowded a key is.
+    Prefix: of n shingles the first n - ceil(alike n) + 1, rare ones first. Two sets that are ``alike`` share one of
+    those, whatever the order; the order only decides how crowded a key is. ``whole=False`` leaves all but it out.
     """
     shared = docs.sparkSession.sparkContext.broadcast(common or {})
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        only("near copies")
         toks = np.array(sorted(shared.value), np.uint64)
         counts = np.array([shared.value[t] for t in toks.tolist()], np.int64)
         for got in batches:
-            out, ns = [np.zeros(0, np.uint64)], []
-            for text in got.column(1):
-                x = _set(text.as_py(), shingle)
-                ns.append(len(x))
-                p = len(x) - int(np.ceil(alike * len(x) - 1e-9)) + 1 if len(x) else 0
-                if len(toks) and len(x):
-                    at = np.minimum(np.searchsorted(toks, x), len(toks) - 1)
-                    x = x[np.argsort(np.where(toks[at] == x, counts[at], 0), kind="stable")]
-                out.append(x[:p])
-            sizes = [len(x) for x in out[1:]]
-            cells = (np.concatenate(out).view(np.int64), np.repeat(got.column(0).to_numpy(), sizes), np.repeat(np.array(ns, np.int32), sizes))
-            yield pa.record_batch([pa.array(c) for c in cells], names=["tok", "id", "n"])
-
-    return docs.mapInArrow(run, "tok long, id long, n int")
+            at = 0
+            for sets in _sets(got.column(1), shingle):
+                out, ns = [np.zeros(0, np.uint64)], np.array([len(x) for x in sets], np.int64)
+                for x in sets:
+                    p = len(x) - int(np.ceil(alike * len(x) - 1e-9)) + 1 if len(x) else 0
+                    if len(toks) and len(x):
+                        spot = np.minimum(np.searchsorted(toks, x), len(toks) - 1)
+                        x = x[np.argsort(np.where(toks[spot] == x, counts[spot], 0), kind="stable")]
+                    out.append(x[:p])
+                ends = np.cumsum([len(x) for x in out])
+                prefix = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate(out).view(np.int64)))
+                ids = got.column(0).slice(at, len(sets))
+                at += len(sets)
+                if not whole:
+                    yield pa.record_batch([ids, prefix], names=["id", "toks"])
+                    continue
+                every, fps = np.concatenate([np.zeros(0, np.uint64), *sets]), []
+                for _ in _FPS:
+                    fps.append(pa.array(runs.simhash(every, ns).view(np.int64)))
+                    every = (every ^ (every >> np.uint64(31))) * np.uint64(0xD6E8FEB86659FD93)
+                    every ^= every >> np.uint64(32)
+                sigs = pa.array([blake2b(x.tobytes(), digest_size=16).digest() for x in sets], pa.binary())
+                yield pa.record_batch([ids, sigs, pa.array(ns, pa.int32()), *fps, prefix], names=["id", "sig", "n", *_FPS, "toks"])
+
+    return docs.mapInArrow(run, f"id long, sig binary, n int, {', '.join(f'{f} long' for f in _FPS)}, toks array<long>" if whole else "id long, toks array<long>")
+
+
+_FPS = [f"f{k}" for k in range(_WIDE)]
+
+
+def _side(frame: DataFrame, k: str, *columns: str) -> DataFrame:
+    return frame.select(*[F.col(c).alias(f"{c}_{k}") for c in (*columns, "n", *_FPS)])
+
+
+def _may_be_alike(a: str, b: str, alike: float) -> Column:
+    """Whether sizes and wide fingerprints of two sets allow it."""
+    apart = sum((F.bit_count(F.col(f"{f}_{a}").bitwiseXOR(F.col(f"{f}_{b}"))) for f in _FPS), F.lit(0))
+    most = F.when(F.least(f"n_{a}", f"n_{b}") <= _SMALL, _APART[0]).otherwise(_APART[1])
+    return (F.col(f"n_{a}") >= alike * F.col(f"n_{b}") - 1e-9) & (F.col(f"n_{b}") >= alike * F.col(f"n_{a}") - 1e-9) & (apart <= most)
+
+
+def _candidates(pairs: DataFrame, sketches: DataFrame, alike: float) -> DataFrame:
+    """Of the pairs ``<u, v>`` those that may be alike."""
+    met = pairs.join(_side(sketches, "v", "id"), F.col("v") == F.col("id_v")).join(_side(sketches, "u", "id"), F.col("u") == F.col("id_u"))
+    return met.where(_may_be_alike("u", "v", alike)).select("u", "v").distinct()
 
 
 def _alike_pairs(pairs: DataFrame, docs: DataFrame, shingle: int, alike: float) -> DataFrame:
-    """Of the pairs ``<u, v>`` those whose sets have a Jaccard similarity of ``alike`` or more."""
+    """Of the pairs ``<u, v>`` (distinct) those whose sets have a Jaccard similarity of ``alike`` or more, by whole texts."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last, x = None, None
         for got in batches:
+            left, right = ([x for sets in _sets(got.column(c), shingle) for x in sets] for c in (2, 3))
             near = []
-            for a, b in zip(got.column(2), got.column(3)):
-                a = a.as_py()
-                if a != last:  # pairs come sorted by u
-                    last, x = a, _set(a, shingle)
-                y = _set(b.as_py(), shingle)
+            for x, y in zip(left, right):
                 both = len(np.intersect1d(x, y, assume_unique=True))
                 near.append(both / (len(x) + len(y) - both) >= alike if len(x) + len(y) else True)
             keep = pa.array(near, pa.bool_())
@@ -207,7 +230,7 @@ def _alike_pairs(pairs: DataFrame, docs: DataFrame, shingle: int, alike: float)
     ids = pairs.select(F.col("u").alias("id")).union(pairs.select("v")).distinct()
     texts = materialize(docs.join(materialize(ids, "ids"), "id", "left_semi"), "texts")
     x, y = (texts.select(F.col("id").alias(k), F.col("text").alias(f"text_{k}")) for k in "uv")
-    both = pairs.join(y, "v").join(x.hint("merge"), "u").select("u", "v", "text_u", "text_v")
+    both = pairs.join(y, "v").join(x, "u").select("u", "v", "text_u", "text_v")
     found = materialize(both.mapInArrow(run, "u long, v long"), "alike", batch_rows=128)  # two whole texts a row
     discard(texts)
     discard(pairs)
@@ -226,49 +249,77 @@ def _settle(edges: DataFrame) -> DataFrame:
     return gone
 
 
-def _removed(docs: DataFrame, shingle: int, alike: float, crowded: int, rounds: int) -> DataFrame:
+def _reaches(a: str, b: str, alike: float) -> Column:
+    """Whether two sets may be ``alike`` of which the first shared shingle, in the common order, is this one."""
+    shared = F.ceil((F.col(f"n_{a}") + F.col(f"n_{b}")) * (alike / (1 + alike)) - 1e-9)
+    return (F.col(f"n_{a}") - F.col(f"pos_{a}") >= shared) & (F.col(f"n_{b}") - F.col(f"pos_{b}") >= shared)
+
+
+def _removed(docs: DataFrame, sketches: DataFrame, shingle: int, alike: float, rounds: int) -> DataFrame:
     """``<id, text>`` -> ``<id>``: who goes, see ``_settle``, over all pairs of sets that are ``alike``.
 
-    While keys are crowded, pairs are not listed: each key compares its least id with its other members, an id that is
-    the least of all its keys stays, and those alike to it go. What is left after that is compared pair by pair.
+    In a few rounds pairs are not listed: each key compares its least id with its other members, and those ids to which
+    others are alike with all lesser ones of their keys. Where no lesser one is alike the id stays, and those alike to it
+    go: a family goes at once, whatever its size. What is left after that is compared pair by pair.
     """
-    # what is common is learnt from a sixteenth of the texts; every text is searched
-    some = docs.where("id % 16 = 0")
-    count = materialize(_prefixes(some, shingle, alike).groupBy("tok").count().where(F.col("count") > _COMMON), "common", batch_rows=500)
-    common = {r[0] & (1 << 64) - 1: r[1] for r in count.orderBy(F.desc("count"), "tok").limit(_HEAD).collect()}
-    live, gone = _prefixes(docs, shingle, alike, common), docs.select("id").limit(0)
-    key = Window.partitionBy("tok")
+    live, gone = sketches.select(F.posexplode("toks").alias("pos", "tok"), "id", "n"), sketches.select("id").limit(0)
+    member = F.struct("id", "pos", "n")
     for left in range(rounds, -1, -1):
-        keyed = live.select("tok", "id", "n", F.min("id").over(key).alias("u"), F.max("id").over(key).alias("top"), F.count(F.lit(1)).over(key).alias("k"))
-        held = materialize(keyed.where("u < top").drop("top"), "held", batch_rows=500)
+        # pre-aggregated, then an equality join whose hot keys may be split
+        keys = live.groupBy("tok").agg(F.min(member).alias("least"), F.max("id").alias("top")).where("least.id < top")
+        keys = keys.select("tok", F.col("least.id").alias("u"), F.col("least.pos").alias("pos_u"), F.col("least.n").alias("n_u"))
+        held = materialize(live.join(keys, "tok"), "held")
         discard(live)
-        if not left or held.where(F.col("k") > crowded).isEmpty():
+        if not left:
             break
-        near = _alike_pairs(held.where("id <> u").select("u", F.col("id").alias("v")).distinct(), docs, shingle, alike)
-        stay = held.groupBy("id").agg(F.min("u").alias("least")).where("least = id").select("id")
-        out = materialize(near.join(stay, near["u"] == stay["id"], "left_semi").select(F.col("v").alias("id")).distinct(), "out")
+        named = held.withColumnsRenamed({"id": "v", "pos": "pos_v", "n": "n_v"})
+        star = named.where((F.col("v") != F.col("u")) & _reaches("u", "v", alike)).select("u", "v").distinct()
+        star = _alike_pairs(_candidates(star, sketches, alike), docs, shingle, alike)
+        heads = materialize(star.select("u").distinct(), "heads")
+        mine = named.drop("u", "pos_u", "n_u").join(heads.withColumnRenamed("u", "v"), "v", "left_semi")
+        before = held.select("tok", *[F.col(c).alias(f"{c}_y") for c in ("id", "pos", "n")])
+        lesser = mine.join(before, "tok").where((F.col("id_y") < F.col("v")) & _reaches("y", "v", alike)).select(F.col("id_y").alias("u"), "v").distinct()
+        follow = _alike_pairs(_candidates(lesser, sketches, alike), docs, shingle, alike).select(F.col("v").alias("u")).distinct()
+        stay = heads.join(follow, "u", "left_anti")
+        out = materialize(star.join(stay, "u", "left_semi").select(F.col("v").alias("id")).distinct(), "out")
         gone = gone.union(out)
-        live = materialize(held.join(materialize(stay.union(out), "settled"), "id", "left_anti").select("tok", "id", "n"), "live")
+        # an id that is the least of all its keys has met all their members
+        done = held.groupBy("id").agg(F.min("u").alias("first")).where("first = id").select("id")
+        live = materialize(held.join(materialize(done.union(out), "settled"), "id", "left_anti").select("tok", "id", "pos", "n"), "live")
         discard(held)
-    a, b = (held.select("tok", F.col("id").alias(k), F.col("n").alias(f"n_{k}")) for k in "uv")
-    pairs = a.join(b, "tok").where(f"u < v AND n_u >= {alike} * n_v - 1e-9 AND n_v >= {alike} * n_u - 1e-9").select("u", "v").distinct()
+    # fingerprints are compared where the pairs are made, so that none is listed that can't be alike
+    drawn = materialize(held.select("tok", "id", "pos").join(sketches.drop("toks"), "id"), "drawn")
+    a, b = (_side(drawn, k, "id", "pos", "tok") for k in "ab")
+    # a is the smaller set, and needs less of its prefix
+    a = a.where(F.col("n_a") - F.col("pos_a") >= F.ceil(F.col("n_a") * (2 * alike / (1 + alike)) - 1e-9))
+    lesser = (F.col("n_a") < F.col("n_b")) | ((F.col("n_a") == F.col("n_b")) & (F.col("id_a") < F.col("id_b")))
+    met = a.join(b, (F.col("tok_a") == F.col("tok_b")) & lesser & (F.col("id_a") != F.col("id_b")) & _reaches("a", "b", alike) & _may_be_alike("a", "b", alike))
+    pairs = met.select(F.least("id_a", "id_b").alias("u"), F.greatest("id_a", "id_b").alias("v")).distinct()
     return gone.union(_settle(materialize(_alike_pairs(pairs, docs, shingle, alike), "edges")))
 
 
-def drop_near_copies(docs: DataFrame, text: str = "text", shingle: int = 5, alike: float = 0.8, crowded: int = CROWDED, rounds: int = 8) -> DataFrame:
+def drop_near_copies(docs: DataFrame, text: str = "text", shingle: int = 5, alike: float = 0.8, rounds: int = 2) -> DataFrame:
     """``docs`` without near copies, all columns as they came.
 
     In the order of doc_ids, a document goes if its set of shingles has a Jaccard similarity of ``alike`` or more to
-    that of a document that stays; so no two that stay are near copies. All pairs are found, without a fingerprint.
+    that of a document that stays; so no two that stay are near copies. Candidates share a shingle of their prefixes,
+    which all pairs at ``alike`` do; wide fingerprints pass over most that are not, and whole texts are verified.
     Rows that repeat a doc_id count as one document with several texts and stay or go together; a null doc_id stays.
-    Texts without words are copies of one another.
+    Null texts are empty, and texts without words are copies of one another. Extra columns may have any name.
     """
     keyed = docs.select(F.col("doc_id").cast("long").alias("id"), F.col(text).cast("string").alias("text")).where("id is not null")
-    marked = materialize(_signatures(keyed, shingle), "sets", batch_rows=500)
-    reps = marked.groupBy("sig").agg(F.min("id").alias("rep"))
+    # what is common is learnt from a sixteenth of the texts; every text is searched
+    some = _sketches(keyed.where("id % 16 = 0"), shingle, alike, whole=False).select(F.explode("toks").alias("tok"))
+    count = materialize(some.groupBy("tok").count().where(F.col("count") > _COMMON), "common", batch_rows=500)
+    common = {r[0] & (1 << 64) - 1: r[1] for r in count.orderBy(F.desc("count"), "tok").limit(_HEAD).collect()}
+    sketches = materialize(_sketches(keyed, shingle, alike, common), "sketches", batch_rows=500)
+    reps = sketches.groupBy("sig").agg(F.min("id").alias("rep"))
     # exact copies of a lesser id are settled here, unless the id has another text as well
-    same = marked.join(reps, "sig").groupBy("id").agg(F.min(F.col("id") != F.col("rep")).alias("every"), F.max(F.col("id") != F.col("rep")).alias("any"))
+    same = sketches.select("id", "sig").join(reps, "sig").groupBy("id").agg(F.min(F.col("id") != F.col("rep")).alias("every"), F.max(F.col("id") != F.col("rep")).alias("any"))
     same = materialize(same.where("any"), "copies")
-    gone = _removed(keyed.join(same.where("every").select("id"), "id", "left_anti"), shingle, alike, crowded, rounds)
-    gone = materialize(same.select("id").union(gone).distinct().withColumnRenamed("id", "_id"), "gone")
-    return docs.join(gone, docs["doc_id"].cast("long") == gone["_id"], "left_anti")
+    rest = sketches.drop("sig").join(same.where("every").select("id"), "id", "left_anti")
+    gone = _removed(keyed, rest, shingle, alike, rounds)
+    gone = materialize(same.select("id").union(gone).distinct(), "gone")
+    discard(sketches)
+    out = docs.alias("docs").join(gone.alias("gone"), F.col("docs.doc_id").cast("long") == F.col("gone.id"), "left_anti")
+    return out
