@@ -118,8 +118,8 @@ class Encoder:
         return np.frombuffer(b"".join(out), self.dtype)
 
 
-def _write_shard(batches: Iterator[pa.RecordBatch], shard: int, out: str, path: str, length: int, rows: int, end: int) -> dict:
-    encoder = only(f"encoder {path}", lambda: Encoder(path))
+def _write_shard(batches: Iterator[pa.RecordBatch], shard: int, out: str, path: str, length: int, rows: int, end: int, kept: int) -> dict:
+    encoder = only(f"encoder {path} {kept}", lambda: Encoder(path, kept))
     kind = pa.uint16() if encoder.dtype.itemsize == 2 else pa.uint32()
     schema = pa.schema([("ids", pa.list_(pa.field("item", kind, nullable=False), length)), ("mask", pa.list_(pa.field("item", pa.bool_(), nullable=False), length))], {"end_id": str(end)})
     tokens, docs = f"{out}/tokens-{shard:06d}.arrow", f"{out}/docs-{shard:06d}.arrow"
@@ -157,12 +157,12 @@ def _write_shard(batches: Iterator[pa.RecordBatch], shard: int, out: str, path:
     return {"shard": shard, "n_docs": n_docs, "n_tokens": n_tokens, "tokens": tokens, "docs": docs}
 
 
-def write_tokens(docs: DataFrame, tokenizer_path: str, out: str | None = None, text: str = "text", length: int = LENGTH, rows: int = ROWS, end: int = END) -> DataFrame:
+def write_tokens(docs: DataFrame, tokenizer_path: str, out: str | None = None, text: str = "text", length: int = LENGTH, rows: int = ROWS, end: int = END, kept: int = KEPT) -> DataFrame:
     """Write ``docs`` (``doc_id`` an integer, ``text``) and return the manifest, one row a shard, in id order.
 
     Null texts count as empty and give the end id alone; a null doc_id comes first; rows that repeat a doc_id follow
     one another in the order of a hash of their text. An empty table gives no shard. Extra columns are not read. Only
-    ids and texts are shuffled, once; a task holds one batch of rows and one of sequences.
+    ids and texts are shuffled, once; a task holds one batch of rows and one of sequences, a worker ``kept`` pieces.
     """
     out = out or new_path(docs.sparkSession, "tokens")
 
@@ -173,7 +173,7 @@ def write_tokens(docs: DataFrame, tokenizer_path: str, out: str | None = None, t
 
         first = next((b for b in batches if b.num_rows), None)
         if first is not None:
-            got = _write_shard(chain([first], batches), TaskContext.get().partitionId(), out, tokenizer_path, length, rows, end)
+            got = _write_shard(chain([first], batches), TaskContext.get().partitionId(), out, tokenizer_path, length, rows, end, kept)
             yield pa.RecordBatch.from_pylist([got], pa.schema([("shard", pa.int32()), ("n_docs", pa.int64()), ("n_tokens", pa.int64()), ("tokens", pa.string()), ("docs", pa.string())]))
 
     rows_in = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty(text).alias("text"))
