@@ -157,7 +157,7 @@ def _sketches(docs: DataFrame, shingle: int, alike: float, common: dict[int, int
     """``<id, text>`` -> ``<id, sig, n, f0.., toks>``: of each set a hash, its size, a wide fingerprint and its prefix.
 
     Prefix: of n shingles the first n - ceil(alike n) + 1, rare ones first. Two sets that are ``alike`` share one of
-    those, whatever the order; the order only decides how crowded a key is. ``whole=False`` leaves all but it out.
+    those, whatever the order; the order only decides how crowded a key is. ``whole=False``: the sets alone, ``<id, toks>``.
     """
     shared = docs.sparkSession.sparkContext.broadcast(common or {})
 
@@ -174,7 +174,7 @@ def _sketches(docs: DataFrame, shingle: int, alike: float, common: dict[int, int
                     if len(toks) and len(x):
                         spot = np.minimum(np.searchsorted(toks, x), len(toks) - 1)
                         x = x[np.argsort(np.where(toks[spot] == x, counts[spot], 0), kind="stable")]
-                    out.append(x[:p])
+                    out.append(x[:p] if whole else x)
                 ends = np.cumsum([len(x) for x in out])
                 prefix = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate(out).view(np.int64)))
                 ids = got.column(0).slice(at, len(sets))
@@ -255,10 +255,10 @@ def _reaches(a: str, b: str, alike: float) -> Column:
     return (F.col(f"n_{a}") - F.col(f"pos_{a}") >= shared) & (F.col(f"n_{b}") - F.col(f"pos_{b}") >= shared)
 
 
-def _removed(docs: DataFrame, sketches: DataFrame, shingle: int, alike: float, rounds: int) -> DataFrame:
+def _removed(docs: DataFrame, sketches: DataFrame, families: DataFrame, shingle: int, alike: float, rounds: int) -> DataFrame:
     """``<id, text>`` -> ``<id>``: who goes, see ``_settle``, over all pairs of sets that are ``alike``.
 
-    In a few rounds pairs are not listed: each key compares its least id with its other members, and those ids to which
+    ``families<u, v>``: candidates from SimHash, a document and the least of its family; they are verified first. In a few rounds pairs are not listed: each key compares its least id with its other members, and those ids to which
     others are alike with all lesser ones of their keys. Where no lesser one is alike the id stays, and those alike to it
     go: a family goes at once, whatever its size. What is left after that is compared pair by pair.
     """
@@ -273,7 +273,8 @@ def _removed(docs: DataFrame, sketches: DataFrame, shingle: int, alike: float, r
         if not left:
             break
         named = held.withColumnsRenamed({"id": "v", "pos": "pos_v", "n": "n_v"})
-        star = named.where((F.col("v") != F.col("u")) & _reaches("u", "v", alike)).select("u", "v").distinct()
+        star = named.where((F.col("v") != F.col("u")) & _reaches("u", "v", alike)).select("u", "v")
+        star = (star.union(families) if left == rounds else star).distinct()
         star = _alike_pairs(_candidates(star, sketches, alike), docs, shingle, alike)
         heads = materialize(star.select("u").distinct(), "heads")
         mine = named.drop("u", "pos_u", "n_u").join(heads.withColumnRenamed("u", "v"), "v", "left_semi")
@@ -302,13 +303,15 @@ def drop_near_copies(docs: DataFrame, text: str = "text", shingle: int = 5, alik
     """``docs`` without near copies, all columns as they came.
 
     In the order of doc_ids, a document goes if its set of shingles has a Jaccard similarity of ``alike`` or more to
-    that of a document that stays; so no two that stay are near copies. Candidates share a shingle of their prefixes,
-    which all pairs at ``alike`` do; wide fingerprints pass over most that are not, and whole texts are verified.
+    that of a document that stays; so no two that stay are near copies. Candidates are the families of SimHash
+    (``near_duplicates``) and, for what lies beyond its radius, those that share a shingle of their prefixes, which all
+    pairs at ``alike`` do; wide fingerprints pass over most that are not, and whole texts are verified.
     Rows that repeat a doc_id count as one document with several texts and stay or go together; a null doc_id stays.
     Null texts are empty, and texts without words are copies of one another. Extra columns may have any name.
     """
     keyed = docs.select(F.col("doc_id").cast("long").alias("id"), F.col(text).cast("string").alias("text")).where("id is not null")
-    # what is common is learnt from a sixteenth of the texts; every text is searched
+    # what is common is learnt from whole sets of a sixteenth of the texts, as any shingle may come into a prefix once
+    # commoner ones are put behind it; every text is searched
     some = _sketches(keyed.where("id % 16 = 0"), shingle, alike, whole=False).select(F.explode("toks").alias("tok"))
     count = materialize(some.groupBy("tok").count().where(F.col("count") > _COMMON), "common", batch_rows=500)
     common = {r[0] & (1 << 64) - 1: r[1] for r in count.orderBy(F.desc("count"), "tok").limit(_HEAD).collect()}
@@ -318,7 +321,10 @@ def drop_near_copies(docs: DataFrame, text: str = "text", shingle: int = 5, alik
     same = sketches.select("id", "sig").join(reps, "sig").groupBy("id").agg(F.min(F.col("id") != F.col("rep")).alias("every"), F.max(F.col("id") != F.col("rep")).alias("any"))
     same = materialize(same.where("any"), "copies")
     rest = sketches.drop("sig").join(same.where("every").select("id"), "id", "left_anti")
-    gone = _removed(keyed, rest, shingle, alike, rounds)
+    found = near_duplicates(keyed.withColumnRenamed("id", "doc_id")).where("doc_id <> component_id")
+    families = found.select(F.col("component_id").alias("u"), F.col("doc_id").alias("v")).join(same.where("every").select(F.col("id").alias("v")), "v", "left_anti")
+    families = materialize(families.select("u", "v").distinct(), "families")
+    gone = _removed(keyed, rest, families, shingle, alike, rounds)
     gone = materialize(same.select("id").union(gone).distinct(), "gone")
     discard(sketches)
     out = docs.alias("docs").join(gone.alias("gone"), F.col("docs.doc_id").cast("long") == F.col("gone.id"), "left_anti")
