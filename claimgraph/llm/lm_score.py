@@ -115,37 +115,43 @@ def probabilities(grams: DataFrame) -> DataFrame:
 def escaped(need: DataFrame, grams: DataFrame, order: int = ORDER) -> DataFrame:
     """``<gram>`` (distinct) that the top order has not seen -> ``<gram, log>``: down the orders, exclusions included.
 
-    The counts of a lower order are sums of the next higher one's. Only contexts that are asked for are gathered. The
-    orders 0 and 1 have 65,792 counts at most and are broadcast, as every row asks for them.
+    The counts of a lower order are sums of the next higher one's. Only contexts that are asked for are gathered, and
+    only symbols that still escape go on to the next order. Each order is a plan of its own, written before the next
+    one begins: the driver holds the plan, stages and metrics of one order at a time. The orders 0 and 1 have 65,792
+    counts at most and are broadcast, as every row asks for them.
     """
-    levels, tables = {order: grams.select("gram", "n")}, []
-    for h in range(order - 1, -1, -1):
-        levels[h] = materialize(levels[h + 1].groupBy(_low(F.col("gram"), h).alias("gram")).agg(F.sum("n").alias("n")), "level")
-    for h, level in levels.items():
+    level = grams.select("gram", "n")
+    # log so far; symbols of the context above and what they count here, which are excluded
+    left = need.select("gram", F.lit(0.0).alias("log"), F.lit(0).cast("long").alias("up"), F.lit(0).cast("long").alias("shadow"))
+    priced = []
+    for h in range(order, -1, -1):
         small = F.broadcast if h < 2 else lambda df: df
-        asked = need.select("gram", _low(F.col("gram"), h).alias("at")).withColumn("ctx", F.shiftright("at", 8))
+        asked = left.withColumn("at", _low(F.col("gram"), h)).withColumn("ctx", F.shiftright("at", 8))
         inside = level.withColumn("ctx", F.shiftright("gram", 8)).join(asked.select("ctx").distinct(), "ctx", "left_semi")
         if h:
             # what the symbols of a context count in the context one byte shorter
-            below = levels[h - 1].select(F.col("gram").alias("_low"), F.col("n").alias("_n"))
+            low = materialize(level.groupBy(_low(F.col("gram"), h - 1).alias("gram")).agg(F.sum("n").alias("n")), "level")
+            below = low.select(F.col("gram").alias("_low"), F.col("n").alias("_n"))
             inside = inside.join(F.broadcast(below) if h < 3 else below, _low(F.col("gram"), h - 1) == F.col("_low"))
         else:
-            inside = inside.withColumn("_n", F.lit(0))
-        contexts = inside.groupBy("ctx").agg(F.sum("n").alias(f"total{h}"), F.count(F.lit(1)).alias(f"kinds{h}"), F.sum("_n").alias(f"shadow{h}"))
-        seen = level.select(F.col("gram").alias("at"), F.col("n").alias(f"n{h}"))
-        tables.append(asked.join(small(seen), "at", "left").join(small(contexts), "ctx", "left").drop("at", "ctx"))
-    every = reduce(lambda a, b: a.join(b, "gram"), tables)
-    log, done, above = F.lit(0.0), F.lit(False), None
-    for h in range(order, -1, -1):
-        known, kinds, total = F.col(f"total{h}").isNotNull(), F.col(f"kinds{h}"), F.col(f"total{h}")
-        if above is not None:
-            kinds = kinds - F.coalesce(F.col(f"kinds{above}"), F.lit(0))
-            total = total - F.coalesce(F.col(f"shadow{above}"), F.lit(0))
-        share = F.when(F.col(f"n{h}").isNotNull(), F.log10(F.col(f"n{h}") / (total + kinds))).when(kinds > 0, F.log10(kinds / (total + kinds)))
-        log = log + F.when(~done & known, F.coalesce(share, F.lit(0.0))).otherwise(0.0)
-        done, above = done | F.col(f"n{h}").isNotNull(), h
-    unseen = F.greatest(F.lit(1), 256 - F.coalesce("kinds0", F.lit(0)))
-    return every.select("gram", (log - F.when(done, F.lit(0.0)).otherwise(F.log10(unseen))).alias("log"))
+            inside = inside.withColumn("_n", F.lit(0).cast("long"))
+        contexts = inside.groupBy("ctx").agg(F.sum("n").alias("_total"), F.count(F.lit(1)).alias("_kinds"), F.sum("_n").alias("_shadow"))
+        seen = level.select(F.col("gram").alias("at"), F.col("n").alias("_seen"))
+        found = asked.join(small(seen), "at", "left").join(small(contexts), "ctx", "left")
+        kinds, total, own = F.col("_kinds") - F.col("up"), F.col("_total") - F.col("shadow"), F.col("_seen")
+        share = F.when(own.isNotNull(), F.log10(own / (total + kinds))).when(kinds > 0, F.log10(kinds / (total + kinds)))
+        told = found.select(
+            "gram", (F.col("log") + F.when(F.col("_total").isNotNull(), F.coalesce(share, F.lit(0.0))).otherwise(0.0)).alias("log"), own.isNotNull().alias("done"),
+            F.coalesce("_kinds", F.lit(0)).cast("long").alias("up"), F.coalesce("_shadow", F.lit(0)).cast("long").alias("shadow"),
+        )
+        told = materialize(told, "escapes")
+        priced.append(told.where("done").select("gram", "log"))
+        left = told.where("not done").drop("done")
+        if h:
+            level = low
+    unseen = F.greatest(F.lit(1), 256 - F.col("up"))
+    priced.append(left.select("gram", (F.col("log") - F.log10(unseen)).alias("log")))
+    return reduce(lambda a, b: a.union(b), priced)
 
 
 def adaptive_score(text: str | None, order: int = ORDER) -> float:

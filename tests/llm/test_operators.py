@@ -340,6 +340,15 @@ def test_scores_are_those_of_plain_partial_matching(spark, most):
         assert nothing[3] == pytest.approx(-math.log10(256)) and nothing[5] == pytest.approx(-10 * math.log10(256))
 
 
+def test_the_orders_of_escapes_are_plans_of_their_own(spark):
+    """One plan over all orders took more than 1500 MB of a driver, whatever the input."""
+    grams = spark.createDataFrame([(0x0A0A0A0A0A61, 2), (0x0A0A0A0A6162, 1), (0x0A0A0A61620A, 1)], "gram long, n long")
+    priced = lm_score.escaped(spark.createDataFrame([(0x0A0A0A0A6163,), (0x0A0A0A0A0A62,)], "gram long"), grams)
+    plan = priced._jdf.queryExecution().optimizedPlan().toString()
+    assert "Join" not in plan and "Aggregate" not in plan
+    assert {r["gram"] for r in priced.collect()} == {0x0A0A0A0A6163, 0x0A0A0A0A0A62}
+
+
 def test_base_score_is_exact(odd, none):
     import math
 
