@@ -8,6 +8,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from claimgraph.operators import blocks
 from claimgraph.operators.components import connected_components
 from claimgraph.operators.graph import edges
 
@@ -34,8 +35,7 @@ def linked_pairs(records: DataFrame, attrs: tuple[str, ...] = ("n", "p", "a"), l
 
 def threshold_link(records: DataFrame, attrs: tuple[str, ...] = ("n", "p", "a"), link: float = 0.85) -> DataFrame:
     """``<block, entity, attr, rep>``: linked records, transitively, are an entity; entity: its least record."""
-    found = connected_components(linked_pairs(records, attrs, link).select(F.col("rec_a").alias("u"), F.col("rec_b").alias("v")))
-    whole = records.join(found, F.col("rec_id") == F.col("id"), "left").withColumn("entity", F.coalesce("component", "rec_id"))
+    whole = blocks.link(records, attrs, least=link, extent=EXTENT, cut=CUT)
     cells = F.explode(F.array(*[F.struct(F.lit(x).alias("attr"), F.col(x).cast("string").alias("rep")) for x in attrs])).alias("c")
     return whole.select("block", "entity", "source", cells).select("block", "entity", "source", "c.*").where("rep is not null").distinct()
 
@@ -70,9 +70,14 @@ def link_text(reps: DataFrame, pairs: DataFrame, link: float = 0.85) -> DataFram
 
 def link_vote(records: DataFrame, attrs: tuple[str, ...] = ("n", "p", "a"), link: float = 0.85) -> DataFrame:
     """``<block, entity, attr, rep, n_src>``: per entity and attribute the value most sources give; ties: the least."""
-    votes = threshold_link(records, attrs, link).groupBy("block", "entity", "attr", "rep").agg(F.count_distinct("source").alias("n_src"))
+    return votes(threshold_link(records, attrs, link))
+
+
+def votes(linked: DataFrame) -> DataFrame:
+    """``link_vote`` of the rows of ``threshold_link``, of which each source has a value of an entity once."""
+    counted = linked.groupBy("block", "entity", "attr", "rep").agg(F.count("source").alias("n_src"))
     top = Window.partitionBy("block", "entity", "attr").orderBy(F.col("n_src").desc(), "rep")
-    return votes.withColumn("r", F.row_number().over(top)).where("r = 1").drop("r")
+    return counted.withColumn("r", F.row_number().over(top)).where("r = 1").drop("r")
 
 
 def support_fuse(records: DataFrame, attrs: tuple[str, ...] = ("n", "p", "a")) -> DataFrame:
@@ -97,6 +102,5 @@ def fuse_entities(fused: DataFrame) -> DataFrame:
     """Keys that take one value share an entity, over all attributes: ``<block, entity, attr, rep>``."""
     key = F.xxhash64("block", F.lit("key"), "key")
     value = F.xxhash64("block", "attr", "rep")
-    found = connected_components(fused.select(key.alias("u"), value.alias("v")))
-    named = fused.join(found, key == F.col("id")).select("block", F.col("component").alias("entity"), "key", "attr", "rep")
+    named = blocks.join_ends(fused.select("block", "key", "attr", "rep", key.alias("u"), value.alias("v"))).withColumnRenamed("component", "entity")
     return named.select("block", "entity", F.lit("n").alias("attr"), F.col("key").alias("rep")).union(named.select("block", "entity", "attr", "rep")).distinct()

@@ -1,10 +1,11 @@
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from claimgraph import catalogue
-from claimgraph.operators import blocks, distance, graph, metrics
+from claimgraph.operators import baselines, blocks, components, distance, graph, metrics
 from claimgraph.sources import claims
 
 SF = "/root/testdata/sf0.001"
@@ -43,3 +44,47 @@ def test_distances_take_one_shuffle_of_the_records(spark, name):
 def test_draws_of_listings_are_not_repeated(spark):
     plan = claims.listings(spark, SF).select(F.sum("n"), F.sum("p"), F.sum("a"), F.sum("p_kind"))._jdf.queryExecution().optimizedPlan().toString()
     assert plan.count("md5") <= 15
+
+
+def _records(spark):
+    rng = random.Random(3)
+    rows = [(b, 100 * b + i, rng.randrange(5), rng.choice([None, 10, 400_000, 900_000, 5_000_000]), rng.choice([None, 1, 2]), rng.choice([None, 7, 300_000, 8_000_000])) for b in range(12) for i in range(rng.choice([1, 2, 9, 40]))]
+    return spark.createDataFrame(rows, "block long, rec_id long, source long, n long, p long, a long").repartition(3)
+
+
+def test_records_are_linked_without_rounds_of_joins(spark, monkeypatch):
+    r = _records(spark)
+    found = components.connected_components(baselines.linked_pairs(r).select(F.col("rec_a").alias("u"), F.col("rec_b").alias("v")))
+    least = dict(found.collect())
+    want = {x["rec_id"]: least.get(x["rec_id"], x["rec_id"]) for x in r.collect()}
+    monkeypatch.setattr(components, "materialize", None)
+    assert {x["rec_id"]: x["entity"] for x in blocks.link(r).collect()} == want
+    cells = {(want[x["rec_id"]], x["source"], c, str(x[c])) for x in r.collect() for c in "npa" if x[c] is not None}
+    assert {(x["entity"], x["source"], x["attr"], x["rep"]) for x in baselines.threshold_link(r).collect()} == cells
+
+
+def test_large_blocks_are_linked_record_by_record():
+    x = np.random.default_rng(1).permutation(np.arange(300) * 200_000.0)
+    x[::7], rec = np.nan, np.arange(300)[::-1].copy()
+    how = {"exact": [False, True], "link": 0.85, "extent": 1e7, "cut": 0.95}
+    values = [x, np.where(x > 3e7, 1.0, 2.0)]
+    whole = blocks._components(rec, values, **how)
+    assert len(set(whole)) < 300 and (whole == blocks._components(rec, values, whole=4, **how)).all()
+
+
+def test_fused_entities_without_rounds_of_joins(spark, monkeypatch):
+    fused = baselines.support_fuse(_records(spark)).cache()
+    key, value = F.xxhash64("block", F.lit("key"), "key"), F.xxhash64("block", "attr", "rep")
+    least = dict(components.connected_components(fused.select(key.alias("u"), value.alias("v"))).collect())
+    want = {(least[x["u"]], x["rep"]) for x in fused.select(key.alias("u"), "rep").collect()}
+    monkeypatch.setattr(components, "materialize", None)
+    got = baselines.fuse_entities(fused)
+    assert {(x["entity"], x["rep"]) for x in got.where("attr <> 'n'").collect()} == want
+
+
+def test_measures_of_pairs_are_those_of_joins(spark):
+    mine = spark.createDataFrame([(1, 1, "n", "x"), (1, 1, "p", "y"), (1, 2, "n", "x"), (1, 2, "p", "y"), (2, 1, "n", "x"), (2, 1, "a", "x"), (2, 3, "n", "z")], "block long, entity long, attr string, rep string")
+    gold = spark.createDataFrame([(1, 9, "n", "x"), (1, 9, "p", "y"), (1, 9, "p", "z"), (2, 1, "n", "z"), (2, 1, "a", "x"), (3, 1, "a", "x")], mine.schema)
+    for left, right in ((mine, gold), (gold, mine), (mine, gold.limit(0)), (mine.limit(0), gold)):
+        got = {x["measure"]: (x["p"], x["r"], x["f"]) for x in metrics.matchings(left, right).collect()}
+        assert got == {f"n-{a}": tuple(metrics.matching(left, right, "n", a).first()) for a in "pa"}
