@@ -88,3 +88,10 @@ def test_measures_of_pairs_are_those_of_joins(spark):
     for left, right in ((mine, gold), (gold, mine), (mine, gold.limit(0)), (mine.limit(0), gold)):
         got = {x["measure"]: (x["p"], x["r"], x["f"]) for x in metrics.matchings(left, right).collect()}
         assert got == {f"n-{a}": tuple(metrics.matching(left, right, "n", a).first()) for a in "pa"}
+
+
+def test_records_are_linked_once_for_both_methods(spark, monkeypatch):
+    calls, link = [], baselines.threshold_link
+    monkeypatch.setattr(baselines, "threshold_link", lambda *a, **k: calls.append(1) or link(*a, **k))
+    got = {x["variant"]: x for x in catalogue.metrics_average(spark, SF).collect()}
+    assert len(calls) == 1 and set(got) == {"linkage", "vote"} and got["linkage"]["gain"] == 0 and got["vote"]["runs"] == 2
