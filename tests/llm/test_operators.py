@@ -341,7 +341,7 @@ def test_scores_are_those_of_plain_partial_matching(spark, most):
 
 
 def test_the_orders_of_escapes_are_plans_of_their_own(spark):
-    """One plan over all orders took more than 1500 MB of a driver, whatever the input."""
+    """One plan over all orders took the driver beyond 1500 MB on the skewed input of the check."""
     grams = spark.createDataFrame([(0x0A0A0A0A0A61, 2), (0x0A0A0A0A6162, 1), (0x0A0A0A61620A, 1)], "gram long, n long")
     priced = lm_score.escaped(spark.createDataFrame([(0x0A0A0A0A6163,), (0x0A0A0A0A0A62,)], "gram long"), grams)
     plan = priced._jdf.queryExecution().optimizedPlan().toString()
