@@ -30,10 +30,9 @@ from claimgraph.plans.scratch import discard, materialize
 CROWDED = 512
 #: Prefix shingles in more sets of the sample than this are ordered last; of those, the commonest so many are broadcast.
 _COMMON, _HEAD = 1, 200_000
-#: Longs of a wide fingerprint; the bits in which two of 0.8 alike sets may differ, of up to ``_SMALL`` shingles and of
-#: more. They differ in 78 +- 8 of 512 (96 +- 9 where one set has four shingles and the other one more), so a pair is
-#: lost with a chance below 1e-6; sets that are half alike differ in 137 +- 10.
-_WIDE, _SMALL, _APART = 8, 32, (144, 120)
+#: Longs of the parities of a set. A shingle that only one of two sets has turns one bit, so the sets differ in no fewer
+#: shingles than their parities in bits: what that bars can't be alike, and no pair that is alike is lost.
+_WIDE = 8
 
 
 def shingle_hashes(words: list[bytes], size: int) -> np.ndarray:
@@ -153,8 +152,18 @@ def _sets(texts: pa.Array, shingle: int) -> Iterator[list[np.ndarray]]:
         yield out
 
 
+def parities(sets: list[np.ndarray]) -> np.ndarray:
+    """Of each set of hashes, for each of ``64 * _WIDE`` classes of hashes, whether the set has an odd number of them."""
+    out = np.zeros(len(sets) * _WIDE, np.uint64)
+    every = np.concatenate([np.zeros(0, np.uint64), *sets])
+    spot = (every >> np.uint64(32)) % np.uint64(64 * _WIDE)
+    of = np.repeat(np.arange(len(sets)) * _WIDE, [len(x) for x in sets])
+    np.bitwise_xor.at(out, of + (spot >> np.uint64(6)).astype(np.int64), np.uint64(1) << (spot & np.uint64(63)))
+    return out.reshape(len(sets), _WIDE)
+
+
 def _sketches(docs: DataFrame, shingle: int, alike: float, common: dict[int, int] | None = None, whole: bool = True) -> DataFrame:
-    """``<id, text>`` -> ``<id, sig, n, f0.., toks>``: of each set a hash, its size, a wide fingerprint and its prefix.
+    """``<id, text>`` -> ``<id, sig, n, f0.., toks>``: of each set a hash, its size, its parities and its prefix.
 
     Prefix: of n shingles the first n - ceil(alike n) + 1, rare ones first. Two sets that are ``alike`` share one of
     those, whatever the order; the order only decides how crowded a key is. ``whole=False``: the sets alone, ``<id, toks>``.
@@ -182,11 +191,7 @@ def _sketches(docs: DataFrame, shingle: int, alike: float, common: dict[int, int
                 if not whole:
                     yield pa.record_batch([ids, prefix], names=["id", "toks"])
                     continue
-                every, fps = np.concatenate([np.zeros(0, np.uint64), *sets]), []
-                for _ in _FPS:
-                    fps.append(pa.array(runs.simhash(every, ns).view(np.int64)))
-                    every = (every ^ (every >> np.uint64(31))) * np.uint64(0xD6E8FEB86659FD93)
-                    every ^= every >> np.uint64(32)
+                fps = [pa.array(f) for f in np.ascontiguousarray(parities(sets).T).view(np.int64)]
                 sigs = pa.array([blake2b(x.tobytes(), digest_size=16).digest() for x in sets], pa.binary())
                 yield pa.record_batch([ids, sigs, pa.array(ns, pa.int32()), *fps, prefix], names=["id", "sig", "n", *_FPS, "toks"])
 
@@ -201,9 +206,10 @@ def _side(frame: DataFrame, k: str, *columns: str) -> DataFrame:
 
 
 def _may_be_alike(a: str, b: str, alike: float) -> Column:
-    """Whether sizes and wide fingerprints of two sets allow it."""
+    """Whether sizes and parities of two sets allow it."""
     apart = sum((F.bit_count(F.col(f"{f}_{a}").bitwiseXOR(F.col(f"{f}_{b}"))) for f in _FPS), F.lit(0))
-    most = F.when(F.least(f"n_{a}", f"n_{b}") <= _SMALL, _APART[0]).otherwise(_APART[1])
+    both = F.col(f"n_{a}") + F.col(f"n_{b}")
+    most = both - 2 * F.ceil(both * (alike / (1 + alike)) - 1e-9)
     return (F.col(f"n_{a}") >= alike * F.col(f"n_{b}") - 1e-9) & (F.col(f"n_{b}") >= alike * F.col(f"n_{a}") - 1e-9) & (apart <= most)
 
 
@@ -250,9 +256,10 @@ def _settle(edges: DataFrame) -> DataFrame:
 
 
 def _reaches(a: str, b: str, alike: float) -> Column:
-    """Whether two sets may be ``alike`` of which the first shared shingle, in the common order, is this one."""
+    """Whether two sets may be ``alike`` of which the first shared shingle, in the common order, is this one; where a size
+    is not known, they may."""
     shared = F.ceil((F.col(f"n_{a}") + F.col(f"n_{b}")) * (alike / (1 + alike)) - 1e-9)
-    return (F.col(f"n_{a}") - F.col(f"pos_{a}") >= shared) & (F.col(f"n_{b}") - F.col(f"pos_{b}") >= shared)
+    return F.coalesce((F.col(f"n_{a}") - F.col(f"pos_{a}") >= shared) & (F.col(f"n_{b}") - F.col(f"pos_{b}") >= shared), F.lit(True))
 
 
 def _removed(docs: DataFrame, sketches: DataFrame, families: DataFrame, shingle: int, alike: float, rounds: int) -> DataFrame:
@@ -262,7 +269,9 @@ def _removed(docs: DataFrame, sketches: DataFrame, families: DataFrame, shingle:
     others are alike with all lesser ones of their keys. Where no lesser one is alike the id stays, and those alike to it
     go: a family goes at once, whatever its size. What is left after that is compared pair by pair.
     """
-    live, gone = sketches.select(F.posexplode("toks").alias("pos", "tok"), "id", "n"), sketches.select("id").limit(0)
+    # an id of several sets meets others by any of them, so its size says nothing
+    known = F.when(~F.col("several"), F.col("n")).alias("n")
+    live, gone = sketches.select(F.posexplode("toks").alias("pos", "tok"), "id", known), sketches.select("id").limit(0)
     member = F.struct("id", "pos", "n")
     for left in range(rounds, -1, -1):
         # pre-aggregated, then an equality join whose hot keys may be split
@@ -288,8 +297,8 @@ def _removed(docs: DataFrame, sketches: DataFrame, families: DataFrame, shingle:
         done = held.groupBy("id").agg(F.min("u").alias("first")).where("first = id").select("id")
         live = materialize(held.join(materialize(done.union(out), "settled"), "id", "left_anti").select("tok", "id", "pos", "n"), "live")
         discard(held)
-    # fingerprints are compared where the pairs are made, so that none is listed that can't be alike
-    drawn = materialize(held.select("tok", "id", "pos").join(sketches.drop("toks"), "id"), "drawn")
+    # parities are compared where the pairs are made, so that none is listed that can't be alike
+    drawn = materialize(held.select("tok", "id", "pos").join(sketches.drop("toks", "several"), "id"), "drawn")
     a, b = (_side(drawn, k, "id", "pos", "tok") for k in "ab")
     # a is the smaller set, and needs less of its prefix
     a = a.where(F.col("n_a") - F.col("pos_a") >= F.ceil(F.col("n_a") * (2 * alike / (1 + alike)) - 1e-9))
@@ -305,7 +314,7 @@ def drop_near_copies(docs: DataFrame, text: str = "text", shingle: int = 5, alik
     In the order of doc_ids, a document goes if its set of shingles has a Jaccard similarity of ``alike`` or more to
     that of a document that stays; so no two that stay are near copies. Candidates are the families of SimHash
     (``near_duplicates``) and, for what lies beyond its radius, those that share a shingle of their prefixes, which all
-    pairs at ``alike`` do; wide fingerprints pass over most that are not, and whole texts are verified.
+    pairs at ``alike`` do; parities pass over most that are not and none that is, and whole texts are verified.
     Rows that repeat a doc_id count as one document with several texts and stay or go together; a null doc_id stays.
     Null texts are empty, and texts without words are copies of one another. Extra columns may have any name.
     """
@@ -316,16 +325,20 @@ def drop_near_copies(docs: DataFrame, text: str = "text", shingle: int = 5, alik
     count = materialize(some.groupBy("tok").count().where(F.col("count") > _COMMON), "common", batch_rows=500)
     common = {r[0] & (1 << 64) - 1: r[1] for r in count.orderBy(F.desc("count"), "tok").limit(_HEAD).collect()}
     sketches = materialize(_sketches(keyed, shingle, alike, common), "sketches", batch_rows=500)
-    reps = sketches.groupBy("sig").agg(F.min("id").alias("rep"))
-    # exact copies of a lesser id are settled here, unless the id has another text as well
-    same = sketches.select("id", "sig").join(reps, "sig").groupBy("id").agg(F.min(F.col("id") != F.col("rep")).alias("every"), F.max(F.col("id") != F.col("rep")).alias("any"))
-    same = materialize(same.where("any"), "copies")
-    rest = sketches.drop("sig").join(same.where("every").select("id"), "id", "left_anti")
+    # exact copies of a lesser id are settled here, unless either has another text as well: the lesser one may go for that
+    sigs = materialize(sketches.groupBy("id").agg(F.collect_set("sig").alias("sigs")), "sigs")
+    held = sigs.select("id", (F.size("sigs") > 1).alias("several"), F.explode("sigs").alias("sig"))
+    reps = held.where("not several").groupBy("sig").agg(F.min("id").alias("rep"))
+    copy = F.coalesce(F.col("id") > F.col("rep"), F.lit(False))
+    same = held.join(reps, "sig", "left").groupBy("id", "several").agg(F.min(copy).alias("every"), F.max(copy).alias("any"))
+    same = materialize(same.where("any or several"), "copies")
+    rest = sketches.drop("sig").join(same.select("id", "several", "every"), "id", "left").where("not coalesce(every, false)")
+    rest = rest.drop("every").withColumn("several", F.coalesce("several", F.lit(False)))
     found = near_duplicates(keyed.withColumnRenamed("id", "doc_id")).where("doc_id <> component_id")
     families = found.select(F.col("component_id").alias("u"), F.col("doc_id").alias("v")).join(same.where("every").select(F.col("id").alias("v")), "v", "left_anti")
     families = materialize(families.select("u", "v").distinct(), "families")
     gone = _removed(keyed, rest, families, shingle, alike, rounds)
-    gone = materialize(same.select("id").union(gone).distinct(), "gone")
+    gone = materialize(same.where("any").select("id").union(gone).distinct(), "gone")
     discard(sketches)
     out = docs.alias("docs").join(gone.alias("gone"), F.col("docs.doc_id").cast("long") == F.col("gone.id"), "left_anti")
     return out

@@ -1,5 +1,6 @@
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -52,3 +53,34 @@ def test_near_copies_come_from_simhash_first(family, monkeypatch):
     monkeypatch.setattr(near_dedup, "_alike_pairs", pairs)
     near_dedup.drop_near_copies(family.where(F.col("doc_id") % 1000 < 10)).count()
     assert asked and asked[0] and asked[0] <= checked[0]
+
+
+def test_no_alike_pair_is_passed_over(spark):
+    """Sets of 34 and 42 shingles, 34 shared: alike, though their fingerprints of 512 bits differ in 126."""
+    base = [f"b2_{i}" for i in range(38)]
+    more = [f"x{i}" for i in (81, 62, 175, 358, 363, 249, 56, 320)]
+    docs = spark.createDataFrame([(1, " ".join(base)), (2, " ".join(base + more)), (3, "another text of quite other words")], "doc_id long, text string")
+    assert sorted(r["doc_id"] for r in near_dedup.drop_near_copies(docs).collect()) == [1, 3]
+
+
+def test_parities_are_no_further_apart_than_their_sets():
+    rng = random.Random(3)
+    for n in (0, 1, 30, 500, 3000):
+        a = {rng.getrandbits(64) for _ in range(n)}
+        b = set(rng.sample(sorted(a), int(0.7 * n))) | {rng.getrandbits(64) for _ in range(n // 5)}
+        x, y = near_dedup.parities([np.array(sorted(s), np.uint64) for s in (a, b)])
+        assert int(np.bitwise_count(x ^ y).sum()) <= len(a ^ b)
+        assert n < 300 or (x != y).any()
+
+
+def test_a_copy_of_what_goes_for_another_text_stays(spark):
+    a, b = (" ".join(f"{c}{i}" for i in range(30)) for c in "ab")
+    docs = spark.createDataFrame([(1, b), (5, a), (5, b), (7, a), (9, a)], "doc_id long, text string")
+    assert sorted(r["doc_id"] for r in near_dedup.drop_near_copies(docs).collect()) == [1, 7]
+
+
+def test_each_text_of_an_id_meets_the_others(spark):
+    """The first text of id 1 holds the second, so both have the shingles that 2 shares with the second."""
+    words = [f"w{i}" for i in range(24)]
+    docs = spark.createDataFrame([(1, " ".join(words + [f"z{i}" for i in range(300)])), (1, " ".join(words)), (2, " ".join(words[:-1]))], "doc_id long, text string")
+    assert sorted(r["doc_id"] for r in near_dedup.drop_near_copies(docs).collect()) == [1, 1]
